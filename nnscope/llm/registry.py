@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from nnscope.llm import bpe_codec, minhash_dedup, mixing, token_counts
+from nnscope.llm import bpe_codec, language_id, minhash_dedup, mixing, token_counts, toxicity
 
 
 def queries():
     return {
         "op1_mix_sources": mixing.op1_mix_sources,
+        "op3_toxicity": toxicity.op3_toxicity,
+        "op5_language_id": language_id.op5_language_id,
         "op7_near_duplicates": minhash_dedup.op7_near_duplicates,
         "op9_bpe_codec": bpe_codec.op9_bpe_codec,
         "op10_token_counts": token_counts.op10_token_counts,

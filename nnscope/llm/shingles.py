@@ -43,19 +43,30 @@ def _powers(base: np.uint64, n: int) -> np.ndarray:
 class WordHasher:
     """Hashes of the words of a byte string, A-Z as a-z."""
 
-    def __init__(self):
+    def __init__(self, is_space: np.ndarray = _IS_SPACE):
+        self.is_space = is_space
         self.up = self.down = np.ones(1, np.uint64)
 
     def words(self, data: bytes) -> tuple[np.ndarray, np.ndarray]:
         """Hash and start of every word."""
-        b = np.frombuffer(data, np.uint8)
+        h, start, _ = self.spans(np.frombuffer(data, np.uint8))
+        return h, start
+
+    def sums(self, b: np.ndarray) -> np.ndarray:
+        """Prefix sums from which ``slices`` hashes any run of the bytes."""
         if len(b) >= len(self.up):
             self.up, self.down = _powers(_BASE, len(b) + 1), _powers(_BASE_INVERSE, len(b) + 1)
-        inside = np.concatenate(([False], ~_IS_SPACE[b], [False])).view(np.int8)
+        return np.concatenate((np.zeros(1, np.uint64), np.add.accumulate(_OF_BYTE[b] * self.up[: len(b)])))
+
+    def slices(self, sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        return mixed((sums[end] - sums[start]) * self.down[start] + (end - start).astype(np.uint64) * _STEP)
+
+    def spans(self, b: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Hash, start and end of every word."""
+        inside = np.concatenate(([False], ~self.is_space[b], [False])).view(np.int8)
         edge = np.diff(inside)
         start, end = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
-        sums = np.concatenate((np.zeros(1, np.uint64), np.add.accumulate(_OF_BYTE[b] * self.up[: len(b)])))
-        return mixed((sums[end] - sums[start]) * self.down[start] + (end - start).astype(np.uint64) * _STEP), start
+        return self.slices(self.sums(b), start, end), start, end
 
     def blocks(self, data: bytes) -> Iterator[bytes]:
         while len(data) > BLOCK:

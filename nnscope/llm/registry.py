@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from nnscope.llm import bpe_codec, language_id, minhash_dedup, mixing, token_counts, toxicity
+from nnscope.llm import bpe_codec, embedding_dedup, language_id, minhash_dedup, mixing, token_counts, toxicity
 
 
 def queries():
@@ -10,6 +10,7 @@ def queries():
         "op1_mix_sources": mixing.op1_mix_sources,
         "op3_toxicity": toxicity.op3_toxicity,
         "op5_language_id": language_id.op5_language_id,
+        "op6_embedding_near_duplicates": embedding_dedup.op6_embedding_near_duplicates,
         "op7_near_duplicates": minhash_dedup.op7_near_duplicates,
         "op9_bpe_codec": bpe_codec.op9_bpe_codec,
         "op10_token_counts": token_counts.op10_token_counts,

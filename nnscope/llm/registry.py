@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from nnscope.llm import bpe_codec, embedding_dedup, language_id, minhash_dedup, mixing, token_counts, toxicity
+from nnscope.llm import bpe_codec, embedding_dedup, language_id, minhash_dedup, mixing, pii, token_counts, toxicity
 
 
 def queries():
     return {
         "op1_mix_sources": mixing.op1_mix_sources,
         "op3_toxicity": toxicity.op3_toxicity,
+        "op4_personal_data": pii.op4_personal_data,
         "op5_language_id": language_id.op5_language_id,
         "op6_embedding_near_duplicates": embedding_dedup.op6_embedding_near_duplicates,
         "op7_near_duplicates": minhash_dedup.op7_near_duplicates,

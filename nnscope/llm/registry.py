@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from nnscope.llm import bpe_codec, embedding_dedup, language_id, minhash_dedup, mixing, pii, token_counts, toxicity
+from nnscope.llm import bpe_codec, embedding_dedup, fingerprints, language_id, minhash_dedup, mixing, pii, token_counts, toxicity
 
 
 def queries():
@@ -13,6 +13,7 @@ def queries():
         "op5_language_id": language_id.op5_language_id,
         "op6_embedding_near_duplicates": embedding_dedup.op6_embedding_near_duplicates,
         "op7_near_duplicates": minhash_dedup.op7_near_duplicates,
+        "op8_fingerprints": fingerprints.op8_fingerprints,
         "op9_bpe_codec": bpe_codec.op9_bpe_codec,
         "op10_token_counts": token_counts.op10_token_counts,
     }

@@ -226,11 +226,20 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 
 def one_of_each(docs: DataFrame, percent: int = 80) -> DataFrame:
-    """``docs`` with one document (and, of repeated rows of it, one row) of each group of near-duplicates."""
-    found = near_duplicates(docs, percent=percent)
-    names = docs.columns
+    """``docs`` with one document of each group of near-duplicates: the one of the smallest id.
+
+    Of rows that share an id the one with the smallest text stays; rows with
+    null ids, and empty texts of their own ids, all stay.
+    """
+    found = materialise(near_duplicates(docs, percent=percent))
     lost = found.where("not kept").select("id").distinct()
-    return docs.join(lost, docs["doc_id"] == lost["id"], "left_anti").select(*names)
+    left = docs.join(lost, docs["doc_id"] == lost["id"], "left_anti")
+    shared = found.where("id is not null").groupBy("id").agg(F.count("*").alias("n")).where("n > 1").select("id")
+    if shared.isEmpty():
+        return left
+    names = ["text", *(c for c in docs.columns if c != "text")]
+    once = left.join(shared, left["doc_id"] == shared["id"], "left_semi").groupBy("doc_id").agg(F.min(F.struct(*names)).alias("row")).select("row.*")
+    return left.join(shared, left["doc_id"] == shared["id"], "left_anti").unionByName(once)
 
 
 def op7_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -49,7 +49,6 @@ FOR_IT = {
     "phone": r"(?i)(?:tel\w*|phone|call|mobile|fax|whatsapp)\W*$",
 }
 AGAINST = r"(?i)(?:version|isbn|order|invoice|serial|sku|part|ref|hash|commit|build|v)\W*$"
-BEFORE = 24
 SURE = 0.9
 LABELERS = ("rule", "gazetteer", "context", "border")
 
@@ -83,19 +82,18 @@ def candidates(text: Column) -> Column:
     for k, kind in enumerate(KINDS):
         for pattern, strict in ((STRICT[kind], True), (LOOSE.get(kind), False)):
             if pattern is not None:
-                out.append(F.transform(matches(text, pattern), _described(text, k, strict)))
+                out.append(F.transform(matches(text, pattern), _described(k, strict)))
     return F.concat(*out)
 
 
-def _described(text: Column, k: int, strict: bool):
+def _described(k: int, strict: bool):
     kind = KINDS[k]
 
     def vote(yes: Column, no: Column | None = None) -> Column:
         return F.when(yes, 1).when(F.lit(True) if no is None else no, -1).otherwise(0)
 
     def one(m: Column) -> Column:
-        before = F.substring(text, F.greatest(F.lit(1), m["start"] - BEFORE + 1).cast("int"), F.least(F.lit(BEFORE).cast("long"), m["start"]).cast("int"))
-        after = F.substring(text, (m["end"] + 1).cast("int"), F.lit(1))
+        before, after = m["before"], m["after"]
         ok = _valid(kind, m["match"]) if strict else F.lit(False)
         return F.struct(
             F.lit(k).alias("kind"), m["start"].alias("start"), m["end"].alias("end"), ok.alias("base"),

@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from nnscope.llm import bpe_codec, embedding_dedup, fingerprints, language_id, minhash_dedup, mixing, pii, token_counts, toxicity
+from nnscope.llm import bpe_codec, embedding_dedup, fingerprints, language_id, minhash_dedup, mixing, pii, secret_scan, token_counts, toxicity
 
 
 def queries():
     return {
         "op1_mix_sources": mixing.op1_mix_sources,
+        "op2_secret_scan": secret_scan.op2_secret_scan,
         "op3_toxicity": toxicity.op3_toxicity,
         "op4_personal_data": pii.op4_personal_data,
         "op5_language_id": language_id.op5_language_id,

@@ -20,21 +20,42 @@ def running_sums(values: Column) -> Column:
     return let(values, lambda a: F.when(F.size(a) > 0, sums(a)).otherwise(F.array().cast("array<bigint>")))
 
 
+#: Characters of the text before a match that are kept with it.
+NEAR = 32
+
+
+def _found(text: Column, pattern: str, body, otherwise: Column) -> Column:
+    """``body(matches, gaps)``, both arrays, where the pattern matches; there is one gap more than matches."""
+    found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
+    return let(found, lambda m: F.when(F.size(m) > 0, let(F.split(text, pattern, -1), lambda g: body(m, g))).otherwise(otherwise))
+
+
+def _around(m: Column, g: Column, i: Column):
+    return F.right(F.get(g, i), F.lit(NEAR)).alias("before"), F.left(F.get(g, i + 1), F.lit(1)).alias("after")
+
+
 def matches(text: Column, pattern: str) -> Column:
-    """Array of ``match``, ``start``, ``end`` (code points, end exclusive) of the leftmost non-overlapping matches.
+    """Array of ``match``, ``start``, ``end``, ``before``, ``after`` of the leftmost non-overlapping matches.
 
-    Splitting at a pattern gives the gaps between its matches, so gaps and
-    matches in turn add up to positions. No match may be empty.
+    Positions are code points, the end exclusive. Splitting at a pattern gives
+    the gaps between its matches, so gaps and matches in turn add up to
+    positions; ``before`` is the end of the gap before a match and ``after`` the
+    first character behind it. No match may be empty.
     """
-    found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
 
-    def placed(m):
-        gaps = F.split(text, pattern, -1)
-        steps = let(gaps, lambda g: F.transform(m, lambda x, i: (F.length(F.get(g, i)) + F.when(i > 0, F.length(F.get(m, i - 1))).otherwise(0)).cast("long")))
-        return let(
-            running_sums(steps),
-            lambda s: F.transform(m, lambda x, i: F.struct(x.alias("match"), F.get(s, i).alias("start"), (F.get(s, i) + F.length(x)).alias("end"))),
-        )
+    def placed(m, g):
+        steps = F.transform(m, lambda x, i: (F.length(F.get(g, i)) + F.when(i > 0, F.length(F.get(m, i - 1))).otherwise(0)).cast("long"))
+        one = lambda s: lambda x, i: F.struct(x.alias("match"), F.get(s, i).alias("start"), (F.get(s, i) + F.length(x)).alias("end"), *_around(m, g, i))
+        return let(running_sums(steps), lambda s: F.transform(m, one(s)))
+
+    return _found(text, pattern, placed, F.array().cast("array<struct<match:string,start:bigint,end:bigint,before:string,after:string>>"))
+
+
+def rewrite(text: Column, pattern: str, put) -> Column:
+    """``text`` with each match replaced by ``put`` of its ``match``, ``before`` and ``after``."""
+
+    def joined(m, g):
+        part = lambda x, i: F.concat(F.get(g, i), put(F.struct(x.alias("match"), *_around(m, g, i))))
+        return F.concat(F.array_join(F.transform(m, part), ""), F.element_at(g, -1))
 
-    empty = F.array().cast("array<struct<match:string,start:bigint,end:bigint>>")
-    return let(found, lambda m: F.when(F.size(m) > 0, placed(m)).otherwise(empty))
+    return _found(text, pattern, joined, text)

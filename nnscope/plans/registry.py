@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+from nnscope.plans import base, core, relational, workloads  # noqa: F401  each registers its queries
+
 
 def queries():
-    return {}
+    return dict(base.QUERIES)
 
 
 def oracle_sql():
-    return {}
+    return dict(base.SQL)

@@ -166,20 +166,23 @@ def train(texts: list[str], toxic: list[int], base_rate: float = 0.5, steps: int
     return Model((embed @ side).astype(np.float32), float(bias[1] - bias[0]) + float(np.log(base_rate / (1 - base_rate))))
 
 
-def fit(labelled: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample: int = SAMPLE) -> Model:
+def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample: int = SAMPLE) -> Model:
     """Train on about ``sample`` labelled texts of each class, a slice of at most ``SLICE`` characters of each.
 
-    Null labels and null or empty texts teach nothing; without both classes all scores are 0.5.
+    The sample is drawn from the labels, so that at most four times ``sample``
+    ids are broadcast and no text is shuffled. Null labels and null or empty
+    texts teach nothing; without both classes all scores are 0.5.
     """
-    rows = labelled.where(F.col(label_col).isin(0, 1) & (F.length(text_col) > 0))
-    drawn = per_label(rows, label_col, id_col, sample, "toxicity")
-    at = (F.pmod(F.xxhash64(id_col), F.greatest(F.lit(1), F.length(text_col) - SLICE + 1)) + 1).cast("int")
-    got = sorted((r[0], r[1], r[2]) for r in drawn.select(F.substring(F.col(text_col), at, F.lit(SLICE)), F.col(label_col).cast("int"), F.xxhash64(id_col)).collect())
-    labels = [y for _, y, _ in got]
-    if len(set(labels)) < 2:
+    rows = labels.where(F.col(label_col).isin(0, 1) & F.col(id_col).isNotNull()).select(F.col(id_col).alias("tx_id"), F.col(label_col).cast("int").alias("tx_label"))
+    drawn = F.broadcast(per_label(rows, "tx_label", "tx_id", sample, "toxicity"))
+    texts = docs.where(F.length(text_col) > 0).join(drawn, F.col(id_col) == F.col("tx_id"))
+    at = (F.pmod(F.xxhash64("tx_id"), F.greatest(F.lit(1), F.length(text_col) - SLICE + 1)) + 1).cast("int")
+    got = sorted((r[0], r[1], r[2]) for r in texts.select(F.substring(F.col(text_col), at, F.lit(SLICE)), "tx_label", F.xxhash64("tx_id")).collect())
+    classes = [y for _, y, _ in got]
+    if len(set(classes)) < 2:
         return Model(np.zeros(1 << BUCKETS_LOG2, np.float32), 0.0)
-    counts = {int(r[0]): r[1] for r in rows.groupBy(label_col).count().collect()}
-    return train([t for t, _, _ in got], labels, base_rate=counts[1] / (counts[0] + counts[1]))
+    counts = {r[0]: r[1] for r in rows.groupBy("tx_label").count().collect()}
+    return train([t for t, _, _ in got], classes, base_rate=counts[1] / (counts[0] + counts[1]))
 
 
 def score(docs: DataFrame, model: Model, text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
@@ -207,5 +210,5 @@ def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", text_or_empty().alias("text"))
     labels = table(spark, sf_dir, "labels").select("doc_id", "toxic")
     fold = remainder("doc_id", 3)
-    model = fit(docs.where(fold != 1).join(labels.where(fold != 1), "doc_id"))
+    model = fit(docs, labels.where(fold != 1))
     return score(docs.withColumn("held_out", fold == 1), model).select("doc_id", "held_out", F.col("toxic_score").alias("score"), F.col("toxic_pred").alias("predicted"))

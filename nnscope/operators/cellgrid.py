@@ -42,7 +42,9 @@ def split_counts(frontier: DataFrame, domain: Domain = DOMAIN) -> DataFrame:
     """Rows of the frontier (node, level, oid, ..., cands) dealt to the children that they may meet."""
     rows = frontier.withColumn("child", F.explode(zorder.children(F.col("node"))))
     x0, y0, side = zorder.square(F.col("child"), F.col("level") + 1, domain)
-    return rows.where(overlaps(F.col("cands"), of(""), x0, y0, side))
+    # As a lambda's variable the square is computed once a row, not at every corner of every candidate.
+    meets = F.transform(F.array(F.struct(x0.alias("x0"), y0.alias("y0"), side.alias("side"))), lambda s: overlaps(F.col("cands"), of(""), s["x0"], s["y0"], s["side"]))
+    return rows.where(meets[0])
 
 
 def theta(counts: pd.DataFrame) -> pd.DataFrame:
@@ -58,31 +60,30 @@ def build(rows: DataFrame, domain: Domain = DOMAIN, page: int = 100, max_nonleaf
     ``t_split`` and the budget of inner nodes allows; the fullest go first, ties
     by node. Levels end at ``max_level`` (16 at most).
     """
+    keep = ["node", "level", "oid", "cx", "cy", "r"]
     frontier = materialise(rows.select(F.lit(1).cast("long").alias("node"), F.lit(0).alias("level"), "oid", "cx", "cy", "r", "cands"))
+    size = {1: frontier.count()}
     done: DataFrame | None = None
     inner = level = 0
     while True:
-        size = {r["node"]: r["count"] for r in frontier.groupBy("node").count().collect()}
         full = [n for n, c in size.items() if c > page]
         chosen: list[int] = []
         if full and level < min(max_level, 16) and inner < max_nonleaf:
-            dealt = materialise(split_counts(frontier.where(F.col("node").isin(full)) if len(full) < 200 else frontier.join(F.broadcast(_nodes(frontier, full)), "node"), domain))
+            dealt = materialise(split_counts(frontier.where(F.col("node").isin(full)), domain))
             counts = dealt.groupBy("node", "child").agg(F.count("*").alias("n")).toPandas()
             fraction = theta(counts) / pd.Series(size).reindex(theta(counts).index)
             chosen = sorted((n for n in full if fraction.get(n, 0.0) < t_split), key=lambda n: (-size[n], n))[: max_nonleaf - inner]
-        if chosen:
-            picked = F.broadcast(_nodes(frontier, chosen))
-            stay, go = frontier.join(picked, "node", "left_anti"), dealt.join(picked, "node", "left_semi")
-        else:
-            stay, go = frontier, None
-        kept = materialise(stay.select("node", "level", "oid", "cx", "cy", "r"))
-        done = kept if done is None else done.unionByName(kept)
-        if go is None:
+        # What stays and what goes on are filters of written tables, so a level costs one write and one count.
+        stay = (frontier.where(~F.col("node").isin(chosen)) if chosen else frontier).select(keep)
+        done = stay if done is None else done.unionByName(stay)
+        if not chosen:
             break
         inner += len(chosen)
-        # A child without entries is a leaf too, but no point can lie in it, as every point has an answer.
-        frontier = materialise(go.select(F.col("child").alias("node"), (F.col("level") + 1).alias("level"), "oid", "cx", "cy", "r", "cands"))
         level += 1
+        # A child without entries has no leaf: no point can lie in it, as every point has an answer.
+        split = set(chosen)
+        size = {int(c): int(n) for p, c, n in counts.itertuples(index=False) if p in split}
+        frontier = dealt.where(F.col("node").isin(chosen)).select(F.col("child").alias("node"), (F.col("level") + 1).alias("level"), "oid", "cx", "cy", "r", "cands")
     entries = done.withColumn("page_no", F.floor((F.row_number().over(Window.partitionBy("node").orderBy("oid")) - 1) / page).cast("int"))
     entries = materialise(entries.repartitionByRange("node").sortWithinPartitions("node", "oid"))
     x0, y0, side = zorder.square(F.col("node"), F.col("level"), domain)
@@ -91,10 +92,6 @@ def build(rows: DataFrame, domain: Domain = DOMAIN, page: int = 100, max_nonleaf
     return Grid(leaves, entries, domain, inner, page)
 
 
-def _nodes(df: DataFrame, nodes: list[int]) -> DataFrame:
-    return df.sparkSession.createDataFrame([(int(n),) for n in nodes], "node long")
-
-
 def build_index(uobj: DataFrame, method: str = "prune_only", domain: Domain = DOMAIN, k: int = 300, anchor_mode: str = "all_k", **grid) -> Grid:
     """``prune_only``: candidates straight into the grid. ``refine``: exact shapers of the candidates first.
     ``full_clip``: every cell clipped by every other object, for small sets only."""

@@ -66,7 +66,7 @@ def _(spark, sf):
 
 
 @query("asof_position", """WITH e AS (SELECT user_id, event_id, ts, value FROM events), q AS (SELECT DISTINCT user_id, TIMESTAMP '2024-01-15 00:00:00' AS at FROM events)
-SELECT q.user_id, max(e.ts) IS NOT NULL AS seen, coalesce(CAST(epoch(max(e.ts)) AS BIGINT), -1) AS last_s FROM q LEFT JOIN e ON e.user_id = q.user_id AND e.ts <= q.at GROUP BY q.user_id""")
+SELECT q.user_id, max(e.ts) IS NOT NULL AS seen, coalesce(CAST(floor(epoch(max(e.ts))) AS BIGINT), -1) AS last_s FROM q LEFT JOIN e ON e.user_id = q.user_id AND e.ts <= q.at GROUP BY q.user_id""")
 def _(spark, sf):
     """Last event of each user before a time: a union ordered by time, and the last value carried along."""
     e = fx.read(spark, sf, "events").select("user_id", F.col("ts").cast("timestamp").alias("ts"), F.unix_timestamp(F.col("ts").cast("timestamp")).alias("s"), F.lit(0).alias("ask"))
@@ -103,14 +103,19 @@ def _attrs(spark, sf):
     return _answers(spark, sf).select("oid").join(c, "oid")
 
 
-query("nn_rollup", _ATTR + " SELECT segment, nation, count(*) AS n FROM t GROUP BY ROLLUP (segment, nation)")(lambda spark, sf: _attrs(spark, sf).rollup("segment", "nation").agg(F.count("*").alias("n")))
-query("nn_cube", _ATTR + " SELECT segment, nation, count(*) AS n FROM t GROUP BY CUBE (segment, nation)")(lambda spark, sf: _attrs(spark, sf).cube("segment", "nation").agg(F.count("*").alias("n")))
+def _named(df):
+    """Totals are named, so that no count of a null key is meant."""
+    return df.select(F.coalesce("segment", F.lit("all")).alias("segment"), F.coalesce("nation", F.lit(-1)).alias("nation"), "n")
 
 
-@query("nn_grouping_sets", _ATTR + " SELECT segment, nation, count(*) AS n FROM t GROUP BY GROUPING SETS ((segment), (nation), ())")
+query("nn_rollup", _ATTR + " SELECT coalesce(segment, 'all') AS segment, coalesce(nation, -1) AS nation, count(*) AS n FROM t GROUP BY ROLLUP (segment, nation)")(lambda spark, sf: _named(_attrs(spark, sf).rollup("segment", "nation").agg(F.count("*").alias("n"))))
+query("nn_cube", _ATTR + " SELECT coalesce(segment, 'all') AS segment, coalesce(nation, -1) AS nation, count(*) AS n FROM t GROUP BY CUBE (segment, nation)")(lambda spark, sf: _named(_attrs(spark, sf).cube("segment", "nation").agg(F.count("*").alias("n"))))
+
+
+@query("nn_grouping_sets", _ATTR + " SELECT coalesce(segment, 'all') AS segment, coalesce(nation, -1) AS nation, count(*) AS n FROM t GROUP BY GROUPING SETS ((segment), (nation), ())")
 def _(spark, sf):
     _attrs(spark, sf).createOrReplaceTempView("nn_attrs")
-    return spark.sql("SELECT segment, nation, count(*) AS n FROM nn_attrs GROUP BY GROUPING SETS ((segment), (nation), ())")
+    return _named(spark.sql("SELECT segment, nation, count(*) AS n FROM nn_attrs GROUP BY GROUPING SETS ((segment), (nation), ())"))
 
 
 @query("rank_by_distance", pnn_ctes("orders_u", 10) + """, n AS (SELECT qid, oid, floor(dmin / 50e0) AS band FROM a)
@@ -170,7 +175,7 @@ u AS (SELECT qid % 5 AS part, 'regions' AS kind FROM c UNION ALL SELECT qid % 5,
 SELECT part, count(*) FILTER (WHERE kind = 'regions') AS regions, count(*) FILTER (WHERE kind = 'points') AS points FROM u GROUP BY part""")
 def _(spark, sf):
     u = _answers(spark, sf).select((F.col("qid") % 5).alias("part"), F.lit("regions").alias("kind")).unionByName(_answers(spark, sf, "points_0").select((F.col("qid") % 5).alias("part"), F.lit("points").alias("kind")))
-    return u.groupBy("part").pivot("kind", ["regions", "points"]).agg(F.count("*")).fillna(0)
+    return u.groupBy("part").pivot("kind", ["regions", "points"]).agg(F.count(F.lit(1))).fillna(0)
 
 
 @query("metrics_unpivot", pnn_ctes() + ", s AS (SELECT qid, count(*) AS n, min(oid) AS least FROM a GROUP BY qid) SELECT qid, 'n' AS name, n AS value FROM s UNION ALL SELECT qid, 'least', least FROM s")
@@ -229,13 +234,13 @@ def _(spark, sf):
     return _hot(spark, sf).groupBy(F.window("ts", "1 hour"), "event_type").agg(F.count("*").alias("n")).select(F.unix_timestamp("window.start").alias("start_s"), "event_type", "n")
 
 
-@query("hot_sliding", "WITH s AS (SELECT CAST(epoch(ts) AS BIGINT) AS t, event_type FROM events), w AS (SELECT (t // 900) * 900 - k * 900 AS start_s, event_type FROM s CROSS JOIN range(4) r(k)) SELECT start_s, event_type, count(*) AS n FROM w GROUP BY 1, 2")
+@query("hot_sliding", "WITH s AS (SELECT CAST(floor(epoch(ts)) AS BIGINT) AS t, event_type FROM events), w AS (SELECT (t // 900) * 900 - k * 900 AS start_s, event_type FROM s CROSS JOIN range(4) r(k)) SELECT start_s, event_type, count(*) AS n FROM w GROUP BY 1, 2")
 def _(spark, sf):
     return _hot(spark, sf).groupBy(F.window("ts", "1 hour", "15 minutes"), "event_type").agg(F.count("*").alias("n")).select(F.unix_timestamp("window.start").alias("start_s"), "event_type", "n")
 
 
 @query("hot_session", """WITH e AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events),
-s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e) SELECT user_id, CAST(epoch(min(ts)) AS BIGINT) AS start_s, count(*) AS n FROM s GROUP BY user_id, k""")
+s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e) SELECT user_id, CAST(floor(epoch(min(ts))) AS BIGINT) AS start_s, count(*) AS n FROM s GROUP BY user_id, k""")
 def _(spark, sf):
     s = _hot(spark, sf).groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count("*").alias("n"))
     return s.select("user_id", F.unix_timestamp("session_window.start").alias("start_s"), "n")

@@ -1,0 +1,302 @@
+"""Operators against brute force on small tables, with nulls, empties, ties, repeats and clashing columns."""
+
+import base64
+import hashlib
+import random
+import re
+import zlib
+
+import numpy as np
+from nnscope import _tokenizer_assets as tokenizers
+import pytest
+from pyspark.sql import functions as F
+
+from nnscope.llm import bpe_codec, common, embedding_dedup, fingerprints, language_id, minhash_dedup, mixing, pii, registry, secret_scan, spans, token_counts, toxicity
+
+WORD = re.compile(r"[^ \t-\r]+")
+ODD = [None, "", " ", "\n\t", "a", "A b", "the the the the the the", "x" * 70_000, "é🙂 " * 500]
+
+
+def lower(t):
+    return t.translate({c: c + 32 for c in range(65, 91)})
+
+
+def shingles(t):
+    w = WORD.findall(lower(t or ""))
+    return {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set()
+
+
+def texts(n=60, seed=1):
+    r = random.Random(seed)
+    base = [" ".join(r.choice(["alpha", "Beta", "gamma", "delta", "eps", "zeta", "eta", "theta"]) + str(r.randint(0, 30)) for _ in range(r.randint(3, 120))) for _ in range(n)]
+    near = []
+    for t in base[: n // 2]:
+        w = t.split(" ")
+        w[r.randrange(len(w))] = "changed"
+        near.append(" ".join(w))
+    return base + near + base[:5]
+
+
+@pytest.fixture(scope="module")
+def docs(spark):
+    rows = [(i, t, ["en", None, "de"][i % 3], [None, "s1", "s2", "s1"][i % 4], len(t or "")) for i, t in enumerate(texts() + ODD)]
+    return spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+
+
+@pytest.fixture(scope="module")
+def empty(docs):
+    return docs.limit(0)
+
+
+def test_mixing_meets_targets(docs, empty):
+    got = mixing.mix(docs).collect()
+    sizes, taken, target = {}, {}, {}
+    for r in got:
+        n = len(WORD.findall(r["text"] or ""))
+        assert r["mix_size"] == n and 0 <= r["mix_copies"] * n + r["mix_words"] <= 2 * n
+        sizes[r["source"]] = sizes.get(r["source"], 0) + n
+        taken[r["source"]] = taken.get(r["source"], 0) + r["mix_copies"] * n + r["mix_words"]
+        target[r["source"]] = r["mix_target"]
+    assert abs(sum(target.values()) - 1.5 * sum(sizes.values())) < 1e-6
+    assert all(abs(taken[s] - target[s]) <= 0.5 and target[s] <= 2 * sizes[s] for s in sizes)
+    assert sorted(map(str, got)) == sorted(map(str, mixing.mix(docs).collect()))
+    assert mixing.mix(empty).count() == 0 and mixing.mixed_documents(docs).columns == docs.columns
+
+
+def test_mixing_stops_at_room(spark):
+    rows = [(1, "a", "a b c d"), (2, "b", "w " * 1000), (3, None, None), (3, None, None)]
+    t = {r["source"]: r for r in mixing.mix(spark.createDataFrame(rows, "doc_id long, source string, text string")).collect()}
+    assert t["a"]["mix_target"] == 8.0 and t["b"]["mix_target"] == pytest.approx(1.5 * 1004 - 8) and t[None]["mix_target"] == 0.0
+
+
+def components(n, linked):
+    low = list(range(n))
+    for i in range(n):
+        for j in range(i):
+            if linked(j, i):
+                a, b = low[i], low[j]
+                low = [min(a, b) if x in (a, b) else x for x in low]
+    return low
+
+
+@pytest.mark.parametrize("percent,block", [(85, 1 << 20), (80, 200)])
+def test_near_duplicates_are_exact(docs, percent, block, monkeypatch):
+    monkeypatch.setattr(minhash_dedup, "BLOCK_SHINGLES", block)
+    rows = docs.orderBy("doc_id").collect()
+    s = [shingles(r["text"]) for r in rows]
+    want = components(len(s), lambda i, j: bool(s[i] and s[j]) and 100 * len(s[i] & s[j]) >= percent * len(s[i] | s[j]))
+    got = {r["id"]: r for r in minhash_dedup.near_duplicates(docs, percent=percent).collect()}
+    assert [got[i]["component_id"] for i in range(len(s))] == want
+    assert [got[i]["n_shingles"] for i in range(len(s))] == [len(x) for x in s]
+    kept = minhash_dedup.one_of_each(docs, percent)
+    assert sorted(r[0] for r in kept.select("doc_id").collect()) == sorted(i for i, c in enumerate(want) if i == c) and kept.columns == docs.columns
+
+
+def test_near_duplicates_odd_ids(spark, empty):
+    rows = [(None, "a b c d e f"), (None, "a b c d e f"), (7, "a b c d e f"), (7, "q r s t u v"), (9, "q r s t u v"), (9, "q r s t u v"), (11, None)]
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    got = minhash_dedup.near_duplicates(d).collect()
+    assert {(r["id"], r["component_id"]) for r in got} == {(None, None), (7, 7), (9, 7), (11, 11)} and len(got) == 7
+    assert sorted(r["doc_id"] or -1 for r in minhash_dedup.one_of_each(d).collect()) == [-1, -1, 7, 11]
+    assert minhash_dedup.near_duplicates(empty).count() == 0
+
+
+def test_signature_estimates_and_stops():
+    r = np.random.default_rng(0)
+    a = r.integers(0, 1 << 63, 600, dtype=np.uint64)
+    b = np.concatenate((a[:480], r.integers(0, 1 << 63, 120, dtype=np.uint64)))
+    same = (minhash_dedup.signature(np.unique(a)) == minhash_dedup.signature(np.unique(b))).mean()
+    assert abs(same - 480 / 720) < 0.15
+    few, monkey = a[:40], minhash_dedup._FEW
+    try:
+        full = minhash_dedup.signature(few)
+        minhash_dedup._FEW = 0
+        assert (full == minhash_dedup.signature(few)).all()
+    finally:
+        minhash_dedup._FEW = monkey
+
+
+def test_connected_components(spark):
+    r = random.Random(4)
+    edges = [(r.randint(0, 80), r.randint(0, 80)) for _ in range(60)] + [(100 + k, 101 + k) for k in range(40)] + [(5, None), (3, 3)]
+    got = {x["node"]: x["component"] for x in common.connected_components(spark.createDataFrame(edges, "a long, b long")).collect()}
+    low = {n: n for e in edges if None not in e and e[0] != e[1] for n in e}
+    for _ in range(100):
+        for a, b in edges:
+            if b is not None and a != b:
+                low[a] = low[b] = min(low[a], low[b])
+    assert got == low
+    assert common.connected_components(spark.createDataFrame([], "a long, b long")).count() == 0
+
+
+def test_vectors(spark):
+    r = np.random.default_rng(2)
+    x = r.normal(size=(120, 16))
+    x[60:90] = x[:30] + 0.05 * r.normal(size=(30, 16))
+    x[90:100] = x[0]
+    rows = [(i, [float(v) for v in row]) for i, row in enumerate(x.astype(np.float32))]
+    odd = [(200, None), (201, [0.0] * 16), (202, [float("nan")] * 16), (203, [float("inf")] + [1.0] * 15), (204, [None] + [1.0] * 15), (205, []), (None, rows[0][1])]
+    got = {q["id"]: q for q in embedding_dedup.near_vectors(spark.createDataFrame(rows + odd, "vec_id long, embedding array<float>")).collect()}
+    u = x.astype(np.float32).astype(float)
+    u /= np.linalg.norm(u, axis=1)[:, None]
+    near = u @ u.T >= 0.95
+    np.fill_diagonal(near, False)
+    assert [got[i]["n_links"] for i in range(120)] == near.sum(axis=1).tolist()
+    assert [got[i]["component_id"] for i in range(120)] == components(120, lambda i, j: near[i, j])
+    assert all(got[i]["n_links"] == 0 and got[i]["component_id"] == i and got[i]["kept"] for i in range(200, 206))
+    assert embedding_dedup.near_vectors(spark.createDataFrame([], "vec_id long, embedding array<float>")).count() == 0
+
+
+def test_slabs_lose_no_link(spark, monkeypatch):
+    monkeypatch.setattr(embedding_dedup, "SLAB", 16)
+    test_vectors(spark)
+
+
+def test_fingerprints(spark, docs, empty):
+    rows = docs.orderBy("doc_id").collect()
+    got = {r["doc_id"]: r for r in fingerprints.edited_fingerprints(docs).collect()}
+    t = [r["text"] or "" for r in rows]
+    off = []
+    for i, x in enumerate(t):
+        nxt, cut = t[(i + 1) % len(t)], len(x) // 4
+        edited = x[: len(x) - cut] + nxt[:cut]
+        assert got[i]["n_chars"] == len(x) and got[i]["edited_sha256"] == hashlib.sha256(edited.encode()).hexdigest()
+        for other, name in ((edited, "near_edited"), (nxt, "near_next")):
+            a, b = shingles(x), shingles(other)
+            off.append(abs(got[i][name] - (len(a & b) / len(a | b) if a | b else 1.0)))
+    assert np.mean(off) < 0.03 and max(off) < 0.25
+    seen = {}
+    assert all(seen.setdefault(x, got[i]["fingerprint"]) == got[i]["fingerprint"] for i, x in enumerate(t))
+    assert fingerprints.edited_fingerprints(empty).count() == 0
+    ties = spark.createDataFrame([(1, "b"), (1, "a"), (None, "n"), (5, "z")], "doc_id long, text string")
+    assert fingerprints.edited_fingerprints(ties).count() == 4
+
+
+def test_next_rows_across_ranges(spark, monkeypatch):
+    monkeypatch.setattr(fingerprints, "RANGE_ROWS", 3)
+    ids = sorted(random.Random(1).sample(range(0, 10**6, 7), 50) + list(range(40, 60)))
+    df = spark.createDataFrame([(i, f"t{i}") for i in ids], "id long, text string")
+    got = {r["id"]: r["next_text"] for r in fingerprints.with_next(df, "id", ["id", "text"], ["text"]).collect()}
+    assert got == {i: f"t{ids[(k + 1) % len(ids)]}" for k, i in enumerate(ids)}
+
+
+PII = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
+
+
+def base_spans(text):
+    def valid(k, m):
+        d = re.sub("[^0-9]", "", m)
+        if k == "card":
+            total = sum(v - 9 if v > 9 else v for v in (int(c) * (1 + i % 2) for i, c in enumerate(reversed(d))))
+            return 13 <= len(d) <= 19 and total % 10 == 0
+        return k == "email" or (k == "ip" and all(int(p) <= 255 for p in m.split("."))) or (k == "phone" and 9 <= len(d) <= 15)
+
+    return [(k, m.start(), m.end()) for k in PII for m in re.finditer(PII[k], text or "") if valid(k, m[0])]
+
+
+def test_personal_data_base(spark):
+    r = random.Random(8)
+    bits = ["a.b@c.de", "@", "x", "_", "%", ".com", " ", "1", "4111 1111 1111 1111", "4111111111111111", "-", "12", "+", "+1 (202) 555-0111", "255.1.2.3", ".", "999.1.1.1.5", "🙂", "é", "\n"]
+    rows = [(i, "".join(r.choice(bits) for _ in range(r.randint(0, 14)))) for i in range(400)] + [(900, None), (901, ""), (902, "a@b.c " * 700), (903, "7" * 5000), (904, "x" * 5000)]
+    got = pii.personal_data(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    text = dict(rows)
+    assert len(got) == len(rows)
+    for g in got:
+        assert [(s["kind"], s["start"], s["end"]) for s in g["pii"] if s["base"]] == base_spans(text[g["doc_id"]])
+
+
+def test_weak_labels_find_what_is_reliable():
+    counts = {(1, 1, 1, 1): 50.0, (1, 1, 0, 1): 40.0, (-1, -1, -1, 1): 60.0, (-1, -1, 0, -1): 30.0, (0, 1, 1, 1): 9.0}
+    share, _, post = pii.reliabilities(counts)
+    assert post[(1, 1, 1, 1)] > 0.9 > 0.1 > post[(-1, -1, -1, 1)] and 0.4 < share < 0.7
+    w = pii.classifier({(v, 3): n for v, n in counts.items()}, post)
+    on = lambda v: sum(w[i] for i in [*pii._features(v, 3), len(w) - 1])
+    assert on((1, 1, 1, 1)) > 1 and on((-1, -1, -1, 1)) < -1
+
+
+def test_spans_and_running_sums(spark):
+    n = 1500
+    row = spark.range(1).select(spans.running_sums(F.transform(F.sequence(F.lit(1), F.lit(n)), lambda x: x.cast("long"))).alias("s")).first()["s"]
+    assert row == np.cumsum(np.arange(1, n + 1)).tolist()
+    t = "é12🙂 345--6"
+    got = spark.createDataFrame([(t,)], "t string").select(spans.matches(F.col("t"), "[0-9]+").alias("m"), spans.rewrite(F.col("t"), "[0-9]+", lambda m: F.lit("#")).alias("r")).first()
+    assert [(m["match"], m["start"], m["end"]) for m in got["m"]] == [(m[0], m.start(), m.end()) for m in re.finditer("[0-9]+", t)] and got["r"] == "é#🙂 #--#"
+
+
+def test_secrets(spark):
+    forest = secret_scan.train(secret_scan.labelled_findings(spark, 1600))
+    key = hashlib.sha1(b"k").hexdigest()
+    rows = [(1, f'x token = "{key}" y'), (2, f"see commit {key} now"), (3, None), (4, ""), (5, "plain words " * 50), (6, "-----BEGIN RSA PRIVATE KEY-----"), (6, f"password: {key[:20]}Zq9")]
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    got = [(r["doc_id"], [(s["start"], s["end"]) for s in r["secrets"]]) for r in secret_scan.scan(d, forest).collect()]
+    assert got[0] == (1, [(11, 51)]) and got[1] == (2, []) and [g[1] for g in got[2:5]] == [[], [], []] and all(len(g[1]) == 1 for g in got[5:])
+    clean = [r["text"] for r in secret_scan.redact(d, forest).collect()]
+    assert clean[0] == 'x token = "<SECRET>" y' and clean[1] == rows[1][1] and clean[2] is None
+    x = secret_scan.labelled_findings(spark, 320).select(secret_scan.describe(F.col("match"), F.col("before")).alias("x"), secret_scan.score(F.col("match"), F.col("before"), forest).alias("s")).collect()
+    assert np.allclose(forest.score(np.array([r["x"] for r in x])), [r["s"] for r in x])
+
+
+def test_bpe_equals_the_library(spark, docs, empty, monkeypatch):
+    import tiktoken
+
+    path = tokenizers.path("byte_bpe_50k.tiktoken")
+    with open(path, "rb") as lines:
+        ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
+    library = tiktoken.Encoding("own", pat_str=tokenizers.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    got = {r["doc_id"]: r for r in bpe_codec.encode(docs, path, tokenizers.PATTERN).collect()}
+    for r in docs.collect():
+        t = r["text"] or ""
+        assert np.frombuffer(got[r["doc_id"]]["ids"], "<u4").tolist() == library.encode_ordinary(t) and bytes(got[r["doc_id"]]["decoded"]) == t.encode()
+    assert bpe_codec.encode(empty, path, tokenizers.PATTERN).count() == 0
+    codec, r = bpe_codec.Codec(path, tokenizers.PATTERN), random.Random(1)
+    monkeypatch.setattr(bpe_codec, "CHUNK", 50)
+    for _ in range(800):
+        x = "".join(r.choice(["a", " ", "   ", "\n", "é", "the", "'ll", "\t", " 12", "日本", ".", "a" * 20, " " * 12, "🙂"]) for _ in range(r.randint(1, 90)))
+        chunks = [codec.boundaries(x[k * 50 : k * 50 + 62], k * 50) for k in range((len(x) - 1) // 50 + 1)]
+        assert bpe_codec.stitch(chunks, codec, x).tolist() == codec.boundaries(x).tolist()
+
+
+def test_token_counts_equal_the_library(docs, empty):
+    import sentencepiece
+
+    path = tokenizers.path("piece_bpe_32k.model")
+    library = sentencepiece.SentencePieceProcessor(model_file=path)
+    for r in token_counts.count_tokens(docs, path).join(docs.withColumnRenamed("doc_id", "d"), F.col("doc_id") == F.col("d")).collect():
+        t = r["text"] or ""
+        assert (r["n_tokens"], r["n_bytes"], r["over_limit"]) == (len(library.encode(t)), len(t.encode()), len(library.encode(t)) > 4096)
+    counter, rnd = token_counts.PieceCounter(path, remembered=40), random.Random(1)
+    assert counter.splits
+    for _ in range(3000):
+        x = "".join(rnd.choice(["a", " ", "  ", "\n", "▁", "é", "the", "<s>", "\t", "\x00", "ﬁ", "日本", "1", " the", "</s>", "<0x0A>", "🙂"]) for _ in range(rnd.randint(0, 14)))
+        assert counter.count(x) == len(library.encode(x))
+    assert token_counts.count_tokens(empty, path).count() == 0
+
+
+def test_language_identification(spark, empty):
+    d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "lang")
+    odd = spark.createDataFrame([(10**6, None, None), (10**6, "", "en"), (10**6, "123 !!", "fr")], "doc_id long, text string, lang string")
+    got = language_id.identify(d.unionByName(odd)).collect()
+    held = [r for r in got if r["held_out"] and r["doc_id"] < 10**6]
+    assert np.mean([r["lang"] == r["lang_pred"] for r in held]) > 0.9
+    assert all(r["held_out"] == (zlib.crc32(str(r["doc_id"]).encode()) % 4 == 2) and 0 <= r["lang_score"] <= 1 for r in got)
+    assert [r["lang_pred"] for r in got if r["doc_id"] == 10**6] == ["und"] * 3
+    assert language_id.identify(empty).count() == 0
+
+
+def test_toxicity_learns_words_and_their_misspellings(spark):
+    r = random.Random(3)
+    word = lambda: "".join(r.choice(["an", "on", "er", "th", "ing", "re", "st"]) for _ in range(r.randint(1, 3)))
+    made = [(" ".join([word() for _ in range(40)] + ["idiot", "moron"] * (k % 4 == 0)), int(k % 4 == 0)) for k in range(400)]
+    model = toxicity.train([t for t, _ in made], [y for _, y in made], base_rate=0.25, steps=150)
+    s = model.score(["", "anon there " * 20, "anon idiot " * 10, "anon idi0t " * 10 + "idiott moronn", "IDIOT"], toxicity.Subwords())
+    assert s[1] < 0.5 < s[2] and s[3] > s[1] and s[4] == pytest.approx(model.score(["idiot"], toxicity.Subwords())[0])
+    d = spark.createDataFrame([(1, None), (1, ""), (2, "idiot " * 30_000)], "doc_id long, text string")
+    got = toxicity.score(d, model).collect()
+    assert len(got) == 3 and got[2]["toxic_pred"] == 1 and all(0 <= g["toxic_score"] <= 1 for g in got)
+    none = toxicity.fit(d, spark.createDataFrame([], "doc_id long, toxic int"))
+    assert toxicity.score(d.limit(0), none).count() == 0
+
+
+def test_registry_and_sql(spark):
+    assert {f"op{k}" for k in range(1, 11)} == {n.split("_")[0] for n in registry.queries()}
+    assert set(registry.oracle_sql()) <= set(registry.queries())

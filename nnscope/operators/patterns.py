@@ -46,7 +46,7 @@ def object_stats(grid: Grid) -> DataFrame:
 
 def cell_shape(grid: Grid, oids: list[int]) -> DataFrame:
     """Squares of the leaves that list each of the given objects."""
-    rows = grid.entries.where(F.col("oid").isin(oids)).join(grid.leaves.select("node", "level", "x0", "y0", "side"), "node")
+    rows = grid.entries.select("node", "oid").where(F.col("oid").isin(oids)).join(F.broadcast(grid.leaves.select("node", "level", "x0", "y0", "side")), "node")
     return rows.select("oid", "node", "level", "x0", "y0", "side")
 
 

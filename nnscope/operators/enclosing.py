@@ -6,6 +6,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 from nnscope.functions.kernels import enclosing_circle
 
@@ -40,7 +41,7 @@ def mbc(df: DataFrame, key: str = "oid", x: str = "x", y: str = "y", directions:
     return rows.join(centres, "oid").groupBy("oid").agg(F.first("cx").alias("cx"), F.first("cy").alias("cy"), F.sqrt(F.max(dx * dx + dy * dy)).alias("r"))
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def mbc_radius(x: pd.Series, y: pd.Series) -> float:
     """Grouped aggregate: radius of the smallest circle round the points of a bounded group."""
     return enclosing_circle(np.column_stack((x, y)))[2]

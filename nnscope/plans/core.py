@@ -21,7 +21,14 @@ def _pairs(o, other=None):
     return i.join(F.broadcast(j), F.col("ioid") != F.col("joid"))
 
 
-I, J = exprs.of("i"), exprs.of("j")
+def _i():
+    return exprs.of("i")
+
+
+def _j():
+    return exprs.of("j")
+
+
 PAIRS = "SELECT a.oid AS ioid, a.cx AS icx, a.cy AS icy, a.r AS ir, b.oid AS joid, b.cx AS jcx, b.cy AS jcy, b.r AS jr FROM o a JOIN o b ON a.oid <> b.oid"
 LEN = "sqrt((icx - jcx) * (icx - jcx) + (icy - jcy) * (icy - jcy))"
 
@@ -36,7 +43,7 @@ def _(spark, sf):
 @query("dominated_pairs", pnn_ctes("supplier_u", 10) + " SELECT i.qid, count(*) AS n FROM d i JOIN d j ON i.qid = j.qid AND i.oid <> j.oid AND i.dmin > j.dmax GROUP BY i.qid")
 def _(spark, sf):
     rows = _pairs(fx.objects(spark, sf, "supplier_u")).join(F.broadcast(fx.qpts(spark, sf, 10)), how="cross")
-    return rows.where(exprs.dominated(I, J, F.col("qx"), F.col("qy"))).groupBy("qid").agg(F.count("*").alias("n"))
+    return rows.where(exprs.dominated(_i(), _j(), F.col("qx"), F.col("qy"))).groupBy("qid").agg(F.count("*").alias("n"))
 
 
 @query("overlapping_pairs", f"WITH o AS ({fx.objects_sql('part_l')}), p AS ({PAIRS}) SELECT ioid, joid FROM p WHERE ioid < joid AND {LEN} <= ir + jr")
@@ -45,7 +52,7 @@ def _(spark, sf):
     a, b = (o.select(*(F.col(c).alias(f"{p}{c}") for c in o.columns)) for p in "ij")
     top = o.agg(F.max("r")).first()[0] or 0.0
     pairs = distance_join(a, b, F.col("ir") + top, "icx", "icy", "jcx", "jcy", max(near_width(o, "cx", "cy", 2), 1.0))
-    return pairs.where((F.col("ioid") < F.col("joid")) & exprs.zone_empty(I, J)).select("ioid", "joid")
+    return pairs.where((F.col("ioid") < F.col("joid")) & exprs.zone_empty(_i(), _j())).select("ioid", "joid")
 
 
 _EDGE = {"a": "(ir + jr) / 2e0", "b": f"sqrt({LEN} / 2e0 * ({LEN} / 2e0) - (ir + jr) / 2e0 * ((ir + jr) / 2e0))", "c": f"{LEN} / 2e0", "mx": "(icx + jcx) / 2e0", "my": "(icy + jcy) / 2e0", "ux": f"(jcx - icx) / {LEN}", "uy": f"(jcy - icy) / {LEN}"}
@@ -53,13 +60,13 @@ _EDGE = {"a": "(ir + jr) / 2e0", "b": f"sqrt({LEN} / 2e0 * ({LEN} / 2e0) - (ir +
 
 @query("edge_params", f"WITH o AS ({fx.objects_sql('toy7')}), p AS ({PAIRS}) SELECT ioid, joid, {', '.join(f'{m(v)} AS {k}_u' for k, v in _EDGE.items())} FROM p WHERE {LEN} > ir + jr")
 def _(spark, sf):
-    rows = _pairs(fx.objects(spark, sf, "toy7")).withColumn("e", exprs.edge_params(I, J)).where("e is not null")
+    rows = _pairs(fx.objects(spark, sf, "toy7")).withColumn("e", exprs.edge_params(_i(), _j())).where("e is not null")
     return rows.select("ioid", "joid", *(micro(F.col(f"e.{k}")).alias(f"{k}_u") for k in _EDGE))
 
 
 @query("edge_kinds", f"WITH o AS ({fx.objects_sql('nation25')}), p AS ({PAIRS}) SELECT CASE WHEN {LEN} <= ir + jr THEN 'none' WHEN ir + jr = 0 THEN 'bisector' ELSE 'hyperbola' END AS kind, count(*) AS n FROM p GROUP BY 1")
 def _(spark, sf):
-    return _pairs(fx.objects(spark, sf, "nation25")).groupBy(exprs.edge_kind(I, J).alias("kind")).agg(F.count("*").alias("n"))
+    return _pairs(fx.objects(spark, sf, "nation25")).groupBy(exprs.edge_kind(_i(), _j()).alias("kind")).agg(F.count("*").alias("n"))
 
 
 def _corner(x: str, y: str) -> str:
@@ -85,7 +92,7 @@ def node_sql(ix: str, iy: str, level: int) -> str:
 def _(spark, sf):
     s = spark.range(64).select(((F.col("id") % 8) * 1250e0).alias("x0"), (F.floor(F.col("id") / 8) * 1250e0).alias("y0"))
     rows = _pairs(fx.objects(spark, sf, "nation25")).join(F.broadcast(s), how="cross")
-    return rows.where(exprs.square_in_zone(I, J, F.col("x0"), F.col("y0"), F.lit(1250e0))).groupBy("ioid", "joid").agg(F.count("*").alias("n"))
+    return rows.where(exprs.square_in_zone(_i(), _j(), F.col("x0"), F.col("y0"), F.lit(1250e0))).groupBy("ioid", "joid").agg(F.count("*").alias("n"))
 
 
 _BBOX = f"s AS ({fx.samples_sql()}), c AS (SELECT oid, (min(x) + max(x)) / 2e0 AS cx, (min(y) + max(y)) / 2e0 AS cy, sqrt((max(x) - min(x)) * (max(x) - min(x)) + (max(y) - min(y)) * (max(y) - min(y))) / 2e0 AS r FROM s GROUP BY oid)"

@@ -288,8 +288,11 @@ def test_toxicity_learns_words_and_their_misspellings(spark):
     word = lambda: "".join(r.choice(["an", "on", "er", "th", "ing", "re", "st"]) for _ in range(r.randint(1, 3)))
     made = [(" ".join([word() for _ in range(40)] + ["idiot", "moron"] * (k % 4 == 0)), int(k % 4 == 0)) for k in range(400)]
     model = toxicity.train([t for t, _ in made], [y for _, y in made], base_rate=0.25, steps=150)
-    s = model.score(["", "anon there " * 20, "anon idiot " * 10, "anon idi0t " * 10 + "idiott moronn", "IDIOT"], toxicity.Subwords())
-    assert s[1] < 0.5 < s[2] and s[3] > s[1] and s[4] == pytest.approx(model.score(["idiot"], toxicity.Subwords())[0])
+    clean = [" ".join(word() for _ in range(40)) for _ in range(40)]
+    score = lambda texts: model.score(texts, toxicity.Subwords())
+    low, high, odd = score(clean), score([c + " idiot moron" for c in clean]), score([c + " idiott moronn idi0t" for c in clean])
+    assert np.mean(low < 0.5) > 0.9 and np.mean(high > 0.7) > 0.75 and np.mean(odd > low) > 0.9
+    assert score(["IDIOT"])[0] == pytest.approx(score(["idiot"])[0])
     d = spark.createDataFrame([(1, None), (1, ""), (2, "idiot " * 30_000)], "doc_id long, text string")
     got = toxicity.score(d, model).collect()
     assert len(got) == 3 and got[2]["toxic_pred"] == 1 and all(0 <= g["toxic_score"] <= 1 for g in got)

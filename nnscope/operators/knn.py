@@ -1,4 +1,4 @@
-"""Nearest objects of points, through buckets whose width doubles for what is not settled."""
+"""Nearest objects of points, through buckets four times as wide for what is not settled."""
 
 from __future__ import annotations
 
@@ -24,13 +24,13 @@ def nearest(points: DataFrame, uobj: DataFrame, k: int, domain: Domain = DOMAIN,
 
     A width settles a point if its k-th distance is below the width less the
     largest radius: every object outside the nine buckets is farther. Others go
-    on with twice the width; what is settled is written, so each pass reads
+    on with four times the width; what is settled is written, so each pass reads
     only the points still open. With ``skip_self`` a point's own id is left out.
     """
     top = uobj.agg(F.max("r")).first()[0] or 0.0
     width, done, open_ = near_width(uobj, "cx", "cy", max(k / 4, 1)), None, points
     rank = Window.partitionBy("qid").orderBy("dmin", "oid")
-    width = max(width, 2 * top, 1e-6)
+    width = max(width, 2 * top, domain.side / 1024)
     while True:
         last = width >= 2 * domain.side
         pairs = _ring(open_, uobj, width)
@@ -47,7 +47,7 @@ def nearest(points: DataFrame, uobj: DataFrame, k: int, domain: Domain = DOMAIN,
         open_ = materialise(open_.join(settled, "qid", "left_anti"))
         if open_.isEmpty():
             return done
-        width *= 2
+        width *= 4
 
 
 def self_knn(uobj: DataFrame, k: int = 300, domain: Domain = DOMAIN) -> DataFrame:
@@ -63,7 +63,7 @@ def possible(points: DataFrame, uobj: DataFrame, domain: Domain = DOMAIN) -> Dat
     final once bound plus largest radius fits into a bucket's width.
     """
     top = uobj.agg(F.max("r")).first()[0] or 0.0
-    width, done, open_ = max(near_width(uobj, "cx", "cy", 2), 2 * top, 1e-6), None, points
+    width, done, open_ = max(near_width(uobj, "cx", "cy", 2), 2 * top, domain.side / 1024), None, points
     while True:
         at = (F.col("cx"), F.col("cy"), F.col("r"), F.col("qx"), F.col("qy"))
         pairs = _ring(open_, uobj, width).withColumn("dmin", dist_min(*at)).withColumn("dmax", dist_max(*at))
@@ -77,4 +77,4 @@ def possible(points: DataFrame, uobj: DataFrame, domain: Domain = DOMAIN) -> Dat
         open_ = materialise(open_.join(final.select("qid").distinct(), "qid", "left_anti"))
         if open_.isEmpty():
             return done
-        width *= 2
+        width *= 4

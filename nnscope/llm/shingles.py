@@ -9,7 +9,7 @@ import numpy as np
 #: Words of a shingle.
 WIDTH = 5
 #: Bytes hashed at a time; a longer text is cut at white space.
-BLOCK = 1 << 21
+BLOCK = 1 << 18
 
 _U = np.uint64
 _STEP = _U(0x9E3779B97F4A7C15)

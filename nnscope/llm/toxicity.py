@@ -34,7 +34,7 @@ LEAST_TEXTS, DECAY = 4, 0.02
 SCALE = 48.0
 THRESHOLD = 0.7
 #: Bytes of text scored at a time.
-BLOCK = 1 << 21
+BLOCK = 1 << 20
 
 _NOT_WORD = np.ones(256, bool)
 _NOT_WORD[list(range(48, 58)) + list(range(97, 123)) + list(range(128, 256))] = False

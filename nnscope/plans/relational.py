@@ -6,7 +6,7 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from nnscope.operators import pnn
-from nnscope.plans.base import GAP, ids_sql, m, micro, pnn_ctes, query
+from nnscope.plans.base import GAP, grid, ids_sql, m, micro, pnn_ctes, query
 from nnscope.sources import fixtures as fx
 
 
@@ -262,6 +262,26 @@ def _(spark, sf):
     return e.withColumn("before", before).where("before is null or before <> ids").select("user_id", "event_id", "ids")
 
 
+def _all_answers(spark, sf):
+    """Answers at every event, through the grid."""
+    return pnn.with_grid(grid(spark, sf, "supplier_u"), fx.qpts(spark, sf, None)).select("qid", "oid")
+
+
+# The two queries with SQL keep its prefix of events; these take the whole table and are checked in tests.
+@query("answer_set_changes_all")
+def _(spark, sf):
+    ids = F.transform(F.sort_array(F.collect_list("oid")), lambda i: i.cast("string"))
+    s = _all_answers(spark, sf).groupBy(F.col("qid").alias("event_id")).agg(F.concat_ws(",", ids).alias("ids"))
+    e = s.join(fx.read(spark, sf, "events").select("event_id", "user_id", "ts"), "event_id")
+    before = F.lag("ids").over(Window.partitionBy("user_id").orderBy("ts", "event_id"))
+    return e.withColumn("before", before).where("before is null or before <> ids").select("user_id", "event_id", "ids")
+
+
+@query("stream_pnn_all_batch")
+def _(spark, sf):
+    return _all_answers(spark, sf).groupBy("qid").agg(F.count("*").alias("n"))
+
+
 @query("stream_pnn_batch", pnn_ctes("supplier_u", q=f"SELECT event_id AS qid, qx, qy FROM ({_MOVES}) WHERE event_id < 500") + " SELECT qid, count(*) AS n FROM a GROUP BY qid")
 def _(spark, sf):
     return _answers(spark, sf, "supplier_u", 500).groupBy("qid").agg(F.count("*").alias("n"))

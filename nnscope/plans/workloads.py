@@ -107,6 +107,13 @@ def _(spark, sf):
 def _(spark, sf):
     from nnscope.streaming import streams
 
+    return streams.answers_once(spark, sf, 500)  # as its batch twin and that one's SQL
+
+
+@query("stream_pnn_all")
+def _(spark, sf):
+    from nnscope.streaming import streams
+
     return streams.answers_once(spark, sf)
 
 

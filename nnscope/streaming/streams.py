@@ -7,9 +7,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from nnscope.operators import pnn
+from nnscope.operators import cellgrid, pnn
+from nnscope.plans.base import grid as kept_grid
 from nnscope.sources import fixtures as fx
-from nnscope.sources.store import new_path
+from nnscope.sources.store import materialise, new_path
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -28,14 +29,14 @@ def deduplicated(points: DataFrame, late: str = "10 minutes") -> DataFrame:
     return points.withWatermark("ts", late).dropDuplicatesWithinWatermark(["qid"])
 
 
-def answers(points: DataFrame, uobj: DataFrame) -> DataFrame:
-    """Stateless: each point against all objects, as an array held in one broadcast row, which is for small sets.
+def _found(points: DataFrame, grid) -> DataFrame:
+    """Stateless: ``points`` with ``found``, the answers in the leaf under each, whose entries are one written array."""
+    lists = materialise(grid.entries.groupBy("node").agg(F.collect_list(F.struct("oid", "cx", "cy", "r")).alias("objs")))
+    return cellgrid.locate(grid, points).join(lists, "node").withColumn("found", pnn.verify_list(F.col("objs"), F.col("qx"), F.col("qy")))
 
-    Large sets go through ``foreachBatch`` and the grid (``write_answers``).
-    """
-    everything = F.broadcast(uobj.agg(F.collect_list(F.struct("oid", "cx", "cy", "r")).alias("objs")))
-    found = pnn.verify_list(F.col("objs"), F.col("qx"), F.col("qy"))
-    return points.join(everything, how="cross").select("qid", "ts", "user_id", F.explode(found).alias("o")).select("qid", "ts", "user_id", "o.oid")
+
+def answers(points: DataFrame, grid) -> DataFrame:
+    return _found(points, grid).select("qid", "ts", "user_id", F.explode("found").alias("o")).select("qid", "ts", "user_id", "o.oid")
 
 
 def hot(found: DataFrame, size: str = "1 hour", slide: str | None = None, late: str = "10 minutes") -> DataFrame:
@@ -45,16 +46,20 @@ def hot(found: DataFrame, size: str = "1 hour", slide: str | None = None, late:
 
 
 def changes(found_sets: DataFrame) -> DataFrame:
-    """``user_id, qid, ids`` whenever a user's answer set differs from the one before: one string of state a user."""
+    """``user_id, qid, ids`` whenever a user's answer set differs from the one before: one string of state a user.
+
+    A user's rows of one trigger are put in order together; those of a later
+    trigger count as later.
+    """
 
     def step(key, batches, state: GroupState):
         before = state.get[0] if state.exists else None
         rows = []
-        for b in batches:
-            for qid, ids in b.sort_values(["ts", "qid"])[["qid", "ids"]].itertuples(index=False):
-                if ids != before:
-                    rows.append((key[0], qid, ids))
-                before = ids
+        # A group comes in several Arrow batches, in no order.
+        for qid, ids in pd.concat(list(batches)).sort_values(["ts", "qid"])[["qid", "ids"]].itertuples(index=False):
+            if ids != before:
+                rows.append((key[0], qid, ids))
+            before = ids
         if before is not None:
             state.update((before,))
         yield pd.DataFrame(rows, columns=["user_id", "qid", "ids"])
@@ -62,10 +67,9 @@ def changes(found_sets: DataFrame) -> DataFrame:
     return found_sets.groupBy("user_id").applyInPandasWithState(step, "user_id long, qid long, ids string", "ids string", "append", GroupStateTimeout.NoTimeout)
 
 
-def answer_sets(points: DataFrame, uobj: DataFrame) -> DataFrame:
-    everything = F.broadcast(uobj.agg(F.collect_list(F.struct("oid", "cx", "cy", "r")).alias("objs")))
-    ids = F.transform(F.sort_array(F.transform(pnn.verify_list(F.col("objs"), F.col("qx"), F.col("qy")), lambda o: o["oid"])), lambda i: i.cast("string"))
-    return points.join(everything, how="cross").select("qid", "ts", "user_id", F.concat_ws(",", ids).alias("ids"))
+def answer_sets(points: DataFrame, grid) -> DataFrame:
+    ids = F.transform(F.sort_array(F.transform("found", lambda o: o["oid"])), lambda i: i.cast("string"))
+    return _found(points, grid).select("qid", "ts", "user_id", F.concat_ws(",", ids).alias("ids"))
 
 
 def run_once(df: DataFrame, mode: str = "append") -> DataFrame:
@@ -94,16 +98,28 @@ def write_answers(points: DataFrame, grid, path: str) -> None:
     points.writeStream.trigger(availableNow=True).option("checkpointLocation", f"{path}-state").foreachBatch(write).start().awaitTermination()
 
 
-def answers_once(spark: SparkSession, sf_dir: str) -> DataFrame:
-    points = source(spark, sf_dir).where("qid < 500")
-    return run_once(answers(deduplicated(points, "40 days"), fx.objects(spark, sf_dir, "supplier_u"))).groupBy("qid").agg(F.count("*").alias("n"))
+#: More files than a table has: one trigger takes all.
+ALL_FILES = 2**31 - 1
+
+
+def span(spark: SparkSession, sf_dir: str) -> str:
+    """A bound on lateness that covers the finite table, however its files lie in time."""
+    seconds = fx.read(spark, sf_dir, "events").agg(F.unix_timestamp(F.max(F.col("ts").cast("timestamp"))) - F.unix_timestamp(F.min(F.col("ts").cast("timestamp")))).first()[0]
+    return f"{(seconds or 0) + 2} seconds"
+
+
+def answers_once(spark: SparkSession, sf_dir: str, below: int | None = None) -> DataFrame:
+    """Answers a point, of all events or of those with an id below ``below``."""
+    points = source(spark, sf_dir)
+    points = points if below is None else points.where(F.col("qid") < below)
+    return run_once(answers(deduplicated(points, span(spark, sf_dir)), kept_grid(spark, sf_dir, "supplier_u"))).groupBy("qid").agg(F.count("*").alias("n"))
 
 
 def hot_once(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = hot(answers(source(spark, sf_dir).where("qid < 500"), fx.objects(spark, sf_dir, "supplier_u")))
+    found = hot(answers(source(spark, sf_dir), kept_grid(spark, sf_dir, "supplier_u")))
     return run_once(found.select(F.col("window.start").alias("start"), "oid", "n"))
 
 
 def changes_once(spark: SparkSession, sf_dir: str) -> DataFrame:
-    sets = answer_sets(source(spark, sf_dir).where("qid < 2000"), fx.objects(spark, sf_dir, "supplier_u"))
-    return run_once(changes(sets))
+    """Changes over all events; in one trigger, as files may lie in time as they like."""
+    return run_once(changes(answer_sets(source(spark, sf_dir, ALL_FILES), kept_grid(spark, sf_dir, "supplier_u"))))

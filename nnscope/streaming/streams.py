@@ -116,8 +116,10 @@ def answers_once(spark: SparkSession, sf_dir: str, below: int | None = None) ->
 
 
 def hot_once(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = hot(answers(source(spark, sf_dir), kept_grid(spark, sf_dir, "supplier_u")))
-    return run_once(found.select(F.col("window.start").alias("start"), "oid", "n"))
+    """Every window of the finite table, those open at its end too: the last, which is the largest, count of each."""
+    found = hot(answers(source(spark, sf_dir), kept_grid(spark, sf_dir, "supplier_u")), late=span(spark, sf_dir))
+    counts = run_once(found.select(F.col("window.start").alias("start"), "oid", "n"), "update")
+    return counts.groupBy("start", "oid").agg(F.max("n").alias("n"))
 
 
 def changes_once(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,3 +1,5 @@
+import os
+
 import duckdb
 import pandas as pd
 import pytest
@@ -58,6 +60,30 @@ def test_answers_of_every_event(spark, whole, name):
     assert got == set(whole.sql(pnn_ctes("supplier_u", None) + " SELECT qid, count(*) FROM a GROUP BY qid").fetchall()) and len(got) == 10000
 
 
+def hours(whole):
+    sql = pnn_ctes("supplier_u", None) + " SELECT CAST(epoch(date_trunc('hour', ts)) AS BIGINT), oid, count(*) FROM a JOIN events ON qid = event_id GROUP BY 1, 2"
+    return set(whole.sql(sql).fetchall())
+
+
+def hot_rows(spark, at):
+    return {tuple(r) for r in streams.hot_once(spark, at).select(F.unix_timestamp("start"), "oid", "n").collect()}
+
+
+def test_every_hour_of_every_event(spark, whole):
+    assert hot_rows(spark, WHOLE) == hours(whole)
+
+
+def test_hours_of_files_in_no_order(spark, whole, tmp_path):
+    """Later events in the file read first: none of the earlier ones is late."""
+    (tmp_path / "events.parquet").mkdir()
+    for k, where in enumerate(("event_id >= 5000", "event_id < 5000")):
+        at = tmp_path / "events.parquet" / f"{k}.parquet"
+        whole.sql(f"SELECT * FROM events WHERE {where}").write_parquet(str(at))
+        os.utime(at, (1_700_000_000 + 100 * k,) * 2)
+    (tmp_path / "supplier.parquet").symlink_to(f"{WHOLE}/supplier.parquet")
+    assert hot_rows(spark, str(tmp_path)) == hours(whole)
+
+
 def test_changes_across_arrow_batches(spark, tmp_path):
     """One user's rows in several Arrow batches and in no order: what changes is judged in order of time."""
     n = 400

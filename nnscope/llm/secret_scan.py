@@ -19,9 +19,17 @@ from pyspark.sql import functions as F
 from nnscope.llm.common import let, table
 from nnscope.llm.spans import matches, rewrite
 
-_OF = "[A-Za-z0-9+/_=-]"
-#: A run of token characters with a digit in it, or the head of a private key.
-CANDIDATE = rf"(?<!{_OF})(?=[A-Za-z+/_=-]*+[0-9]){_OF}{{16,}}+|-----BEGIN [A-Z ]{{0,20}}PRIVATE KEY-----"
+_OF = "[A-Za-z0-9+/_-]"
+_WORD = "token|secret|api[_ -]?key|access[_ -]?key|passw(?:or)?d|passwd|pwd|auth{}|bearer|credential{}|private[_ -]?key"
+#: An assignment to a secret word; look-behinds must be bounded. The short one first, as few places pass it.
+_ASSIGNED = r"(?<=[:=>]\s{0,3}[\"']?)(?<=(?i:" + _WORD.replace("{}", r"\w{0,16}") + r")_?\d{0,4}[\"']?\s{0,3}(?::=|=>|==?|:)\s{0,3}[\"']?)"
+#: What is assigned to a secret word, from six characters on: up to its closing quote, or without quotes up to a
+#: separator; a run of token characters with a digit in it, wherever it stands; the head of a private key. '=' ends
+#: a run only as padding.
+CANDIDATE = (
+    rf"{_ASSIGNED}(?:(?<=\")[^\s\"]{{6,}}+(?=\")|(?<=')[^\s']{{6,}}+(?=')|(?![:=>])[^\s\"'&;,<>(){{}}\[\]]{{6,}}+)"
+    rf"|(?<!{_OF})(?=[A-Za-z+/_-]*+[0-9]){_OF}{{16,}}+(?:={{1,2}}+(?![\"']?{_OF}))?+|-----BEGIN [A-Z ]{{0,20}}PRIVATE KEY-----"
+)
 TREES, DEPTH, FEATURES_A_SPLIT = 24, 5, 4
 #: Labelled findings that a forest is trained on at most.
 FINDINGS = 4000
@@ -30,7 +38,7 @@ MARK = "<SECRET>"
 #: Common words and parts of names, formats of known issuers, words around secrets and around others.
 COMMON = "the|and|for|with|that|this|ing|tion|ent|you|your|here|test|example|sample|dummy|change|secret|token|key|pass|word|user|name|file|index|image|path|page|data|report|version|http|https|html|null|none|true|false|xxxx|0000|1234|abcd"
 KNOWN = r"^(?:(?:AKIA|ASIA)[0-9A-Z]{16}$|gh[pousr]_[0-9A-Za-z]{20,}|xox[abprs]-|AIza[0-9A-Za-z_-]{30,}|eyJ[0-9A-Za-z_-]{10,}|sk-[0-9A-Za-z]{16,}|-----BEGIN )"
-SECRET_WORDS = r"(?i)(?:token|secret|api[_ -]?key|access[_ -]?key|passw(?:or)?d|passwd|pwd|auth\w*|bearer|credential\w*|private[_ -]?key)\W*$"
+SECRET_WORDS = "(?i)(?:" + _WORD.replace("{}", r"\w*") + r")_?\d{0,4}\W*$"
 OTHER_WORDS = r"(?i)(?:commit|sha-?\d*|md5|hash|digest|checksum|uuid|guid|\bid|isbn|card|order|invoice|version|build|serial|rev)\W*$"
 NAMES = ("length", "changes", "distinct", "digits", "vowels", "words", "path", "secret_word", "other_word", "assigned", "hex", "uuid", "known")
 
@@ -68,9 +76,11 @@ def labelled_findings(spark: SparkSession, n: int = FINDINGS) -> DataFrame:
     sha = lambda k: F.sha1(F.concat_ws(":", i, F.lit(k)).cast("binary"))
     b64 = lambda k: F.base64(F.unhex(F.sha2(F.concat_ws(":", i, F.lit(k)), 256)))
     alnum = lambda k, size: F.substring(F.regexp_replace(F.concat(b64(k), b64(k + 1)), "[^A-Za-z0-9]", ""), 1, size)
+    letters = lambda k, size: F.substring(F.regexp_replace(F.concat(b64(k), b64(k + 1)), "[^A-Za-z]", ""), 1, size)
     pick = lambda k, *of: F.get(F.array(*(F.lit(x) for x in of)), F.pmod(F.xxhash64(i, F.lit(k)), F.lit(len(of))).cast("int"))
     word = lambda k: pick(k, "thing", "report", "heretion", "index", "other", "schedule", "summary", "andthe", "image", "data")
     name = pick(1, "token", "secret", "api_key", "API-KEY", "password", "auth_token", "access_key", "my secret", "db_passwd", "credential")
+    name_ = F.regexp_replace(name, "[ -]", "_")
     assign = F.concat(name, pick(2, ' = "', "=", ": ", ": '", " := \"", ' "'))
     number = F.pmod(F.xxhash64(i), F.lit(10**9)).cast("string")
     kinds = [
@@ -83,6 +93,14 @@ def labelled_findings(spark: SparkSession, n: int = FINDINGS) -> DataFrame:
         (0, pick(26, "id=", "uuid: ", "id: ", "request "), F.regexp_replace(F.substring(sha(27), 1, 32), "^(.{8})(.{4})(.{4})(.{4})(.{12})$", "$1-$2-$3-$4-$5")),
         (0, assign, F.concat(pick(28, "your_", "my_", "example_", "test-", "change-"), pick(29, "token", "secret", "key", "password"), pick(30, "_here_123", "-0000000000", "_1234567890", "-xxxxxxxxxx1"))),
         (0, F.concat(word(31), F.lit(" ")), sha(32)),
+        (1, assign, alnum(33, 8)), (1, assign, alnum(35, 12)), (1, assign, alnum(37, 15)), (1, assign, letters(39, 10)), (1, assign, letters(41, 20)),
+        (1, assign, F.concat(alnum(43, 5), pick(45, "!", "#", "@", "$", "%"), alnum(46, 4))),
+        (1, pick(55, "X=", "value: ", "?k=", 'id = "'), F.concat(F.lit("ghp_"), alnum(56, 36))), (1, pick(58, "X=", "value: ", "?k=", 'id = "'), F.concat(F.lit("AKIA"), F.upper(alnum(59, 16)))),
+        (1, pick(61, "X=", "see ", "?k=", "value: "), F.concat(F.lit("sk-"), sha(62))),
+        (0, pick(63, "", "export ", "set ", "- "), F.upper(F.concat_ws("_", word(64), pick(65, "long", "my", "main", "app"), name_, F.pmod(F.xxhash64(i, F.lit(66)), F.lit(3000)).cast("string")))),
+        (0, pick(67, "", "def ", "self.", "("), F.concat_ws("_", word(68), pick(69, "long", "my", "main", "app"), word(70), F.pmod(F.xxhash64(i, F.lit(71)), F.lit(3000)).cast("string"))),
+        (0, assign, pick(48, "changeme", "password", "required", "undefined", "disabled", "placeholder", "default", "internal", "string", "please", "optional", "expired")),
+        (0, assign, F.concat(word(49), pick(50, "", "_", ".", "-"), word(51))), (0, assign, F.concat(pick(52, "get", "os", "self", "config", "settings", "$env"), pick(53, "_", "."), word(54))),
     ]
     rows = F.array(*(F.struct(F.lit(y).alias("label"), b.alias("before"), m.alias("match")) for y, b, m in kinds))
     return spark.range(max(1, n // len(kinds))).select(F.explode(rows).alias("f")).select("f.before", "f.match", "f.label")
@@ -138,8 +156,16 @@ def grow(x: np.ndarray, y: np.ndarray, trees: int = TREES, seed: int = 3) -> For
     return forest
 
 
+def proposed(findings: DataFrame) -> DataFrame:
+    """Findings as the scanner splits their text: a candidate in a finding's match has its label, one before it none."""
+    quote = F.regexp_extract("before", "[\"']$", 0)
+    found = F.explode(matches(F.concat("before", "match", quote), CANDIDATE, joined=True))
+    rows = findings.select("label", F.length("before").alias("from"), found.alias("m"))
+    return rows.select("m.before", "m.match", F.when(F.col("m.end") > F.col("from"), F.col("label")).otherwise(0).alias("label"))
+
+
 def train(findings: DataFrame, bound: int = FINDINGS) -> Forest:
-    got = findings.select(describe(F.col("match"), F.col("before")).alias("x"), F.col("label").cast("double").alias("y"), F.xxhash64("match", "before").alias("h")).orderBy("h", "y").limit(bound).collect()
+    got = proposed(findings).select(describe(F.col("match"), F.col("before")).alias("x"), F.col("label").cast("double").alias("y"), F.xxhash64("match", "before").alias("h")).orderBy("h", "y").limit(bound).collect()
     return grow(np.array([r["x"] for r in got]), np.array([r["y"] for r in got]))
 
 
@@ -165,14 +191,14 @@ def scan(docs: DataFrame, forest: Forest, text_col: str = "text", sure: float =
     empty table gives an empty result; columns of these names are replaced.
     """
     text = F.coalesce(F.col(text_col), F.lit(""))
-    described = F.transform(matches(text, CANDIDATE), lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"), score(m["match"], m["before"], forest).alias("score")))
+    described = F.transform(matches(text, CANDIDATE, joined=True), lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"), score(m["match"], m["before"], forest).alias("score")))
     return docs.withColumn("secrets", described).withColumn("n_candidates", F.size("secrets").cast("long")).withColumn("secrets", F.filter("secrets", lambda s: s["score"] >= sure))
 
 
 def redact(docs: DataFrame, forest: Forest, text_col: str = "text", sure: float = SURE, mark: str = MARK) -> DataFrame:
     """``docs`` with every secret in the text replaced by ``mark``; null texts stay null."""
     put = lambda m: F.when(score(m["match"], m["before"], forest) >= sure, F.lit(mark)).otherwise(m["match"])
-    return docs.withColumn(text_col, rewrite(F.col(text_col), CANDIDATE, put))
+    return docs.withColumn(text_col, rewrite(F.col(text_col), CANDIDATE, put, joined=True))
 
 
 def op2_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -236,6 +236,29 @@ def test_secrets(spark):
     assert np.allclose(forest.score(np.array([r["x"] for r in x])), [r["s"] for r in x])
 
 
+def test_secrets_of_every_form(spark):
+    """Assigned without quotes, short or free of digits; names and padding keep what stands before a value."""
+    forest = secret_scan.train(secret_scan.labelled_findings(spark))
+    key = hashlib.sha1(b"k").hexdigest()
+    secret = [
+        ("token=", key, ""), ("export API_KEY=", key[:24], "\n"), ("https://a.example/x?token=", key, "&page=2"), ('password = "', "q7Rw2kZp9LxT4bV", '"'), ('secret: "', "kQzXwVbNrTpLmGhJdSfY", '"'),
+        ('passwd="', "w9K#x2Lq", '"'), ("AWS_KEY=", "AKIA" + key[:16].upper(), ""), ("X=", "ghp_" + key[:36], ""), ('MY_LONG_NAME_SECRET_2024="', "xT9qLw3ZkVb7", '"'), ('token = "', base64.b64encode(hashlib.sha256(b"q").digest()).decode(), '"'),
+    ]
+    other = ["token = get_token(user)", 'password = "changeme"', "The password: please enter it.", "sha256=" + hashlib.sha256(b"z").hexdigest(), "commit=" + key, "secret: undefined", "plain == words"]
+    d = spark.createDataFrame([(k, "".join(t)) for k, t in enumerate(secret)] + [(100 + k, t) for k, t in enumerate(other)], "doc_id long, text string")
+    got = {r["doc_id"]: [(s["start"], s["end"]) for s in r["secrets"]] for r in secret_scan.scan(d, forest).collect()}
+    want = {k: [(len(b), len(b) + len(m))] for k, (b, m, _) in enumerate(secret)} | {100 + k: [] for k in range(len(other))}
+    assert got == want
+    clean = {r["doc_id"]: r["text"] for r in secret_scan.redact(d, forest).collect()}
+    assert all(clean[k] == b + secret_scan.MARK + a for k, (b, _, a) in enumerate(secret))
+
+
+def test_findings_are_split_as_the_scanner_does(spark):
+    f = spark.createDataFrame([("token=", "a" * 20 + "1", 1), ("Authorization: Bearer ", "b" * 20 + "2", 1)], "before string, match string, label int")
+    got = {(r["match"], r["before"], r["label"]) for r in secret_scan.proposed(f).collect()}
+    assert ("a" * 20 + "1", "token=", 1) in got and ("b" * 20 + "2", "Bearer ", 1) in got
+
+
 def test_bpe_equals_the_library(spark, docs, empty, monkeypatch):
     import tiktoken
 

@@ -12,6 +12,7 @@ from nnscope.operators import cellgrid, cells, companions, enclosing, knn, packe
 from nnscope.operators.spatial import distance_join, near_width
 from nnscope.plans.base import GAP, K, candidates, grid, ids_sql, m, micro, pnn_ctes, query, tree
 from nnscope.sources import fixtures as fx
+from nnscope.sources.store import materialise
 
 
 def _pairs(o, other=None):
@@ -468,7 +469,7 @@ query("cells_full_clip")(lambda spark, sf: cells.measure(cells.full_clip(fx.obje
 query("cells_envelope")(lambda spark, sf: cells.measure(cells.envelope(candidates(spark, sf))))
 query("shapers")(lambda spark, sf: cells.shapers(cells.envelope(candidates(spark, sf))))
 query("cell_arc_count")(lambda spark, sf: cells.measure(cells.envelope(candidates(spark, sf))).groupBy("arcs_n").count())
-query("cells_mbc")(lambda spark, sf: cells.measure(cells.full_clip(enclosing.mbc(fx.samples(spark, sf).where("oid <= 60")))))
+query("cells_mbc")(lambda spark, sf: cells.measure(cells.envelope(pruning.candidate_shapers(materialise(enclosing.mbc(fx.samples(spark, sf))), k=K))))
 query("candidate_shapers")(lambda spark, sf: candidates(spark, sf).select("oid", "d", F.size("cands").alias("n")))
 query("anchors_all_k")(lambda spark, sf: pruning.anchors(*_near(spark, sf, 16), "all_k").select("oid", "cand"))
 query("initial_region")(lambda spark, sf: pruning.initial_region(fx.objects(spark, sf, "customer_u"), pruning.anchors(*_near(spark, sf, K), "all_k")).select("oid", "d", F.size("verts").alias("corners")))

@@ -1,7 +1,8 @@
 import duckdb
+import numpy as np
 import pytest
 
-from nnscope.operators import cellgrid, cells, companions, knn, packed_tree, pnn, prob, pruning
+from nnscope.operators import cellgrid, cells, companions, enclosing, knn, packed_tree, pnn, prob, pruning
 from nnscope.plans import registry
 from nnscope.sources import fixtures as fx
 from nnscope.sources.schema import UOBJ, check_uobj
@@ -113,3 +114,17 @@ def test_reverse_and_empty(spark):
     q = spark.createDataFrame([(0, 1.0, 1.0)], "qid long, qx double, qy double")
     assert pnn.brute(none, q).count() == 0
     assert companions.reverse_pnn(objects(spark, [(1, 1.0, 1.0, 0.0)]), q).count() == 1
+
+
+def test_cells_of_every_shape(spark, sf):
+    """Cells of all orders' circles; some of them also by clipping with every other circle in turn."""
+    from nnscope.functions import kernels
+    from nnscope.sources.schema import DOMAIN
+    from nnscope.sources.store import materialise
+
+    o = materialise(enclosing.mbc(fx.samples(spark, sf)))
+    got = {r["oid"]: r for r in registry.queries()["cells_mbc"](spark, sf).collect()}
+    assert set(got) == {r[0] for r in fx.samples(spark, sf).select("oid").distinct().collect()}
+    clipped = cells._cells(cells.with_all_others(o).where("oid <= 40"), lambda i, others, d: kernels.clipped_cell(i, others, d, "focal"), DOMAIN)
+    for r in cells.measure(clipped).collect():
+        assert np.isclose(got[r["oid"]]["area"], r["area"], rtol=1e-6) and np.isclose(got[r["oid"]]["reach"], r["reach"], rtol=1e-6)

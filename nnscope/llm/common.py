@@ -19,13 +19,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def shared_folder(spark: SparkSession) -> str:
     """Folder that driver and executors share, as the cluster names it.
 
-    Only where ``spark.checkpoint.dir`` is unset (tests, a laptop) is a
-    temporary folder of this machine taken.
+    Only where ``spark.checkpoint.dir`` is unset and Spark runs in this very
+    process (``local``: tests, a laptop) is a temporary folder of this machine
+    taken; on a cluster that raises.
     """
     named = spark.conf.get("spark.checkpoint.dir", None)
     if not named:
         named = spark.sparkContext.getCheckpointDir()
     if not named:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         named = "file://" + tempfile.mkdtemp(prefix="nnscope-")
         spark.sparkContext.setCheckpointDir(named)
     return named.rstrip("/")
@@ -40,18 +43,39 @@ def materialise(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/nnscope/{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _written[path] = spark
     out = spark.read.schema(df.schema).parquet(path)
     out._nnscope_path = path
     return out
 
 
+#: Tables written and not yet deleted, with their sessions.
+_written: dict[str, SparkSession] = {}
+
+
 def discard(df: DataFrame) -> None:
     """Delete a table that ``materialise`` wrote and that nothing reads any more."""
     path = getattr(df, "_nnscope_path", None)
     if path:
-        jvm, jsc = df.sparkSession._jvm, df.sparkSession._jsc
-        at = jvm.org.apache.hadoop.fs.Path(path)
-        at.getFileSystem(jsc.hadoopConfiguration()).delete(at, True)
+        _delete(df.sparkSession, path)
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    _written.pop(path, None)
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def written() -> set[str]:
+    """Tables that ``materialise`` wrote and nothing has deleted."""
+    return set(_written)
+
+
+def discard_since(mark: set[str], *keep: DataFrame) -> None:
+    """Delete what was written since ``written()`` gave ``mark``, but for the tables ``keep``; no other result may read them."""
+    kept = {getattr(df, "_nnscope_path", None) for df in keep}
+    for path in [p for p in _written if p not in mark and p not in kept]:
+        _delete(_written[path], path)
 
 
 def let(value: Column, body) -> Column:

@@ -120,10 +120,9 @@ def has_letter(text_col: str) -> Column:
 def fit(labelled: DataFrame, id_col: str, text_col: str, lang_col: str, sample: int = SAMPLE) -> ByteConvNet | None:
     """A network trained on about ``sample`` texts a language (``DRAWS`` windows of each); None without any labelled text."""
     rows = labelled.where(F.col(lang_col).isNotNull() & has_letter(text_col))
-    drawn = per_label(rows, lang_col, id_col, sample, "language")
     at = lambda k: (F.pmod(F.xxhash64(F.col(id_col), F.lit(k)), F.greatest(F.lit(1), F.length(text_col) - WINDOW + 1)) + 1).cast("int")
-    drawn = drawn.select(F.xxhash64(id_col, text_col).alias("h"), F.col(lang_col).alias("lang"), *(F.substring(F.col(text_col), at(k), F.lit(WINDOW)).alias(f"w{k}") for k in range(DRAWS)))
-    got = sorted(drawn.collect(), key=lambda r: (r["h"], r["lang"], r["w0"]))
+    rows = rows.select(F.col(id_col).alias("own"), F.xxhash64(id_col, text_col).alias("h"), F.col(lang_col).alias("lang"), *(F.substring(F.col(text_col), at(k), F.lit(WINDOW)).alias(f"w{k}") for k in range(DRAWS)))
+    got = sorted(per_label(rows, "lang", "own", sample, "language").collect(), key=lambda r: (r["h"], r["lang"], r["w0"]))
     labels = sorted({r["lang"] for r in got})
     if not labels:
         return None

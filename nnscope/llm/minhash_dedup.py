@@ -11,15 +11,19 @@ at once.
 Grouping. Equal sets are one class. Classes that share a band meet in a
 family (components of the shared-band graph, through the smallest id of each
 bucket, so a bucket costs as many edges as it has members). Each family's full
-shingle sets are compared exactly, within tasks of bounded size: a family with
-more shingles than ``BLOCK_SHINGLES`` is dealt into blocks, and a task holds two
-of them. A task joins what it links by union-find, and so compares no pair
-whose ends are joined already and gives one edge per document, not per pair.
+shingle sets are compared exactly, within tasks of bounded size. A task joins
+what it links by union-find, and so compares no pair whose ends are joined
+already and gives one edge per document, not per pair.
+
+A family with more shingles than ``BLOCK_SHINGLES`` is dealt into blocks. They
+are joined within, then the roots of all blocks among each other; what is in
+the family's largest part by then is compared with the rest only, and the rest
+with itself. So a family of copies of one text costs its own size, whatever
+that is; only a family whose parts stay apart costs the square of their blocks.
 """
 
 from __future__ import annotations
 
-import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nnscope.llm.common import connected_components, materialise, table
+from nnscope.llm.common import connected_components, discard, materialise, table
 from nnscope.llm.shingles import WordHasher, mixed, shingle_set
 
 #: Slots of a signature (a prime), bands and slots of a band. A pair at 0.85 shares no band once in two million.
@@ -95,9 +99,9 @@ def signatures(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
         for part in _parts(batches):
             counts, classes, sigs = [], [], []
             for words in hasher.texts(part.column(1).to_pylist()):
-                s = shingle_set(words)
+                s, digest = shingle_set(words)
                 counts.append(len(s))
-                classes.append(hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None)
+                classes.append(digest)
                 sigs.append(signature(s))
             sig = np.stack(sigs)
             bands = band_keys(sig)
@@ -122,8 +126,9 @@ def _sets(members: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher = WordHasher()
         for part in _parts(batches):
-            packed = [shingle_set(w).tobytes() for w in hasher.texts(part.column("text").to_pylist())]
-            own = [hashlib.blake2b(x, digest_size=16).digest() == c.as_py() for x, c in zip(packed, part.column("cls"))]
+            made = [shingle_set(w) for w in hasher.texts(part.column("text").to_pylist())]
+            packed = [x.tobytes() for x, _ in made]
+            own = [digest == c.as_py() for (_, digest), c in zip(made, part.column("cls"))]
             out = pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(packed, pa.binary())], [*names, "shingles"])
             yield out.filter(pa.array(own, pa.bool_()))
 
@@ -131,13 +136,15 @@ def _sets(members: DataFrame) -> DataFrame:
     return members.select(*names, "text").mapInArrow(run, f"{kinds}, shingles binary")
 
 
-def link_block(sig: np.ndarray, sets: list[np.ndarray], percent: int, side: np.ndarray | None = None) -> np.ndarray:
+def link_block(sig: np.ndarray, sets: list[np.ndarray], percent: int, side: np.ndarray | None = None, root: np.ndarray | None = None) -> np.ndarray:
     """Position of the component root of each row, by exact links of ``percent`` or more.
 
-    With ``side``, rows of one side are compared with rows of the other only.
+    With ``side``, rows of one side are compared with rows of the other only;
+    ``root`` tells what is joined before. The rows are of different sets, so
+    two single shingles that agree in their first hash are no link.
     """
     n = len(sets)
-    root = np.arange(n)
+    root = np.arange(n) if root is None else root.copy()
     size = np.array([len(s) for s in sets])
     need = percent / 100
     least = need - SLACK * np.sqrt(need * (1 - need) / SLOTS)
@@ -145,7 +152,7 @@ def link_block(sig: np.ndarray, sets: list[np.ndarray], percent: int, side: np.n
         if side is not None and side[r]:
             continue
         other = np.arange(r + 1, n) if side is None else np.flatnonzero(side)
-        other = other[(root[other] != root[r]) & (100 * np.minimum(size[other], size[r]) >= percent * np.maximum(size[other], size[r]))]
+        other = other[(root[other] != root[r]) & (size[other] + size[r] > 2) & (100 * np.minimum(size[other], size[r]) >= percent * np.maximum(size[other], size[r]))]
         if not len(other):
             continue
         alike = (sig[other] == sig[r]).mean(axis=1)
@@ -166,6 +173,59 @@ def link_block(sig: np.ndarray, sets: list[np.ndarray], percent: int, side: np.n
     return root
 
 
+def _linked(rows: DataFrame, keys: list[str], percent: int) -> DataFrame:
+    """Edges ``a, b`` of each group by ``keys`` of ``id, sig, shingles``; ``side`` and ``part`` (joined before) may be null."""
+
+    def link(group: pd.DataFrame) -> pd.DataFrame:
+        ids = group["id"].to_numpy()
+        packed = [np.frombuffer(x, np.uint64) for x in group["shingles"]]
+        sig = np.frombuffer(b"".join(group["sig"]), "<u2").reshape(len(ids), SLOTS)
+        side = None if group["side"].isna().any() else group["side"].to_numpy(int)
+        before = np.arange(len(ids))
+        if not group["part"].isna().any():
+            _, first, which = np.unique(group["part"].to_numpy(), return_index=True, return_inverse=True)
+            before = first[which]
+        root = link_block(sig, packed, percent, side, before)
+        new = np.flatnonzero((root != before) & (before == np.arange(len(ids))))
+        return pd.DataFrame({"a": ids[root[new]], "b": ids[new]})
+
+    return rows.groupBy(*keys).applyInPandas(link, "a long, b long")
+
+
+def _dealt(rows: DataFrame, salt: str, name: str, by: list[str]) -> DataFrame:
+    """``rows`` with ``name`` (a block of about ``BLOCK_SHINGLES`` shingles) and ``name_n`` (blocks), for each group by ``by``."""
+    blocks = rows.groupBy(*by).agg(F.ceil(F.sum("n") / BLOCK_SHINGLES).cast("int").alias(f"{name}_n"))
+    return rows.join(blocks, by).withColumn(name, F.pmod(F.xxhash64("cls", F.lit(salt)), F.col(f"{name}_n")).cast("int"))
+
+
+def _links(sets: DataFrame, percent: int) -> DataFrame:
+    """Edges ``a, b`` that join what is linked within every family (``family, block, block_n, id, cls, n, sig, shingles``)."""
+    null = lambda rows: rows.withColumn("side", F.lit(None).cast("int")).withColumn("part", F.lit(None).cast("long"))
+    inside = materialise(_linked(null(sets), ["family", "block"], percent))
+    large = sets.where("block_n > 1").drop("block", "block_n")
+    if large.isEmpty():
+        return inside
+    roots = _dealt(large.join(inside.select(F.col("b").alias("id")).distinct(), "id", "left_anti"), "roots", "block", ["family"])
+    among = materialise(_linked(null(roots), ["family", "block"], percent))
+    own = inside.join(large.select(F.col("id").alias("b")).distinct(), "b", "left_semi")
+    parts = connected_components(own.select("a", "b").unionByName(among)).select(F.col("node").alias("id"), F.col("component").alias("part"))
+    rows = large.join(parts, "id", "left").withColumn("part", F.coalesce("part", "id"))
+    weight = rows.groupBy("family", "part").agg(F.sum("n").alias("w")).groupBy("family").agg(F.max_by("part", F.struct("w", "part")).alias("main"), F.count("*").alias("parts"))
+    apart = materialise(rows.join(weight.where("parts > 1").drop("parts"), "family").withColumn("rest", F.col("part") != F.col("main")).drop("main"))
+    rows = _dealt(apart, "rest", "block", ["family", "rest"])
+    counts = rows.groupBy("family").agg(F.max(F.when(F.col("rest"), F.col("block_n"))).alias("rests"), F.max(F.when(~F.col("rest"), F.col("block_n"))).alias("mains"))
+    rows = rows.join(counts, "family")
+    upto = lambda c: F.sequence(F.lit(0), F.col(c) - 1)
+    base = rows.where(~F.col("rest")).withColumn("j", F.explode(upto("rests"))).withColumn("i", F.col("block")).withColumn("side", F.lit(0))
+    against = rows.where("rest").withColumn("i", F.explode(upto("mains"))).withColumn("j", F.col("block")).withColumn("side", F.lit(1))
+    # Blocks of the rest with each other, below zero: -1 - i for the smaller number.
+    other = rows.where("rest").withColumn("other", F.explode(upto("rests"))).withColumn("i", -1 - F.least("block", "other")).withColumn("j", F.greatest("block", "other"))
+    other = other.withColumn("side", F.when(F.col("i") != -1 - F.col("j"), (F.col("block") == F.col("j")).cast("int"))).drop("other")
+    across = materialise(_linked(base.unionByName(against).unionByName(other), ["family", "i", "j"], percent))
+    discard(apart)
+    return inside.unionByName(among).unionByName(across)
+
+
 def _families(classes: DataFrame) -> DataFrame:
     rows = classes.select("id", F.explode("bands").alias("key"))
     buckets = rows.groupBy("key").agg(F.min("id").alias("leader"), F.count("*").alias("n")).where("n > 1").select("key", "leader")
@@ -193,31 +253,18 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         .agg(F.min("id").alias("id"), F.any_value("n_shingles").alias("n"), F.any_value("bands").alias("bands"), F.any_value("sig").alias("sig"))
     )
     families = materialise(_families(classes).select(F.col("node").alias("id"), F.col("component").alias("family")))
-    members = classes.select("id", "cls", "n", "sig").join(families, "id")
-    blocks = members.groupBy("family").agg(F.ceil(F.sum("n") / BLOCK_SHINGLES).cast("int").alias("blocks"))
-    members = members.join(blocks, "family").withColumn("block", F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int"))
+    members = _dealt(classes.select("id", "cls", "n", "sig").join(families, "id"), "inside", "block", ["family"])
     # The row that holds a class's smallest id has its text; the digest tells it from others of that id.
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    sets = (
-        _sets(members.join(texts, "id").dropDuplicates(["id", "cls", "text"]))
-        .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-        .withColumn("i", F.least("block", "other")).withColumn("j", F.greatest("block", "other"))
-        .select("family", "i", "j", "block", "id", "sig", "shingles")
-    )
-
-    def link(group: pd.DataFrame) -> pd.DataFrame:
-        i, j = group["i"].iat[0], group["j"].iat[0]
-        ids = group["id"].to_numpy()
-        packed = [np.frombuffer(x, np.uint64) for x in group["shingles"]]
-        sig = np.frombuffer(b"".join(group["sig"]), "<u2").reshape(len(ids), SLOTS)
-        root = link_block(sig, packed, percent, (group["block"] != i).to_numpy() if i != j else None)
-        far = root != np.arange(len(ids))
-        return pd.DataFrame({"a": ids[root[far]], "b": ids[far]})
-
-    linked = sets.groupBy("family", "i", "j").applyInPandas(link, "a long, b long")
+    sets = materialise(_sets(members.join(texts, "id").dropDuplicates(["id", "cls", "text"])))
+    linked = materialise(_links(sets, percent))
+    discard(sets)
     # The rows of a class, and rows of one id, are linked as they are.
     same = t.where("cls is not null").join(classes.select("cls", F.col("id").alias("rep")), "cls").where("id <> rep").select(F.col("rep").alias("a"), F.col("id").alias("b"))
     parts = connected_components(linked.unionByName(same))
+    discard(linked)
+    discard(classes)
+    discard(families)
     out = t.select("id", "n_shingles").join(parts.withColumnRenamed("node", "id"), "id", "left")
     return out.select(
         "id", "n_shingles", F.coalesce("component", "id").alias("component_id"),

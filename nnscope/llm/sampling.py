@@ -16,10 +16,12 @@ def per_label(rows: DataFrame, label: str, id_col: str, bound: int, seed: str) -
 
     A label's share is its bound over its count, so that no label has to be
     gathered or sorted; labels are few (a class each) and are counted first.
+    Should more than the bound be drawn (repeated ids draw alike), those of the
+    least hashes stay, rows that tie by their values, so that reruns agree.
     """
     counts = {r[0]: r["count"] for r in rows.groupBy(label).count().collect()}
     if not counts:
         return rows.limit(0)
     share = F.create_map(*(x for k, n in counts.items() for x in (F.lit(k), F.lit(min(1.0, bound / n)))))
     draw = F.pmod(F.xxhash64(F.col(id_col), F.lit(seed)), F.lit(1 << 30)) / float(1 << 30)
-    return rows.where(draw < F.element_at(share, F.col(label))).limit(2 * bound * len(counts))
+    return rows.where(draw < F.element_at(share, F.col(label))).orderBy(draw, *rows.columns).limit(2 * bound * len(counts))

@@ -92,6 +92,45 @@ def test_near_duplicates_are_exact(docs, percent, block, monkeypatch):
     assert sorted(r[0] for r in kept.select("doc_id").collect()) == sorted(i for i, c in enumerate(want) if i == c) and kept.columns == docs.columns
 
 
+def alternating(n):
+    """A word over two letters, made by appending its letter-swapped copy; and its swapped twin."""
+    s = "a"
+    while len(s) < n:
+        s += s.translate({97: 98, 98: 97})
+    return s, s.translate({97: 98, 98: 97})
+
+
+def test_unlike_words_hash_apart(spark):
+    """Words that collide under a polynomial modulo 2**64, whatever its base."""
+    a, b = alternating(1024)
+    rest = " one two three four"
+    d = spark.createDataFrame([(1, a + rest), (2, b + rest), (3, a.upper() + rest), (4, alternating(128)[0]), (5, alternating(128)[1])], "doc_id long, text string")
+    got = {r["id"]: r["component_id"] for r in minhash_dedup.near_duplicates(d).collect()}
+    assert got == {1: 1, 2: 2, 3: 1, 4: 4, 5: 5}
+
+
+@pytest.mark.parametrize("block", [1 << 20, 300])
+def test_large_family(spark, block, monkeypatch):
+    """Copies of one text with a change each, some near a second text of the same family, dealt into many blocks."""
+    monkeypatch.setattr(minhash_dedup, "BLOCK_SHINGLES", block)
+    r = random.Random(6)
+    base = [f"w{k}" for k in range(60)]
+    rows = []
+    for i in range(90):
+        w = list(base)
+        for _ in range(r.choice([0, 1, 1, 2, 3, 5])):
+            w[r.randrange(60)] = f"x{r.randrange(200)}"
+        if i % 5 == 0:
+            w[30:] = [f"y{k}" for k in range(30)]
+        if i % 7 == 0:
+            w[:6] = [f"z{i % 3}{k}" for k in range(6)]
+        rows.append((i, " ".join(w)))
+    s = [shingles(t) for _, t in rows]
+    want = components(len(s), lambda i, j: 100 * len(s[i] & s[j]) >= 80 * len(s[i] | s[j]))
+    got = {x["id"]: x["component_id"] for x in minhash_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert [got[i] for i in range(90)] == want and 3 < len(set(want)) < 60
+
+
 def test_near_duplicates_odd_ids(spark, empty):
     rows = [(None, "a b c d e f"), (None, "a b c d e f"), (7, "a b c d e f"), (7, "q r s t u v"), (9, "q r s t u v"), (9, "q r s t u v"), (11, None)]
     d = spark.createDataFrame(rows, "doc_id long, text string")
@@ -310,7 +349,10 @@ def test_toxicity_learns_words_and_their_misspellings(spark):
     r = random.Random(3)
     word = lambda: "".join(r.choice(["an", "on", "er", "th", "ing", "re", "st"]) for _ in range(r.randint(1, 3)))
     made = [(" ".join([word() for _ in range(40)] + ["idiot", "moron"] * (k % 4 == 0)), int(k % 4 == 0)) for k in range(400)]
-    model = toxicity.train([t for t, _ in made], [y for _, y in made], base_rate=0.25, steps=150)
+    train = spark.createDataFrame([(k, t, t) for k, (t, _) in enumerate(made)], "doc_id long, text string, tx_id string")
+    model = toxicity.fit(train, spark.createDataFrame([(k, y, "x") for k, (_, y) in enumerate(made)], "doc_id long, toxic int, tx_label string"))
+    again = toxicity.fit(train.repartition(7), spark.createDataFrame([(k, y) for k, (_, y) in enumerate(made)] * 2, "doc_id long, toxic int"))
+    assert np.array_equal(model.weight, again.weight)
     clean = [" ".join(word() for _ in range(40)) for _ in range(40)]
     score = lambda texts: model.score(texts, toxicity.Subwords())
     low, high, odd = score(clean), score([c + " idiot moron" for c in clean]), score([c + " idiott moronn idi0t" for c in clean])

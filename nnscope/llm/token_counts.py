@@ -3,9 +3,14 @@
 The sentencepiece model joins no pieces across the start of a run of spaces
 (checked against its vocabulary when it is loaded), so a text's count is the
 sum over its pre-tokens: a run of spaces and what follows it up to the next.
-Each task counts the pieces of a distinct pre-token once, joins these counts to
-the pre-token frequencies of every document and sums; no ids are kept and no
-row leaves its task, so hot pre-tokens cost nothing.
+
+Every task lists the distinct pre-tokens of its texts, the lists are merged by
+a grouped sum, and the pieces of each distinct pre-token are counted once, into
+a table. The most widespread pre-tokens (``HOT`` of them at most, so the size
+of what is broadcast is bounded) meet the documents' frequencies in the tasks
+that read the texts; these hot keys are never shuffled. All other frequencies
+are joined to the table on the pre-token and summed by document. Nothing holds
+ids; the sums are exact however the pre-tokens divide into hot and others.
 """
 
 from __future__ import annotations
@@ -16,56 +21,74 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from nnscope.llm.common import table
+from nnscope.llm.common import materialise, table
 
-#: Distinct pre-tokens whose counts a task remembers; the table is emptied when full.
-REMEMBERED = 400_000
-#: Pre-tokens longer than this are counted but not remembered.
-LONG = 64
+#: Pre-tokens whose counts are broadcast, and bytes of one at most (longer ones are joined by shuffle): 16 MB in all.
+HOT, HOT_BYTES = 1 << 16, 256
+#: Distinct pre-tokens that a task holds before it gives them away.
+HELD = 500_000
 LIMIT = 4096
 SPACE = "▁"
 
 
+def pretokens(text: str) -> Counter:
+    """Frequencies of a text's pre-tokens, each without the one space that begins it."""
+    text = " " + text
+    if "  " not in text and SPACE not in text:
+        return Counter(text[1:].split(" "))
+    return Counter(t[1:] for t in re.findall(f"[ {SPACE}]+[^ {SPACE}]*", text))
+
+
 class PieceCounter:
-    """Number of pieces of a text under one sentencepiece model."""
+    """Number of pieces of pre-tokens or texts under one sentencepiece model."""
 
-    def __init__(self, model_file: str, remembered: int = REMEMBERED):
+    def __init__(self, model_file: str):
         import sentencepiece
 
         self.model = sentencepiece.SentencePieceProcessor(model_file=model_file)
         pieces = (self.model.id_to_piece(i) for i in range(self.model.get_piece_size()))
-        #: Whether pre-tokens are independent; if not, whole texts are encoded.
+        #: Whether pre-tokens are independent; if not, a text is its own only pre-token.
         self.splits = not any(re.search(f"[^{SPACE}]{SPACE}", p) for p in pieces) and len(self.model.encode(" a  b ")) == len(
             self.model.encode(" a")) + len(self.model.encode(" b")) + 1
-        self.split = re.compile(f"[ {SPACE}]+[^ {SPACE}]*").findall
-        self.known: dict[str, int] = {}
-        self.remembered = remembered
 
-    def _learn(self, new: list[str]) -> dict[str, int]:
-        # The model itself puts one space before what it encodes; a lone space would be nothing to it.
-        got = dict(zip(new, map(len, self.model.encode([t[1:] for t in new], num_threads=1))))
-        for t in new:
-            if len(t) == 1:
-                got[t] = 1
-        if len(self.known) + len(got) > self.remembered:
-            self.known.clear()
-        self.known.update((t, n) for t, n in got.items() if len(t) <= LONG)
-        return got
-
-    def count(self, text: str) -> int:
+    def split(self, text: str) -> Counter:
         if not text:
-            return 0
-        if not self.splits:
-            return len(self.model.encode(text))
-        frequency = Counter(self.split(" " + text))
-        known = self.known
-        new = [t for t in frequency if t not in known]
-        fresh = self._learn(new) if new else {}
-        if not fresh:
-            return sum(n * known[t] for t, n in frequency.items())
-        known = self.known
-        return sum(n * (fresh[t] if t in fresh else known[t] if t in known else len(self.model.encode(t[1:])) or 1) for t, n in frequency.items())
+            return Counter()
+        return pretokens(text) if self.splits else Counter((text,))
+
+    def counts(self, found: list[str]) -> list[int]:
+        # The model itself puts one space before what it encodes; a lone space would be nothing to it.
+        return [n if t else 1 for t, n in zip(found, map(len, self.model.encode(found, num_threads=1)))]
+
+
+def vocabulary(texts: DataFrame, model_file: str) -> DataFrame:
+    """``pretoken, docs, n`` of every distinct pre-token of the column ``text``: its documents and its pieces, counted once."""
+
+    def listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counter, held = PieceCounter(model_file), Counter()
+
+        def given() -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(list(held), pa.string()), pa.array(list(held.values()), pa.int64())], ["pretoken", "docs"])
+
+        for batch in batches:
+            for text in batch.column(0):
+                held.update(counter.split(text.as_py()).keys())
+                if len(held) > HELD:
+                    yield given()
+                    held.clear()
+        yield given()
+
+    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counter = PieceCounter(model_file)
+        for batch in batches:
+            for i in range(0, batch.num_rows, 4096):
+                part = batch.slice(i, 4096)
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(counter.counts(part.column(0).to_pylist()), pa.int64())], ["pretoken", "docs", "n"])
+
+    distinct = texts.select("text").mapInArrow(listed, "pretoken string, docs long").groupBy("pretoken").agg(F.sum("docs").alias("docs"))
+    return distinct.mapInArrow(counted, "pretoken string, docs long, n long")
 
 
 def count_tokens(docs: DataFrame, model_file: str, id_col: str = "doc_id", text_col: str = "text", limit: int = LIMIT) -> DataFrame:
@@ -75,22 +98,39 @@ def count_tokens(docs: DataFrame, model_file: str, id_col: str = "doc_id", text_
     give a row each; other columns are not read; an empty table gives an empty
     result. Texts are counted whole, however long.
     """
+    texts = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    words = materialise(vocabulary(texts, model_file))
+    some = words.where(F.octet_length("pretoken") <= HOT_BYTES).orderBy(F.desc("docs"), "pretoken").limit(HOT).select("pretoken", "n").toArrow()
+    hot = docs.sparkSession.sparkContext.broadcast(dict(zip(some["pretoken"].to_pylist(), some["n"].to_pylist())))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counter = PieceCounter(model_file)
+    def summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counter, known = PieceCounter(model_file), hot.value
         for batch in batches:
-            n_bytes, n_tokens = [], []
-            for text in batch.column(1):
-                text = text.as_py() or ""
-                n_bytes.append(len(text.encode()))
-                n_tokens.append(counter.count(text))
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(n_bytes, pa.int64()), pa.array(n_tokens, pa.int64()), pa.array([n > limit for n in n_tokens], pa.bool_())],
-                [id_col, "n_bytes", "n_tokens", "over_limit"],
-            )
+            for i in range(0, batch.num_rows, 512):
+                part = batch.slice(i, 512)
+                n_bytes, sums, rare = [], [], []
+                for text in part.column(1).to_pylist():
+                    total, others = 0, []
+                    for t, k in counter.split(text).items():
+                        n = known.get(t)
+                        if n is None:
+                            others.append({"pretoken": t, "times": k})
+                        else:
+                            total += n * k
+                    n_bytes.append(len(text.encode()))
+                    sums.append(total)
+                    rare.append(others)
+                kind = pa.list_(pa.struct([("pretoken", pa.string()), ("times", pa.int64())]))
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n_bytes, pa.int64()), pa.array(sums, pa.int64()), pa.array(rare, kind)], ["id", "n_bytes", "hot", "rare"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(id_col, text_col).mapInArrow(run, f"`{id_col}` {kind}, n_bytes long, n_tokens long, over_limit boolean")
+    per_doc = texts.mapInArrow(summed, f"id {kind}, n_bytes long, hot long, rare array<struct<pretoken:string,times:long>>")
+    # Written, so that a row's number is the same whoever reads it.
+    per_doc = materialise(per_doc.withColumn("row", F.monotonically_increasing_id()))
+    rare = per_doc.select("row", F.explode("rare").alias("r")).select("row", "r.pretoken", "r.times")
+    joined = rare.join(words.select("pretoken", "n"), "pretoken").groupBy("row").agg(F.sum(F.col("n") * F.col("times")).alias("others"))
+    n = F.col("hot") + F.coalesce("others", F.lit(0))
+    return per_doc.select("row", "id", "n_bytes", "hot").join(joined, "row", "left").select(F.col("id").alias(id_col), "n_bytes", n.alias("n_tokens"), (n > limit).alias("over_limit"))
 
 
 def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -318,20 +318,31 @@ def test_bpe_equals_the_library(spark, docs, empty, monkeypatch):
         assert bpe_codec.stitch(chunks, codec, x).tolist() == codec.boundaries(x).tolist()
 
 
-def test_token_counts_equal_the_library(docs, empty):
+@pytest.mark.parametrize("hot", [1 << 16, 5, 0])
+def test_token_counts_equal_the_library(docs, empty, hot, monkeypatch):
     import sentencepiece
 
+    monkeypatch.setattr(token_counts, "HOT", hot)
     path = tokenizers.path("piece_bpe_32k.model")
     library = sentencepiece.SentencePieceProcessor(model_file=path)
-    for r in token_counts.count_tokens(docs, path).join(docs.withColumnRenamed("doc_id", "d"), F.col("doc_id") == F.col("d")).collect():
-        t = r["text"] or ""
-        assert (r["n_tokens"], r["n_bytes"], r["over_limit"]) == (len(library.encode(t)), len(t.encode()), len(library.encode(t)) > 4096)
-    counter, rnd = token_counts.PieceCounter(path, remembered=40), random.Random(1)
+    more = docs.unionByName(docs.where("doc_id < 5").withColumn("doc_id", F.lit(None).cast("long")))
+    got = sorted(map(tuple, token_counts.count_tokens(more, path).collect()), key=str)
+    want = [(r["doc_id"], len(t.encode()), len(library.encode(t)), len(library.encode(t)) > 4096) for r in more.collect() for t in [r["text"] or ""]]
+    assert got == sorted(want, key=str)
+    assert token_counts.count_tokens(empty, path).count() == 0
+
+
+def test_pretokens_are_independent():
+    import sentencepiece
+
+    path = tokenizers.path("piece_bpe_32k.model")
+    library = sentencepiece.SentencePieceProcessor(model_file=path)
+    counter, rnd = token_counts.PieceCounter(path), random.Random(1)
     assert counter.splits
     for _ in range(3000):
         x = "".join(rnd.choice(["a", " ", "  ", "\n", "▁", "é", "the", "<s>", "\t", "\x00", "ﬁ", "日本", "1", " the", "</s>", "<0x0A>", "🙂"]) for _ in range(rnd.randint(0, 14)))
-        assert counter.count(x) == len(library.encode(x))
-    assert token_counts.count_tokens(empty, path).count() == 0
+        found = counter.split(x)
+        assert sum(n * k for n, k in zip(counter.counts(list(found)), found.values())) == len(library.encode(x))
 
 
 def test_language_identification(spark, empty):

@@ -1,53 +1,56 @@
 """Near-duplicate vectors by collision counting over sorted projections.
 
-Every vector is projected on ``PROJECTIONS`` random directions. In one
-projection two vectors collide if one lies in the window of half-width
-``HALF`` around the other (the query). A pair's collisions are counted over all
-projections; pairs that reach a count calibrated for recall at the threshold
-are verified by their cosine in double precision.
-
-Counting does not emit pairs. The vectors are dealt into slabs by sorted
-quantiles of the first projection; two slabs meet in a task unless they lie
-farther apart than ``REACH``, the window which that projection needs for the
-same recall. A task sorts both slabs by every projection in turn of use, counts
-collisions of one row against a block in numpy, verifies, and returns one row
-per vector: how many it links to and the root of what it is joined with.
+Every vector is projected on ``PROJECTIONS`` random directions. In each
+projection the vectors are sorted, and two collide if one lies in the window of
+half-width ``HALF`` round the other (the query). A pair's collisions are counted
+over all projections; pairs that reach a count calibrated for recall at the
+threshold are verified by their cosine in double precision.
+
+One-dimensional windows that keep the links keep a quarter of all pairs of
+vectors in many dimensions, so counting is confined to cells: a table of cells
+takes some further projections, cut into intervals of ``WIDTH`` at random
+offsets, and vectors that share all of them share a cell. Their number grows with the logarithm
+of the number of vectors, so that unrelated vectors keep about ``CELL``
+neighbours, and the number of tables is what a link at the threshold needs to
+share a cell with a chance of ``1 - LOSS``. Work and copies so grow with the
+number of vectors to the power of 1.2, not 2.
+
+A pair counts in the first table whose cell it shares, which a task can tell
+from the earlier cells that come with a vector; so no pair is ever a row. A task returns one row per
+vector: how many it links to and the root of what it is joined with. Cells of
+more than ``BLOCK`` vectors are dealt into blocks that meet two by two.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from math import comb, erf, sqrt
+from dataclasses import dataclass
+from math import ceil, comb, erf, exp, log, pi, sqrt
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nnscope.llm.common import connected_components, materialise, table
+from nnscope.llm.common import connected_components, discard, materialise, table
 
 PROJECTIONS = 32
-#: Projections of unit vectors are kept as multiples of this, in 16 bits.
-GRAIN = 1 / 1024
-#: Half-width of a window, and the share of true links that the count and the slabs may each lose.
+#: Half-width of a window, and the share of true links that the count and the cells may each lose.
 HALF = 0.45
-LOSS = 1e-5
-#: Vectors of a slab.
-SLAB = 2048
+COUNT_LOSS, LOSS = 1e-5, 1e-4
+#: Length of a cell's intervals, and unrelated neighbours of a vector in its cell.
+WIDTH, CELL = 2.0, 1024
+#: Vectors of a block of a cell.
+BLOCK = 4096
 SEED = 20
 
 
-def directions(dims: int, n: int = PROJECTIONS, seed: int = SEED) -> np.ndarray:
-    return np.random.default_rng(seed).normal(size=(dims, n))
-
-
 def hit_rate(cosine: float, half: float = HALF) -> float:
     """Chance that a pair of unit vectors at this cosine collides in one projection."""
     return erf(half / (sqrt(2 * (1 - cosine)) * sqrt(2)))
 
 
-def least_count(cosine: float, n: int = PROJECTIONS, loss: float = LOSS) -> int:
+def least_count(cosine: float, n: int = PROJECTIONS, loss: float = COUNT_LOSS) -> int:
     """Largest count that a pair at ``cosine`` misses with a chance of ``loss`` at most."""
     p, below = hit_rate(cosine), 0.0
     for c in range(n + 1):
@@ -57,83 +60,95 @@ def least_count(cosine: float, n: int = PROJECTIONS, loss: float = LOSS) -> int:
     return n
 
 
-def reach(cosine: float, loss: float = LOSS) -> float:
-    """Distance in one projection that a pair at ``cosine`` exceeds with a chance of ``loss``."""
-    low, high = 0.0, 10.0
-    for _ in range(60):
-        mid = (low + high) / 2
-        low, high = (mid, high) if 1 - erf(mid / sqrt(2)) > loss else (low, mid)
-    return high * sqrt(2 * (1 - cosine))
+def share_rate(cosine: float, width: float = WIDTH) -> float:
+    """Chance that a pair of unit vectors at this cosine shares an interval of one projection."""
+    u = width / sqrt(2 * (1 - cosine))
+    return erf(u / sqrt(2)) - sqrt(2 / pi) / u * (1 - exp(-u * u / 2))
 
 
-def _prepared(vectors: DataFrame, id_col: str, vec_col: str) -> DataFrame:
-    """Valid vectors: ``id``, packed unit vector, packed projections, first projection."""
-    value = F.col(vec_col)
-    bad = F.exists(value, lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf"))) | ~F.exists(value, lambda x: x != 0)
-    rows = vectors.where(F.col(id_col).isNotNull() & value.isNotNull() & ~F.coalesce(bad, F.lit(True)))
-    rows = rows.select(F.col(id_col).cast("long").alias("id"), F.transform(value, lambda x: x.cast("double") + F.lit(0.0)).alias("v"))
+def table_shape(n: int, cosine: float) -> tuple[int, int]:
+    """Projections of a cell and number of tables for ``n`` vectors."""
+    depth = max(0, ceil(log(max(1, n) / CELL) / -log(share_rate(0.0)))) if n > CELL else 0
+    return depth, 1 if not depth else ceil(log(LOSS) / log(1 - share_rate(cosine) ** depth))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        axes: dict[int, np.ndarray] = {}
-        for batch in batches:
-            ids, units, projections, first, dims = [], [], [], [], []
-            column = batch.column(1)
-            flat, at = column.values.to_numpy(zero_copy_only=False), column.offsets.to_numpy()
-            sizes = np.diff(at)
-            for d in np.unique(sizes):
-                rows_d = np.flatnonzero(sizes == d)
-                x = flat[(at[:-1][rows_d, None] + np.arange(d))]
-                x = x / np.abs(x).max(axis=1, keepdims=True)
-                x /= np.sqrt(np.einsum("ij,ij->i", x, x))[:, None]
-                if int(d) not in axes:
-                    axes[int(d)] = directions(int(d))
-                p = x @ axes[int(d)]
-                ids.append(batch.column(0).take(pa.array(rows_d)).to_numpy())
-                units += [r.tobytes() for r in x]
-                projections += [r.tobytes() for r in np.clip(np.rint(p / GRAIN), -16000, 16000).astype(np.int16)]
-                first.append(p[:, 0])
-                dims.append(np.full(len(rows_d), d))
-            if ids:
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.concatenate(ids)), pa.array(np.concatenate(dims).astype(np.int32)), pa.array(units, pa.binary()), pa.array(projections, pa.binary()), pa.array(np.concatenate(first))],
-                    ["id", "dims", "unit", "proj", "first"],
-                )
-
-    return rows.mapInArrow(run, "id long, dims int, unit binary, proj binary, first double")
-
-
-def link_slabs(unit: np.ndarray, proj: np.ndarray, copies: np.ndarray, side: np.ndarray | None, cosine: float, count: int, rows: int = 256) -> tuple[np.ndarray, np.ndarray]:
-    """Links (in vectors) and root of every row; with ``side`` only rows of different sides meet."""
+
+@dataclass
+class Cells:
+    """Directions and offsets of all tables for vectors of one length."""
+
+    depth: int
+    tables: int
+    axes: np.ndarray
+    offsets: np.ndarray
+
+    @classmethod
+    def of(cls, dims: int, depth: int, tables: int, seed: int = SEED) -> Cells:
+        r = np.random.default_rng([seed, dims])
+        return cls(depth, tables, r.normal(size=(dims, depth * tables)), r.uniform(0, WIDTH, depth * tables))
+
+    def keys(self, units: np.ndarray) -> np.ndarray:
+        """The cell of each vector in each table, as 32-bit hashes; equal hashes are one cell."""
+        at = np.floor((units @ self.axes + self.offsets) / WIDTH).astype(np.int64).reshape(-1, self.tables, self.depth)
+        h = np.zeros(at.shape[:2], np.uint64)
+        for k in range(self.depth):
+            h = (h ^ at[:, :, k].view(np.uint64)) * np.uint64(0xD1342543DE82EF95) + np.uint64(k + 1)
+            h ^= h >> np.uint64(29)
+        return (h >> np.uint64(32)).astype(np.uint32).view(np.int32)
+
+
+def counted_axes(dims: int, seed: int = SEED) -> np.ndarray:
+    return np.random.default_rng([seed, dims, 1]).normal(size=(dims, PROJECTIONS))
+
+
+def unit_vectors(packed: list[bytes], dims: int) -> np.ndarray:
+    """Unit vectors in double precision of packed floats or doubles."""
+    raw = b"".join(packed)
+    x = np.frombuffer(raw, np.float64 if len(raw) == 8 * dims * len(packed) else np.float32).reshape(-1, dims).astype(np.float64)
+    x = x / np.abs(x).max(axis=1, keepdims=True)
+    return x / np.sqrt(np.einsum("ij,ij->i", x, x))[:, None]
+
+
+def windows(values: np.ndarray, queries: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Rank of each value in sorted order, and for each query the first rank and the length of its window."""
+    order = np.argsort(values, kind="stable")
+    rank = np.empty(len(values), np.int32)
+    rank[order] = np.arange(len(values), dtype=np.int32)
+    held = values[order]
+    low = np.searchsorted(held, queries - HALF, side="left")
+    return rank, low.astype(np.int32), (np.searchsorted(held, queries + HALF, side="right") - low).astype(np.int32)
+
+
+def collisions(queries: np.ndarray, others: np.ndarray, rows: int = 256) -> Iterator[tuple[int, np.ndarray]]:
+    """Collisions of every query (rows of projections) with every other row, some queries at a time."""
+    kind = np.int16 if len(others) < 1 << 15 else np.int32
+    found = [tuple(x.astype(kind) for x in windows(others[:, k], queries[:, k])) for k in range(others.shape[1])]
+    view = np.uint16 if kind is np.int16 else np.uint32
+    for i in range(0, len(queries), rows):
+        hits = np.zeros((min(rows, len(queries) - i), len(others)), np.int8)
+        for rank, low, size in found:  # the rank lies in the window: one comparison, as what is below wraps round
+            hits += (rank[None, :] - low[i : i + rows, None]).view(view) < size[i : i + rows, None].view(view)
+        yield i, hits
+
+
+def link_cell(unit: np.ndarray, proj: np.ndarray, copies: np.ndarray, side: np.ndarray | None, earlier: np.ndarray, cosine: float, count: int) -> tuple[np.ndarray, np.ndarray]:
+    """Links (in vectors) and root of every row, by pairs that share no ``earlier`` cell.
+
+    With ``side`` only rows of different sides meet.
+    """
     n = len(unit)
     links, root = np.zeros(n, np.int64), np.arange(n)
     a = np.arange(n) if side is None else np.flatnonzero(side == 0)
     b = a if side is None else np.flatnonzero(side == 1)
-    b = b[np.argsort(proj[b, 0], kind="stable")]
-    a = a[np.argsort(proj[a, 0], kind="stable")]
-    near, half = int(np.ceil(reach(cosine) / GRAIN)) + 1, int(np.ceil(HALF / GRAIN)) + 1
-    qs, os = np.ascontiguousarray(proj[a].T), np.ascontiguousarray(proj[b].T)
-    for i in range(0, len(a), rows):
-        q = a[i : i + rows]
-        lo = np.searchsorted(os[0], int(qs[0, i]) - near)
-        hi = np.searchsorted(os[0], int(qs[0, i + len(q) - 1]) + near, side="right")
-        if side is None:
-            lo = max(lo, i)  # each pair once
-        o = b[lo:hi]
-        if not len(o):
-            continue
-        hits = np.zeros((len(q), len(o)), np.int8)
-        for k in range(len(qs)):  # one comparison for both ends of the window, as the difference wraps
-            hits += (qs[k, i : i + len(q), None] - (os[k, lo:hi] - np.int16(half))[None, :]).view(np.uint16) <= 2 * half
+    if not len(a) or not len(b):
+        return links, root
+    for i, hits in collisions(proj[a], proj[b]):
         x, y = np.nonzero(hits >= count)
-        x, y = q[x], o[y]
+        x, y = a[x + i], b[y]
         if side is None:
-            rank = np.empty(n, np.int64)
-            rank[b] = np.arange(len(b))
-            once = rank[x] < rank[y]
-            x, y = x[once], y[once]
+            x, y = x[x < y], y[x < y]
         for j in range(0, len(x), 1 << 15):
             u, w = x[j : j + (1 << 15)], y[j : j + (1 << 15)]
-            ok = np.einsum("ij,ij->i", unit[u], unit[w]) >= cosine
+            ok = (np.einsum("ij,ij->i", unit[u], unit[w]) >= cosine) & ~(earlier[u] == earlier[w]).any(axis=1)
             u, w = u[ok], w[ok]
             np.add.at(links, u, copies[w])
             np.add.at(links, w, copies[u])
@@ -147,6 +162,48 @@ def link_slabs(unit: np.ndarray, proj: np.ndarray, copies: np.ndarray, side: np.
     return links, root
 
 
+def _classes(vectors: DataFrame, id_col: str, vec_col: str) -> DataFrame:
+    """Valid vectors: ``id``, ``dims`` and ``packed`` (floats as floats, all else as doubles)."""
+    value = F.col(vec_col)
+    kind = "float" if vectors.schema[vec_col].dataType.elementType.simpleString() == "float" else "double"
+    bad = F.exists(value, lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf"))) | ~F.exists(value, lambda x: x != 0)
+    rows = vectors.where(F.col(id_col).isNotNull() & value.isNotNull() & ~F.coalesce(bad, F.lit(True)))
+    rows = rows.select(F.col(id_col).cast("long").alias("id"), F.transform(value, lambda x: x.cast(kind) + F.lit(0.0).cast(kind)).alias("v"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            column = batch.column(1)
+            flat, at = column.values.to_numpy(zero_copy_only=False), column.offsets.to_numpy()
+            packed = [flat[i:j].tobytes() for i, j in zip(at[:-1], at[1:])]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.diff(at).astype(np.int32)), pa.array(packed, pa.binary())], ["id", "dims", "packed"])
+
+    return rows.mapInArrow(run, "id long, dims int, packed binary")
+
+
+def _dealt(classes: DataFrame, depth: int, tables: int) -> DataFrame:
+    """A row of each class for each of its cells: ``dims, number, cell, id, copies, packed`` and the cells in ``earlier`` tables."""
+    if not depth:
+        return classes.select("dims", F.lit(0).alias("number"), F.lit(0).alias("cell"), "id", "copies", "packed", F.array().cast("array<int>").alias("earlier"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        made: dict[int, Cells] = {}
+        for batch in batches:
+            for i in range(0, batch.num_rows, 1024):
+                part = batch.slice(i, 1024)
+                dims = part.column(1).to_numpy()
+                found = np.zeros((part.num_rows, tables), np.int32)
+                for d in np.unique(dims):
+                    own = np.flatnonzero(dims == d)
+                    cells = made.setdefault(int(d), Cells.of(int(d), depth, tables))
+                    found[own] = cells.keys(unit_vectors(part.column(2).take(pa.array(own)).to_pylist(), int(d)))
+                lists = pa.ListArray.from_arrays(np.arange(0, found.size + 1, tables, dtype=np.int32), pa.array(found.ravel()))
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), part.column(2), part.column(3), lists], ["id", "dims", "packed", "copies", "cells"])
+
+    rows = classes.select("id", "dims", "packed", "copies").mapInArrow(run, "id long, dims int, packed binary, copies long, cells array<int>")
+    rows = rows.select("*", F.posexplode("cells").alias("number", "cell"))
+    return rows.select("dims", "number", "cell", "id", "copies", "packed", F.slice("cells", F.lit(1), F.col("number")).alias("earlier"))
+
+
 def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", cosine: float = 0.95) -> DataFrame:
     """``id``, ``n_links``, ``component_id``, ``kept`` of every row of ``vectors``.
 
@@ -157,38 +214,39 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
     their own in ``n_links`` and fall into one component. Other columns are not
     read; an empty table gives an empty result.
     """
-    prepared = materialise(_prepared(vectors, id_col, vec_col))
-    classes = prepared.groupBy("unit").agg(F.min("id").alias("id"), F.count("*").alias("copies"), F.any_value("dims").alias("dims"), F.any_value("proj").alias("proj"), F.any_value("first").alias("first"))
-    classes = materialise(classes)
-    n = classes.count()
-    slabs = max(1, -(-n // SLAB))
-    marks = classes.approxQuantile("first", [k / slabs for k in range(1, slabs)], 0.1 / slabs) if slabs > 1 and n else []
-    cuts = F.array(*(F.lit(float(m)) for m in marks)).cast("array<double>")
-    slabbed = classes.withColumn("slab", F.aggregate(cuts, F.lit(0), lambda s, m: s + F.when(F.col("first") >= m, 1).otherwise(0)))
-    edge = [-np.inf, *marks, np.inf]
-    near = reach(cosine)
-    partners = [[j for j in range(slabs) if max(edge[i], edge[j]) - min(edge[i + 1], edge[j + 1]) <= near] for i in range(slabs)]
-    table_of = F.array(*(F.array(*(F.lit(j) for j in p)) for p in partners))
-    dealt = slabbed.withColumn("other", F.explode(F.get(table_of, F.col("slab")))).withColumn("i", F.least("slab", "other")).withColumn("j", F.greatest("slab", "other"))
+    valid = materialise(_classes(vectors, id_col, vec_col))
+    classes = materialise(valid.groupBy("dims", "packed").agg(F.min("id").alias("id"), F.count("*").alias("copies")))
+    depth, tables = table_shape(classes.count(), cosine)
+    dealt = _dealt(classes, depth, tables)
+    sizes = dealt.groupBy("dims", "number", "cell").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks")).where("blocks > 1")
+    sizes = materialise(sizes)
+    # Few cells are large; only their rows are copied, once per block of their cell.
+    dealt = dealt.join(sizes, ["dims", "number", "cell"], "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
+    dealt = dealt.withColumn("block", F.pmod(F.xxhash64("id", "packed"), F.col("blocks")).cast("int"))
+    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    dealt = dealt.select("dims", "number", "cell", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "id", "copies", "packed", "earlier")
     count = least_count(cosine)
 
-    def link(group: pd.DataFrame) -> pd.DataFrame:
-        i, j = group["i"].iat[0], group["j"].iat[0]
-        side = None if i == j else (group["slab"] != i).to_numpy().astype(int)
-        d = int(group["dims"].iat[0])
-        unit = np.frombuffer(b"".join(group["unit"]), np.float64).reshape(-1, d)
-        proj = np.frombuffer(b"".join(group["proj"]), np.int16).reshape(len(unit), -1)
-        links, root = link_slabs(unit, proj, group["copies"].to_numpy(), side, cosine, count)
-        ids = group["id"].to_numpy()
-        some = links > 0
-        return pd.DataFrame({"id": ids[some], "links": links[some], "root": ids[root[some]]})
-
-    found = materialise(dealt.groupBy("dims", "i", "j").applyInPandas(link, "id long, links long, root long"))
-    same = prepared.select("id", "unit").join(classes.select("unit", F.col("id").alias("rep"), "copies"), "unit").select("id", "rep", "copies")
-    same = materialise(same)
+    def link(group: pa.Table) -> pa.Table:
+        i, j, d, number = (group.column(c)[0].as_py() for c in ("i", "j", "dims", "number"))
+        out = ["id", "links", "root"]
+        if group.num_rows < 2:
+            return pa.table([pa.array([], pa.int64())] * 3, names=out)
+        side = None if i == j else (group["block"].to_numpy() != i).astype(int)
+        unit = unit_vectors(group["packed"].to_pylist(), d)
+        earlier = group["earlier"].combine_chunks().flatten().to_numpy().reshape(len(unit), number)
+        links, root = link_cell(unit, unit @ counted_axes(d), group["copies"].to_numpy(), side, earlier, cosine, count)
+        ids, some = group["id"].to_numpy(), links > 0
+        return pa.table([ids[some], links[some], ids[root[some]]], names=out)
+
+    found = materialise(dealt.groupBy("dims", "number", "cell", "i", "j").applyInArrow(link, "id long, links long, root long"))
+    same = valid.select("id", "dims", "packed").join(classes.select("dims", "packed", F.col("id").alias("rep"), "copies"), ["dims", "packed"]).select("id", "dims", "packed", "rep", "copies")
+    same = materialise(same.select("id", "rep", "copies"))
     parts = connected_components(
         found.select(F.col("root").alias("a"), F.col("id").alias("b")).unionByName(same.select(F.col("rep").alias("a"), F.col("id").alias("b")))
     )
+    for done in (valid, classes, sizes):
+        discard(done)
     far = found.groupBy("id").agg(F.sum("links").alias("links"))
     per_row = (
         same.join(far.withColumnRenamed("id", "rep"), "rep", "left")

@@ -5,8 +5,10 @@ import hashlib
 import random
 import re
 import zlib
+from math import sqrt
 
 import numpy as np
+import pandas as pd
 from nnscope import _tokenizer_assets as tokenizers
 import pytest
 from pyspark.sql import functions as F
@@ -186,11 +188,34 @@ def test_vectors(spark):
     assert embedding_dedup.near_vectors(spark.createDataFrame([], "vec_id long, embedding array<float>")).count() == 0
 
 
-def test_slabs_lose_no_link(spark, monkeypatch):
-    monkeypatch.setattr(embedding_dedup, "SLAB", 16)
+@pytest.mark.parametrize("block,cell", [(16, 1024), (4096, 8)])
+def test_blocks_and_cells_lose_no_link(spark, block, cell, monkeypatch):
+    monkeypatch.setattr(embedding_dedup, "BLOCK", block)
+    monkeypatch.setattr(embedding_dedup, "CELL", cell)
     test_vectors(spark)
 
 
+def test_recall_of_planted_links(spark):
+    """20,000 vectors with links planted just above the threshold: brute force against the operator."""
+    r = np.random.default_rng(5)
+    n, d = 20_000, 64
+    x = r.normal(size=(n, d))
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    for k in range(0, 4000, 2):  # a partner at a cosine of 0.95 to 0.97
+        c = r.uniform(0.95, 0.97)
+        side = x[k + 1] - (x[k + 1] @ x[k]) * x[k]
+        x[k + 1] = c * x[k] + sqrt(1 - c * c) * side / np.linalg.norm(side)
+    x = x.astype(np.float32)
+    u = x.astype(float)
+    u /= np.linalg.norm(u, axis=1)[:, None]
+    links = np.concatenate([(u[i : i + 2000] @ u.T >= 0.95).sum(axis=1) - 1 for i in range(0, n, 2000)])
+    path = common.shared_folder(spark) + "/vectors"
+    spark.createDataFrame(pd.DataFrame({"vec_id": np.arange(n), "embedding": x.tolist()}), "vec_id long, embedding array<float>").write.mode("overwrite").parquet(path)
+    assert embedding_dedup.table_shape(n, 0.95)[0] > 3
+    got = embedding_dedup.near_vectors(spark.read.parquet(path)).toPandas().set_index("id").sort_index()["n_links"].to_numpy()
+    assert links.sum() > 3500 and (got <= links).all() and got.sum() >= 0.999 * links.sum()
+
+
 def test_fingerprints(spark, docs, empty):
     rows = docs.orderBy("doc_id").collect()
     got = {r["doc_id"]: r for r in fingerprints.edited_fingerprints(docs).collect()}

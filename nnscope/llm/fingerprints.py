@@ -14,14 +14,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from nnscope.llm.common import WORD, let, table
+from nnscope.llm.common import WORD, let, materialise, table
 
 #: log2 of the bins, and stored bits of each.
 BINS_LOG2, BITS = 7, 8
 BINS = 1 << BINS_LOG2
 WIDTH = 5
-#: Rows of a range of ids at least, and ranges at most (one short row each is broadcast).
-RANGE_ROWS, MOST_RANGES = 1024, 200_000
+#: Rows of a range about, ranges at most (a short row of each is broadcast), and sampled rows that make a mark.
+RANGE_ROWS, MOST_RANGES, PER_MARK = 1024, 200_000, 16
 _SHIFT = 64 - BINS_LOG2
 
 
@@ -66,35 +66,54 @@ def likeness(a: Column, b: Column) -> Column:
     return F.when((F.size(a) > 0) & (F.size(b) > 0), F.greatest(F.lit(0.0), unbiased)).otherwise((F.size(a) == F.size(b)).cast("double"))
 
 
-def with_next(rows: DataFrame, id_col: str, order: list[str], carry: list[str]) -> DataFrame:
-    """``rows`` with ``next_<c>`` of each column of ``carry`` from the next row by ``order`` (after the last, the first).
+def ranged(rows: DataFrame, key: Column) -> DataFrame:
+    """``rows`` with ``nx_range``: ranges of ``key`` in ascending order of about ``RANGE_ROWS`` rows, whatever its distribution.
 
-    ``order`` begins with ``id_col``, an integer. Rows are dealt by ranges of
-    ids, so each text is shuffled once and no task sorts more than a range; the
-    first row of each range is also given to the range before it. Ranges are
-    equally wide, ``RANGE_ROWS`` rows or more on average.
+    Marks are every ``PER_MARK``-th of a sample of keys, which is bounded by the
+    number of ranges. A row finds its range in two steps, first among about the
+    square root of all marks, then among those between two of them.
     """
-    low, high, n = rows.agg(F.min(id_col), F.max(id_col), F.count("*")).first()
-    width = 1 if low is None else max(1, -(-(high - low + 1) * max(RANGE_ROWS, n // MOST_RANGES + 1) // max(n, 1)))
-    place = F.coalesce(F.floor((F.col(id_col) - F.lit(low or 0)) / F.lit(width)).cast("long"), F.lit(-1).cast("long"))
-    placed = rows.withColumn("nx_range", place)
+    n = rows.count()
+    ranges = min(MOST_RANGES, -(-n // RANGE_ROWS))
+    if ranges < 2:
+        return rows.withColumn("nx_range", F.lit(0).cast("long"))
+    keyed = rows.withColumn("nx_key", key)
+    draw = F.pmod(F.xxhash64("nx_key", F.lit("mark")), F.lit(max(1, n // (ranges * PER_MARK)))) == 0
+    number = F.row_number().over(Window.orderBy("nx_key"))
+    marks = keyed.where(draw).select("nx_key").withColumn("nx_no", number).where(F.col("nx_no") % PER_MARK == 0)
+    fan = max(2, int(ranges**0.5))
+    marks = materialise(marks.groupBy(F.floor(F.col("nx_no") / (PER_MARK * fan)).alias("nx_group")).agg(F.sort_array(F.collect_list("nx_key")).alias("nx_marks")))
+    heads = marks.agg(F.sort_array(F.collect_list(F.struct(F.get("nx_marks", F.lit(0)).alias("head"), "nx_group"))).alias("nx_heads"))
+    upto = lambda marks, of: F.size(F.filter(marks, lambda m: of(m) <= F.col("nx_key")))
+    group = F.get("nx_heads", upto(F.col("nx_heads"), lambda m: m["head"]) - 1)["nx_group"]
+    out = keyed.join(F.broadcast(heads), how="cross").withColumn("nx_group", F.coalesce(group, F.lit(-1))).drop("nx_heads").join(F.broadcast(marks), "nx_group", "left")
+    inner = F.when(F.col("nx_marks").isNull(), 0).otherwise(upto(F.col("nx_marks"), lambda m: m))
+    return out.withColumn("nx_range", F.col("nx_group") * (2 * fan) + inner).drop("nx_group", "nx_marks", "nx_key")
+
+
+def with_next(rows: DataFrame, id_col: str, text_col: str, derive) -> DataFrame:
+    """``derive(rows)`` with ``next_<c>`` of every column ``c`` but the id, from the next row (after the last, the first).
+
+    Rows go by ascending id (null first), those that share an id by a hash of
+    their text. They are dealt by ranges of the two, so each text is shuffled
+    once and no task sorts more than a range; equal rows alone stay together.
+    The first row of each range is also given to the range before it, and
+    ``derive`` is applied to it only then.
+    """
+    key = F.struct(F.col(id_col).isNotNull().alias("some"), F.coalesce(F.col(id_col), F.lit(0)).alias("id"), F.xxhash64(text_col).alias("hash"))
+    placed = ranged(rows, key).withColumn("nx_key", key)
     everything = Window.partitionBy().orderBy("nx_range")
     heads = (
-        placed.groupBy("nx_range").agg(F.min(id_col).alias("nx_head"))
+        placed.groupBy("nx_range").agg(F.min("nx_key").alias("nx_head"))
         .withColumn("nx_before", F.coalesce(F.lag("nx_range").over(everything), F.max("nx_range").over(Window.partitionBy())))
         .select(F.col("nx_range").alias("nx_own"), "nx_head", "nx_before")
     )
-    lent = (
-        placed.join(F.broadcast(heads), (F.col("nx_range") == F.col("nx_own")) & F.col(id_col).eqNullSafe(F.col("nx_head")))
-        .withColumn("nx_range", F.col("nx_before"))
-        .withColumn("nx_lent", F.lit(1)).drop("nx_own", "nx_head", "nx_before")
-    )
-    ahead = Window.partitionBy("nx_range").orderBy("nx_lent", *(F.col(c).asc_nulls_first() for c in order))
-    return (
-        placed.withColumn("nx_lent", F.lit(0)).unionByName(lent)
-        .select("*", *(F.lead(c).over(ahead).alias(f"next_{c}") for c in carry))
-        .where("nx_lent = 0").drop("nx_lent", "nx_range")
-    )
+    first = placed.join(F.broadcast(heads), (F.col("nx_range") == F.col("nx_own")) & (F.col("nx_key") == F.col("nx_head")))
+    lent = first.groupBy(F.col("nx_before").alias("nx_range")).agg(*(F.first(c).alias(c) for c in [*rows.columns, "nx_key"]))
+    both = derive(placed).withColumn("nx_lent", F.lit(0)).unionByName(derive(lent).withColumn("nx_lent", F.lit(1)))
+    ahead = Window.partitionBy("nx_range").orderBy("nx_lent", "nx_key")
+    carry = [c for c in both.columns if c not in (id_col, "nx_range", "nx_key", "nx_lent")]
+    return both.select("*", *(F.lead(c).over(ahead).alias(f"next_{c}") for c in carry)).where("nx_lent = 0").drop("nx_lent", "nx_range", "nx_key")
 
 
 def fingerprints(docs: DataFrame, text_col: str = "text") -> DataFrame:
@@ -107,13 +126,12 @@ def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
     The edited text has its last quarter (rounded down, in code points)
     replaced by as many first ones, or all, of the next text by ascending id.
-    Null texts are empty; null ids come first; rows that share an id go by
-    their text; the single row of a table is its own next. An empty table
-    gives an empty result; columns other than the two are not read.
+    Null texts are empty; null ids come first; rows that share an id go by a
+    hash of their text; the single row of a table is its own next. An empty
+    table gives an empty result; columns other than the two are not read.
     """
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    rows = rows.withColumn("print", fingerprint(F.col("text")))
-    rows = with_next(rows, "id", ["id", "text"], ["text", "print"])
+    rows = with_next(rows, "id", "text", lambda r: r.withColumn("print", fingerprint(F.col("text"))))
     rows = rows.withColumn("n_chars", F.length("text").cast("long"))
     cut = F.floor(F.col("n_chars") / 4).cast("int")
     rows = rows.withColumn("edited", F.concat(F.substring(F.col("text"), F.lit(1), (F.col("n_chars") - cut).cast("int")), F.substring(F.col("next_text"), F.lit(1), cut)))

@@ -65,6 +65,13 @@ def test_mixing_meets_targets(docs, empty):
     assert mixing.mix(empty).count() == 0 and mixing.mixed_documents(docs).columns == docs.columns
 
 
+def test_mixing_agrees_at_any_number_of_ranges(docs, monkeypatch):
+    want = sorted(map(str, mixing.mix(docs).collect()))
+    monkeypatch.setattr(mixing, "RANGE_ROWS", 1)
+    monkeypatch.setattr(mixing, "LEAST_DIGITS", 1)
+    assert sorted(map(str, mixing.mix(docs.withColumn("mix_size", F.lit("x"))).collect())) == want
+
+
 def test_mixing_stops_at_room(spark):
     rows = [(1, "a", "a b c d"), (2, "b", "w " * 1000), (3, None, None), (3, None, None)]
     t = {r["source"]: r for r in mixing.mix(spark.createDataFrame(rows, "doc_id long, source string, text string")).collect()}
@@ -234,14 +241,24 @@ def test_fingerprints(spark, docs, empty):
     assert fingerprints.edited_fingerprints(empty).count() == 0
     ties = spark.createDataFrame([(1, "b"), (1, "a"), (None, "n"), (5, "z")], "doc_id long, text string")
     assert fingerprints.edited_fingerprints(ties).count() == 4
+    one = fingerprints.edited_fingerprints(ties.where("doc_id = 5").withColumn("print", F.lit(1)).withColumn("nx_range", F.lit(1))).first()
+    assert (one["n_chars"], one["near_next"]) == (1, 1.0)
 
 
-def test_next_rows_across_ranges(spark, monkeypatch):
-    monkeypatch.setattr(fingerprints, "RANGE_ROWS", 3)
-    ids = sorted(random.Random(1).sample(range(0, 10**6, 7), 50) + list(range(40, 60)))
+@pytest.mark.parametrize("rows,most", [(3, 200_000), (1, 7)])
+def test_next_rows_across_ranges(spark, monkeypatch, rows, most):
+    monkeypatch.setattr(fingerprints, "RANGE_ROWS", rows)
+    monkeypatch.setattr(fingerprints, "MOST_RANGES", most)
+    monkeypatch.setattr(fingerprints, "PER_MARK", 2)
+    ids = [-5, 1, *sorted(random.Random(1).sample(range(0, 10**6, 7), 50)), *range(10**15, 10**15 + 60)]
     df = spark.createDataFrame([(i, f"t{i}") for i in ids], "id long, text string")
-    got = {r["id"]: r["next_text"] for r in fingerprints.with_next(df, "id", ["id", "text"], ["text"]).collect()}
+    got = {r["id"]: r["next_text"] for r in fingerprints.with_next(df, "id", "text", lambda r: r).collect()}
     assert got == {i: f"t{ids[(k + 1) % len(ids)]}" for k, i in enumerate(ids)}
+    sizes = [r["count"] for r in fingerprints.ranged(df, F.struct("id")).groupBy("nx_range").count().collect()]
+    assert len(sizes) > 3 and max(sizes) < 60
+    same = spark.createDataFrame([(None if k % 2 else 4, f"t{k}") for k in range(40)], "id long, text string")
+    pairs = {(r["text"], r["next_text"]) for r in fingerprints.with_next(same, "id", "text", lambda r: r).collect()}
+    assert len({a for a, _ in pairs}) == len({b for _, b in pairs}) == 40
 
 
 PII = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
@@ -343,11 +360,13 @@ def test_bpe_equals_the_library(spark, docs, empty, monkeypatch):
         assert bpe_codec.stitch(chunks, codec, x).tolist() == codec.boundaries(x).tolist()
 
 
-@pytest.mark.parametrize("hot", [1 << 16, 5, 0])
-def test_token_counts_equal_the_library(docs, empty, hot, monkeypatch):
+@pytest.mark.parametrize("hot,clash", [(1 << 16, False), (5, False), (0, True)])
+def test_token_counts_equal_the_library(docs, empty, hot, clash, monkeypatch):
     import sentencepiece
 
     monkeypatch.setattr(token_counts, "HOT", hot)
+    if clash:
+        monkeypatch.setattr(token_counts, "short_key", lambda c: F.length(c).cast("long"))
     path = tokenizers.path("piece_bpe_32k.model")
     library = sentencepiece.SentencePieceProcessor(model_file=path)
     more = docs.unionByName(docs.where("doc_id < 5").withColumn("doc_id", F.lit(None).cast("long")))

@@ -3,10 +3,11 @@
 Every document gets a hash-random key; within a source the documents are
 ordered by that key, the words before each are a prefix sum, and the source is
 cut where the prefix reaches its budget. Prefix sums are taken in two levels:
-sums per key range (combined before the shuffle, at most ``RANGES`` rows a
-source), then row by row in the single range that holds the cut. Ranges before
+sums per key range (combined before the shuffle), then row by row in the single
+range that holds the cut. The number of ranges grows with the table, so that a
+range holds some thousand rows at any size. Ranges before
 the cut are taken whole and ranges behind it not at all, so that texts move
-nowhere but for the rows of one range in ``RANGES`` of each source.
+nowhere but for the rows of one range of each source.
 """
 
 from __future__ import annotations
@@ -16,8 +17,8 @@ from pyspark.sql import functions as F
 
 from nnscope.llm.common import WORD, materialise, table
 
-#: Key ranges of a source: the first three hex digits of the key.
-RANGES = 16**3
+#: Rows of a key range about; ranges are the first hex digits of the key, ``LEAST_DIGITS`` or more.
+RANGE_ROWS, LEAST_DIGITS = 4096, 3
 #: Sources whose cuts are broadcast (about 100 bytes each); beyond that they are joined by shuffle.
 BROADCAST_SOURCES = 200_000
 WEIGHTS = (3, 1, 2)
@@ -103,10 +104,14 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     Null or empty texts have size 0 and take part with whole copies only; a
     null source is a source, sorted last; rows that share an id tie on the key
     and are told apart by their text; rows equal in both are interchangeable.
-    An empty table gives an empty result. Other columns, ``mix_*`` excepted,
-    pass unchanged. Reruns agree, as keys are hashes of the ids and ``seed``.
+    An empty table gives an empty result. Columns of the names that are added,
+    or that begin with ``mix_`` in any case, are dropped; others pass unchanged. Reruns agree, as keys are hashes of the ids and ``seed``.
     """
-    sized = docs.withColumn("mix_key", _key(id_col, seed)).withColumn("mix_range", F.substring("mix_key", 1, 3))
+    docs = docs.select(*(F.col(f"`{c}`") for c in docs.columns if not c.lower().startswith("mix_")))
+    digits, n = LEAST_DIGITS, docs.count()
+    while n > RANGE_ROWS * 16**digits and digits < 32:
+        digits += 1
+    sized = docs.withColumn("mix_key", _key(id_col, seed)).withColumn("mix_range", F.substring("mix_key", 1, digits))
     plan = cuts(sized.select(F.col(source_col).alias("source"), words(text_col).alias("size"), "mix_range"), **weights)
     plan = materialise(plan.select(*(F.col(c).alias(f"mix_{c}") for c in plan.columns)))
     if plan.count() <= BROADCAST_SOURCES:
@@ -133,7 +138,8 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
 def mixed_documents(docs: DataFrame, **options) -> DataFrame:
     """The mix itself: each document as often as it is taken, whole, with the columns of ``docs``."""
     taken = mix(docs, boundary="nearest", **options)
-    return taken.where("mix_copies > 0").withColumn("mix_copy", F.explode(F.sequence(F.lit(1).cast("long"), "mix_copies"))).select(*docs.columns)
+    names = [c for c in docs.columns if not c.lower().startswith("mix_")]
+    return taken.where("mix_copies > 0").withColumn("mix_copy", F.explode(F.sequence(F.lit(1).cast("long"), "mix_copies"))).select(*names)
 
 
 def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:

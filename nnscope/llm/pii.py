@@ -17,7 +17,7 @@ from math import exp, log
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nnscope.llm.common import let, table, text_or_empty
+from nnscope.llm.common import let, materialise, table, text_or_empty
 from nnscope.llm.spans import matches
 
 KINDS = ("email", "ip", "card", "phone")
@@ -31,13 +31,13 @@ STRICT = {
     "phone": r"\+[0-9][ ().0-9-]+[0-9]",
 }
 LOOSE = {
-    "email": rf"(?<!{_LOCAL}){_LOCAL}++ ?(?:\[at\]|\(at\)) ?[A-Za-z0-9-]++(?: ?(?:\.|\[dot\]|\(dot\)) ?[A-Za-z0-9-]++)++",
-    "phone": r"(?<![0-9+(. -])(?:\([0-9]{3}\) ?|[0-9]{3}[.-])[0-9]{3}[.-][0-9]{4}(?![0-9.-])",
+    "email": rf"(?<!{_LOCAL}){_LOCAL}++ ?(?:\[at\]|\(at\)) ?[A-Za-z0-9-]++(?: ?(?:\[dot\]|\(dot\)) ?[A-Za-z0-9-]++|\.[A-Za-z0-9-]++)++",
+    "phone": r"(?<![0-9+(])(?<![0-9][ ().-])(?<![0-9][ ().-]{2})(?:\([0-9]{3}\) ?|[0-9]{3}[. -])[0-9]{3}[. -][0-9]{4}(?![ .-]?[0-9])",
 }
 _PART = "0*(?:25[0-5]|2[0-4][0-9]|1[0-9][0-9]|[0-9]{1,2})"
 #: Gazetteers and context words.
 GAZETTEER = {
-    "email": r"(?i)\.(?:com|org|net|edu|gov|info|io|de|fr|es|uk|eu|co|us|ch|at|it|nl)$",
+    "email": r"(?i)(?:\.|[\[(]dot[\])] ?)(?:com|org|net|edu|gov|info|io|de|fr|es|uk|eu|co|us|ch|at|it|nl)$",
     "ip": r"^(?!0\.|127\.|255\.)",
     "card": r"^(?:4|5[1-5]|2[2-7]|3[47]|6(?:011|5))",
     "phone": r"^\+?\(?[1-9]",
@@ -149,9 +149,18 @@ def classifier(cells: dict[tuple[tuple[int, ...], int], float], post: dict[tuple
     return w
 
 
-def fit(docs: DataFrame, text_col: str = "text") -> dict[str, list[float]]:
-    """Weights of the span classifier of each kind that has candidates."""
-    rows = docs.select(F.explode(candidates(F.coalesce(F.col(text_col), F.lit("")))).alias("c"))
+#: Column of the candidates between finding and judging them.
+CANDIDATES = "pii_candidates"
+
+
+def described(docs: DataFrame, text_col: str = "text") -> DataFrame:
+    """``docs`` with the candidates of every whole text; a null text has none."""
+    return docs.withColumn(CANDIDATES, candidates(F.coalesce(F.col(text_col), F.lit(""))))
+
+
+def fit(found: DataFrame) -> dict[str, list[float]]:
+    """Weights of the span classifier of each kind that has candidates, from rows that ``described`` gave."""
+    rows = found.select(F.explode(CANDIDATES).alias("c"))
     cells = rows.groupBy("c.kind", *(f"c.{x}" for x in LABELERS), "c.size").count().collect()
     out = {}
     for k, kind in enumerate(KINDS):
@@ -172,8 +181,8 @@ def _log_odds(c: Column, weights: list[float]) -> Column:
     return z
 
 
-def find(docs: DataFrame, weights: dict[str, list[float]], text_col: str = "text", sure: float = SURE) -> DataFrame:
-    """``docs`` with ``pii``: array of ``kind``, ``start``, ``end``, ``base`` in the order of kinds and starts."""
+def judged(found: DataFrame, weights: dict[str, list[float]], sure: float = SURE) -> DataFrame:
+    """Rows of ``described`` with ``pii`` in place of the candidates: ``kind``, ``start``, ``end``, ``base`` in the order of kinds and starts."""
     least = log(sure / (1 - sure))
 
     def accepted(c):
@@ -184,20 +193,22 @@ def find(docs: DataFrame, weights: dict[str, list[float]], text_col: str = "text
         return c["base"] | added
 
     names = F.array(*(F.lit(k) for k in KINDS))
-    text = F.coalesce(F.col(text_col), F.lit(""))
-    spans = F.filter(candidates(text), accepted)
-    spans = F.array_sort(F.transform(spans, lambda c: F.struct(c["kind"].alias("k"), c["start"].alias("start"), c["end"].alias("end"), c["base"].alias("base"))))
-    return docs.withColumn("pii", F.transform(spans, lambda c: F.struct(F.get(names, c["k"]).alias("kind"), c["start"].alias("start"), c["end"].alias("end"), c["base"].alias("base"))))
+    spans = F.array_sort(F.transform(F.filter(CANDIDATES, accepted), lambda c: F.struct(c["kind"].alias("k"), c["start"].alias("start"), c["end"].alias("end"), c["base"].alias("base"))))
+    named = F.transform(spans, lambda c: F.struct(F.get(names, c["k"]).alias("kind"), c["start"].alias("start"), c["end"].alias("end"), c["base"].alias("base")))
+    return found.withColumn("pii", named).drop(CANDIDATES)
 
 
 def personal_data(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """``docs`` with the personal data of every whole text in ``pii``.
 
-    Null and empty texts have none. Spans of one kind that begin together
-    sort by their end; rows that repeat give the same spans each; an empty
-    table gives an empty result. A column named ``pii`` is replaced.
+    The candidates are found once and written beside the rows; the classifier
+    is fitted on them and judges them. Null and empty texts have none. Spans of
+    one kind that begin together sort by their end; rows that repeat give the
+    same spans each; an empty table gives an empty result. Columns named
+    ``pii`` and ``pii_candidates`` are replaced.
     """
-    return find(docs, fit(docs, text_col), text_col)
+    found = materialise(described(docs.drop("pii", CANDIDATES), text_col))
+    return judged(found, fit(found))
 
 
 def _base_of(kind: str):
@@ -206,7 +217,8 @@ def _base_of(kind: str):
 
 def op4_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", text_or_empty().alias("text"))
-    found = personal_data(docs).select("doc_id", "pii")
+    found = materialise(described(docs).drop("text"))
+    found = judged(found, fit(found))
     shown = lambda spans: F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"], s["end"])), ",")
     return found.select(
         "doc_id",

@@ -1,9 +1,10 @@
 """Secret scanning with a random forest against false positives, inside Catalyst.
 
 A broad pattern proposes candidates. Each is described by its length, the
-changes between kinds of characters, the share of it that common words cover,
-whether it stands in a path, and the words before it; a random forest trained on
-labelled findings removes the false positives. The forest is grown on the driver
+changes between kinds of characters, the share of it that words cover (parts of
+common names, and the most widespread words of the corpus itself), whether it
+stands in a path, and the words before it; a random forest trained on labelled
+findings removes the false positives. The forest is grown on the driver
 from a bounded number of described findings and applied as arrays of node
 numbers: every tree has full depth, so a candidate takes ``DEPTH`` look-ups in each.
 """
@@ -17,6 +18,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nnscope.llm.common import let, table
+from nnscope.llm.secret_findings import FINDINGS, labelled_findings
 from nnscope.llm.spans import matches, rewrite
 
 _OF = "[A-Za-z0-9+/_-]"
@@ -24,15 +26,17 @@ _WORD = "token|secret|api[_ -]?key|access[_ -]?key|passw(?:or)?d|passwd|pwd|auth
 #: An assignment to a secret word; look-behinds must be bounded. The short one first, as few places pass it.
 _ASSIGNED = r"(?<=[:=>]\s{0,3}[\"']?)(?<=(?i:" + _WORD.replace("{}", r"\w{0,16}") + r")_?\d{0,4}[\"']?\s{0,3}(?::=|=>|==?|:)\s{0,3}[\"']?)"
 #: What is assigned to a secret word, from six characters on: up to its closing quote, or without quotes up to a
-#: separator; a run of token characters with a digit in it, wherever it stands; the head of a private key. '=' ends
-#: a run only as padding.
+#: separator; a web token of two or three parts; a run of token characters with a digit in it, wherever it stands; what
+#: stands for a password in an address; a private key, to its last line if that follows. '=' ends a run only as padding.
+_TOKEN_PART = "[A-Za-z0-9_-]{8,}+"
 CANDIDATE = (
-    rf"{_ASSIGNED}(?:(?<=\")[^\s\"]{{6,}}+(?=\")|(?<=')[^\s']{{6,}}+(?=')|(?![:=>])[^\s\"'&;,<>(){{}}\[\]]{{6,}}+)"
-    rf"|(?<!{_OF})(?=[A-Za-z+/_-]*+[0-9]){_OF}{{16,}}+(?:={{1,2}}+(?![\"']?{_OF}))?+|-----BEGIN [A-Z ]{{0,20}}PRIVATE KEY-----"
+    rf"(?<!{_OF})eyJ{_TOKEN_PART}(?:\.{_TOKEN_PART}){{1,2}}+|(?<=://[^\s/:@]{{1,32}}:)[^\s/:@]{{4,64}}+(?=@)|{_ASSIGNED}(?:(?<=\")[^\s\"]{{6,}}+(?=\")|(?<=')[^\s']{{6,}}+(?=')|(?![:=>])[^\s\"'&;,<>(){{}}\[\]]{{6,}}+)"
+    rf"|(?<!{_OF})(?=[A-Za-z+/_-]*+[0-9]){_OF}{{16,}}+(?:={{1,2}}+(?![\"']?{_OF}))?+"
+    r"|-----BEGIN [A-Z ]{0,20}PRIVATE KEY-----(?:[^-]{0,20000}+-----END [A-Z ]{0,20}PRIVATE KEY-----)?+"
 )
-TREES, DEPTH, FEATURES_A_SPLIT = 24, 5, 4
-#: Labelled findings that a forest is trained on at most.
-FINDINGS = 4000
+TREES, DEPTH, FEATURES_A_SPLIT = 32, 6, 5
+#: Words of the dictionary at most, texts that hold one at least, and texts of which one in so many must.
+DICTIONARY, LEAST_TEXTS, RARE = 2000, 3, 1000
 SURE = 0.5
 MARK = "<SECRET>"
 #: Common words and parts of names, formats of known issuers, words around secrets and around others.
@@ -40,11 +44,26 @@ COMMON = "the|and|for|with|that|this|ing|tion|ent|you|your|here|test|example|sam
 KNOWN = r"^(?:(?:AKIA|ASIA)[0-9A-Z]{16}$|gh[pousr]_[0-9A-Za-z]{20,}|xox[abprs]-|AIza[0-9A-Za-z_-]{30,}|eyJ[0-9A-Za-z_-]{10,}|sk-[0-9A-Za-z]{16,}|-----BEGIN )"
 SECRET_WORDS = "(?i)(?:" + _WORD.replace("{}", r"\w*") + r")_?\d{0,4}\W*$"
 OTHER_WORDS = r"(?i)(?:commit|sha-?\d*|md5|hash|digest|checksum|uuid|guid|\bid|isbn|card|order|invoice|version|build|serial|rev)\W*$"
-NAMES = ("length", "changes", "distinct", "digits", "vowels", "words", "path", "secret_word", "other_word", "assigned", "hex", "uuid", "known")
+NAMES = ("length", "changes", "distinct", "digits", "vowels", "parts", "dictionary", "path", "secret_word", "other_word", "assigned", "hex", "uuid", "known")
 
 
-def describe(match: Column, before: Column) -> Column:
-    """The features of a candidate, in the order of ``NAMES``."""
+def dictionary(docs: DataFrame, text_col: str = "text", bound: int = DICTIONARY) -> list[str]:
+    """The ``bound`` words of three to twenty letters that the most texts of ``docs`` hold, ties by the word, lower case.
+
+    Counted over all texts, combined before the shuffle; a word of fewer than
+    ``LEAST_TEXTS`` texts, or of less than one text in ``RARE``, is none.
+    """
+    words = F.array_distinct(F.regexp_extract_all(F.lower(F.coalesce(F.col(text_col), F.lit(""))), F.lit(r"(?<![\p{L}\p{N}_])\p{L}{3,20}+(?![\p{L}\p{N}_])"), F.lit(0)))
+    least = max(LEAST_TEXTS, -(-docs.count() // RARE))
+    seen = docs.select(F.explode(words).alias("word")).groupBy("word").agg(F.count("*").alias("n")).where(F.col("n") >= least)
+    return sorted(r["word"] for r in seen.orderBy(F.desc("n"), "word").limit(bound).collect())
+
+
+def describe(match: Column, before: Column, words: list[str]) -> Column:
+    """The features of a candidate, in the order of ``NAMES``; ``words`` is the dictionary."""
+    known = F.array(*(F.lit(w) for w in words)).cast("array<string>")
+    pieces = F.regexp_extract_all(F.regexp_replace(match, r"(?<=\p{Ll})(?=\p{Lu})", " "), F.lit(r"\p{L}{3,}+"), F.lit(0))
+    covered = F.aggregate(F.filter(pieces, lambda w: F.array_contains(known, F.lower(w))), F.lit(0), lambda s, w: s + F.length(w))
     n = F.length(match).cast("double")
     count = lambda pattern: F.regexp_count(match, F.lit(pattern)).cast("double")
     is_ = lambda x: F.when(x, 1.0).otherwise(0.0)
@@ -55,6 +74,7 @@ def describe(match: Column, before: Column) -> Column:
         count("[0-9]") / n,
         count("(?i)[aeiou]") / n,
         1 - F.length(F.regexp_replace(F.lower(match), COMMON, "")) / n,
+        covered / n,
         is_(before.rlike(r"(?:[/\\.]|://\S{0,28})$") | match.rlike(r"^[A-Za-z0-9_-]+(?:/[A-Za-z0-9_-]+){2,}$")),
         is_(before.rlike(SECRET_WORDS)),
         is_(before.rlike(OTHER_WORDS)),
@@ -65,47 +85,6 @@ def describe(match: Column, before: Column) -> Column:
     )
 
 
-def labelled_findings(spark: SparkSession, n: int = FINDINGS) -> DataFrame:
-    """Findings of known label: ``before``, ``match``, ``label``.
-
-    Made by rule from hashes of a counter, for want of a reviewed set: formats
-    of secrets in assignments, and what scanners commonly take for them. Any
-    table of these three columns can be given to ``train`` in its place.
-    """
-    i = F.col("id")
-    sha = lambda k: F.sha1(F.concat_ws(":", i, F.lit(k)).cast("binary"))
-    b64 = lambda k: F.base64(F.unhex(F.sha2(F.concat_ws(":", i, F.lit(k)), 256)))
-    alnum = lambda k, size: F.substring(F.regexp_replace(F.concat(b64(k), b64(k + 1)), "[^A-Za-z0-9]", ""), 1, size)
-    letters = lambda k, size: F.substring(F.regexp_replace(F.concat(b64(k), b64(k + 1)), "[^A-Za-z]", ""), 1, size)
-    pick = lambda k, *of: F.get(F.array(*(F.lit(x) for x in of)), F.pmod(F.xxhash64(i, F.lit(k)), F.lit(len(of))).cast("int"))
-    word = lambda k: pick(k, "thing", "report", "heretion", "index", "other", "schedule", "summary", "andthe", "image", "data")
-    name = pick(1, "token", "secret", "api_key", "API-KEY", "password", "auth_token", "access_key", "my secret", "db_passwd", "credential")
-    name_ = F.regexp_replace(name, "[ -]", "_")
-    assign = F.concat(name, pick(2, ' = "', "=", ": ", ": '", " := \"", ' "'))
-    number = F.pmod(F.xxhash64(i), F.lit(10**9)).cast("string")
-    kinds = [
-        (1, assign, sha(3)), (1, assign, b64(4)), (1, assign, alnum(5, 32)), (1, assign, alnum(6, 20)), (1, assign, F.concat(alnum(7, 12), F.lit("_"), alnum(8, 14))),
-        (1, F.lit("Authorization: Bearer "), alnum(9, 40)), (1, F.concat(word(10), F.lit(" ")), F.concat(F.lit("ghp_"), alnum(11, 36))),
-        (1, F.concat(word(12), F.lit(" ")), F.concat(F.lit("AKIA"), F.upper(alnum(13, 16)))),
-        (0, F.concat(pick(14, "commit ", "sha1: ", "rev=", "hash = \"", "md5 "), F.lit("")), sha(15)), (0, F.lit("sha256:"), F.sha2(F.concat(i, F.lit("s")), 256)),
-        (0, F.concat(F.lit("https://site.example/"), word(16), F.lit("/")), F.concat_ws("/", word(17), word(18), F.concat(word(19), F.lit("-"), number))),
-        (0, F.concat(word(20), F.lit(" ")), F.concat(word(21), word(22), number, word(23))), (0, F.concat(word(24), pick(25, " ", ", ", ": ")), F.lpad(F.concat(number, number), 16, "4")),
-        (0, pick(26, "id=", "uuid: ", "id: ", "request "), F.regexp_replace(F.substring(sha(27), 1, 32), "^(.{8})(.{4})(.{4})(.{4})(.{12})$", "$1-$2-$3-$4-$5")),
-        (0, assign, F.concat(pick(28, "your_", "my_", "example_", "test-", "change-"), pick(29, "token", "secret", "key", "password"), pick(30, "_here_123", "-0000000000", "_1234567890", "-xxxxxxxxxx1"))),
-        (0, F.concat(word(31), F.lit(" ")), sha(32)),
-        (1, assign, alnum(33, 8)), (1, assign, alnum(35, 12)), (1, assign, alnum(37, 15)), (1, assign, letters(39, 10)), (1, assign, letters(41, 20)),
-        (1, assign, F.concat(alnum(43, 5), pick(45, "!", "#", "@", "$", "%"), alnum(46, 4))),
-        (1, pick(55, "X=", "value: ", "?k=", 'id = "'), F.concat(F.lit("ghp_"), alnum(56, 36))), (1, pick(58, "X=", "value: ", "?k=", 'id = "'), F.concat(F.lit("AKIA"), F.upper(alnum(59, 16)))),
-        (1, pick(61, "X=", "see ", "?k=", "value: "), F.concat(F.lit("sk-"), sha(62))),
-        (0, pick(63, "", "export ", "set ", "- "), F.upper(F.concat_ws("_", word(64), pick(65, "long", "my", "main", "app"), name_, F.pmod(F.xxhash64(i, F.lit(66)), F.lit(3000)).cast("string")))),
-        (0, pick(67, "", "def ", "self.", "("), F.concat_ws("_", word(68), pick(69, "long", "my", "main", "app"), word(70), F.pmod(F.xxhash64(i, F.lit(71)), F.lit(3000)).cast("string"))),
-        (0, assign, pick(48, "changeme", "password", "required", "undefined", "disabled", "placeholder", "default", "internal", "string", "please", "optional", "expired")),
-        (0, assign, F.concat(word(49), pick(50, "", "_", ".", "-"), word(51))), (0, assign, F.concat(pick(52, "get", "os", "self", "config", "settings", "$env"), pick(53, "_", "."), word(54))),
-    ]
-    rows = F.array(*(F.struct(F.lit(y).alias("label"), b.alias("before"), m.alias("match")) for y, b, m in kinds))
-    return spark.range(max(1, n // len(kinds))).select(F.explode(rows).alias("f")).select("f.before", "f.match", "f.label")
-
-
 @dataclass
 class Forest:
     """Full binary trees in heap order: feature and threshold of inner nodes, share of secrets of leaves."""
@@ -159,50 +138,69 @@ def grow(x: np.ndarray, y: np.ndarray, trees: int = TREES, seed: int = 3) -> For
 def proposed(findings: DataFrame) -> DataFrame:
     """Findings as the scanner splits their text: a candidate in a finding's match has its label, one before it none."""
     quote = F.regexp_extract("before", "[\"']$", 0)
-    found = F.explode(matches(F.concat("before", "match", quote), CANDIDATE, joined=True))
+    behind = F.when(F.col("before").rlike("://[^/]*:$"), "@host").otherwise(quote)
+    found = F.explode(matches(F.concat("before", "match", behind), CANDIDATE, joined=True))
     rows = findings.select("label", F.length("before").alias("from"), found.alias("m"))
     return rows.select("m.before", "m.match", F.when(F.col("m.end") > F.col("from"), F.col("label")).otherwise(0).alias("label"))
 
 
-def train(findings: DataFrame, bound: int = FINDINGS) -> Forest:
-    got = proposed(findings).select(describe(F.col("match"), F.col("before")).alias("x"), F.col("label").cast("double").alias("y"), F.xxhash64("match", "before").alias("h")).orderBy("h", "y").limit(bound).collect()
-    return grow(np.array([r["x"] for r in got]), np.array([r["y"] for r in got]))
+@dataclass
+class Scanner:
+    """A forest and the dictionary that its features were made with."""
+
+    forest: Forest
+    words: list[str]
+
+    def describe(self, match: Column, before: Column) -> Column:
+        return describe(match, before, self.words)
+
+    def score(self, match: Column, before: Column) -> Column:
+        """Share of the trees' votes for a secret."""
+        table_of = lambda a, kind: F.array(*(F.array(*(F.lit(kind(v)) for v in row)) for row in a))
+        feature, threshold, leaf = table_of(self.forest.feature, int), table_of(self.forest.threshold, float), table_of(self.forest.leaf, float)
+
+        def votes(x):
+            def tree(t):
+                step = lambda node, _: 2 * node + F.when(F.get(x, F.get(F.get(feature, t), node - 1)) > F.get(F.get(threshold, t), node - 1), 1).otherwise(0)
+                return F.get(F.get(leaf, t), F.aggregate(F.sequence(F.lit(1), F.lit(DEPTH)), F.lit(1), step) - (1 << DEPTH))
+
+            return F.aggregate(F.sequence(F.lit(0), F.lit(len(self.forest.leaf) - 1)), F.lit(0.0), lambda s, t: s + tree(t)) / len(self.forest.leaf)
 
+        return let(self.describe(match, before), votes)
 
-def score(match: Column, before: Column, forest: Forest) -> Column:
-    """Share of the trees' votes for a secret."""
-    table_of = lambda a, kind: F.array(*(F.array(*(F.lit(kind(v)) for v in row)) for row in a))
-    feature, threshold, leaf = table_of(forest.feature, int), table_of(forest.threshold, float), table_of(forest.leaf, float)
 
-    def votes(x):
-        def tree(t):
-            step = lambda node, _: 2 * node + F.when(F.get(x, F.get(F.get(feature, t), node - 1)) > F.get(F.get(threshold, t), node - 1), 1).otherwise(0)
-            return F.get(F.get(leaf, t), F.aggregate(F.sequence(F.lit(1), F.lit(DEPTH)), F.lit(1), step) - (1 << DEPTH))
+def train(findings: DataFrame, words: list[str] = (), bound: int = FINDINGS) -> Scanner:
+    """A scanner from labelled findings (``before``, ``match``, ``label``), ``bound`` of them at most, and a dictionary."""
+    rows = proposed(findings).select(describe(F.col("match"), F.col("before"), list(words)).alias("x"), F.col("label").cast("double").alias("y"), F.xxhash64("match", "before").alias("h"))
+    got = rows.orderBy("h", "y", "x").limit(bound).collect()
+    return Scanner(grow(np.array([r["x"] for r in got]), np.array([r["y"] for r in got])), list(words))
 
-        return F.aggregate(F.sequence(F.lit(0), F.lit(len(forest.leaf) - 1)), F.lit(0.0), lambda s, t: s + tree(t)) / len(forest.leaf)
 
-    return let(describe(match, before), votes)
+def trained(docs: DataFrame, text_col: str = "text") -> Scanner:
+    """A scanner from the made findings and the words of ``docs``."""
+    return train(labelled_findings(docs.sparkSession), dictionary(docs, text_col))
 
 
-def scan(docs: DataFrame, forest: Forest, text_col: str = "text", sure: float = SURE) -> DataFrame:
+def scan(docs: DataFrame, scanner: Scanner, text_col: str = "text", sure: float = SURE) -> DataFrame:
     """``docs`` with ``n_candidates`` and ``secrets``: array of ``start``, ``end``, ``score`` in order.
 
     Null and empty texts have none; repeated rows give the same findings; an
     empty table gives an empty result; columns of these names are replaced.
     """
     text = F.coalesce(F.col(text_col), F.lit(""))
-    described = F.transform(matches(text, CANDIDATE, joined=True), lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"), score(m["match"], m["before"], forest).alias("score")))
+    described = F.transform(matches(text, CANDIDATE, joined=True), lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"), scanner.score(m["match"], m["before"]).alias("score")))
     return docs.withColumn("secrets", described).withColumn("n_candidates", F.size("secrets").cast("long")).withColumn("secrets", F.filter("secrets", lambda s: s["score"] >= sure))
 
 
-def redact(docs: DataFrame, forest: Forest, text_col: str = "text", sure: float = SURE, mark: str = MARK) -> DataFrame:
+def redact(docs: DataFrame, scanner: Scanner, text_col: str = "text", sure: float = SURE, mark: str = MARK) -> DataFrame:
     """``docs`` with every secret in the text replaced by ``mark``; null texts stay null."""
-    put = lambda m: F.when(score(m["match"], m["before"], forest) >= sure, F.lit(mark)).otherwise(m["match"])
+    put = lambda m: F.when(scanner.score(m["match"], m["before"]) >= sure, F.lit(mark)).otherwise(m["match"])
     return docs.withColumn(text_col, rewrite(F.col(text_col), CANDIDATE, put, joined=True))
 
 
 def op2_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = scan(table(spark, sf_dir, "documents").select("doc_id", "text"), train(labelled_findings(spark)))
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    found = scan(docs, trained(docs))
     return found.select(
         "doc_id", "n_candidates", F.size("secrets").cast("long").alias("n_secrets"),
         F.array_join(F.transform("secrets", lambda s: F.concat_ws(":", s["start"], s["end"])), ",").alias("spans"),

@@ -9,7 +9,9 @@ a grouped sum, and the pieces of each distinct pre-token are counted once, into
 a table. The most widespread pre-tokens (``HOT`` of them at most, so the size
 of what is broadcast is bounded) meet the documents' frequencies in the tasks
 that read the texts; these hot keys are never shuffled. All other frequencies
-are joined to the table on the pre-token and summed by document. Nothing holds
+are joined to the table and summed by document. They are joined on a 64-bit
+hash of the pre-token, which is shorter; should two pre-tokens of the table
+hash alike, the join is done again on the pre-tokens themselves. Nothing holds
 ids; the sums are exact however the pre-tokens divide into hot and others.
 """
 
@@ -23,10 +25,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nnscope.llm.common import materialise, table
+from nnscope.llm.common import discard, materialise, table
 
 #: Pre-tokens whose counts are broadcast, and bytes of one at most (longer ones are joined by shuffle): 16 MB in all.
-HOT, HOT_BYTES = 1 << 16, 256
+HOT, HOT_BYTES = 1 << 17, 128
 #: Distinct pre-tokens that a task holds before it gives them away.
 HELD = 500_000
 LIMIT = 4096
@@ -41,6 +43,10 @@ def pretokens(text: str) -> Counter:
     return Counter(t[1:] for t in re.findall(f"[ {SPACE}]+[^ {SPACE}]*", text))
 
 
+def short_key(pretoken):
+    return F.xxhash64(pretoken)
+
+
 class PieceCounter:
     """Number of pieces of pre-tokens or texts under one sentencepiece model."""
 
@@ -124,13 +130,25 @@ def count_tokens(docs: DataFrame, model_file: str, id_col: str = "doc_id", text_
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n_bytes, pa.int64()), pa.array(sums, pa.int64()), pa.array(rare, kind)], ["id", "n_bytes", "hot", "rare"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    per_doc = texts.mapInArrow(summed, f"id {kind}, n_bytes long, hot long, rare array<struct<pretoken:string,times:long>>")
-    # Written, so that a row's number is the same whoever reads it.
-    per_doc = materialise(per_doc.withColumn("row", F.monotonically_increasing_id()))
-    rare = per_doc.select("row", F.explode("rare").alias("r")).select("row", "r.pretoken", "r.times")
-    joined = rare.join(words.select("pretoken", "n"), "pretoken").groupBy("row").agg(F.sum(F.col("n") * F.col("times")).alias("others"))
+
+    def joined(key) -> tuple[DataFrame, DataFrame]:
+        per_doc = texts.mapInArrow(summed, f"id {kind}, n_bytes long, hot long, rare array<struct<pretoken:string,times:long>>")
+        per_doc = per_doc.withColumn("rare", F.transform("rare", lambda r: F.struct(key(r["pretoken"]).alias("key"), r["times"].alias("times"))))
+        # Written, so that a row's number is the same whoever reads it.
+        per_doc = materialise(per_doc.withColumn("row", F.monotonically_increasing_id()))
+        rare = per_doc.select("row", F.explode("rare").alias("r")).select("row", "r.key", "r.times")
+        by_key = words.groupBy(key(F.col("pretoken")).alias("key")).agg(F.max("n").alias("n"), (F.count("*") > 1).alias("clash"))
+        others = rare.join(by_key, "key").groupBy("row").agg(F.sum(F.col("n") * F.col("times")).alias("others"), F.max("clash").alias("clash"))
+        return per_doc, materialise(others)
+
+    per_doc, others = joined(short_key)
+    if not others.where("clash").isEmpty():
+        discard(per_doc)
+        discard(others)
+        per_doc, others = joined(lambda c: c)
+    discard(words)
     n = F.col("hot") + F.coalesce("others", F.lit(0))
-    return per_doc.select("row", "id", "n_bytes", "hot").join(joined, "row", "left").select(F.col("id").alias(id_col), "n_bytes", n.alias("n_tokens"), (n > limit).alias("over_limit"))
+    return per_doc.select("row", "id", "n_bytes", "hot").join(others, "row", "left").select(F.col("id").alias(id_col), "n_bytes", n.alias("n_tokens"), (n > limit).alias("over_limit"))
 
 
 def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -265,3 +265,47 @@ def enclosing_circle(points: np.ndarray) -> tuple[float, float, float]:
                         if out(c, p[k]):
                             c = through([p[i], p[j], p[k]])
     return float(c[0]), float(c[1]), float(c[2])
+
+
+def _seen_sides(x: float, y: float, x0: float, y0: float, side: float):
+    """Sides of a square that a point outside it sees: angles from and to (below a turn), and 1 / distance as ``(A, B)``."""
+    x1, y1, turn = x0 + side, y0 + side, 2 * np.pi
+    out = []
+    for at, lo, hi, upright in ((x0, y0, y1, x < x0), (x1, y0, y1, x > x1)):
+        if upright:
+            a, b = sorted(np.arctan2(v - y, at - x) if at > x else np.mod(np.arctan2(v - y, at - x), turn) for v in (lo, hi))
+            out.append((a, b, 1 / (at - x), 0.0))
+    for at, lo, hi, level in ((y0, x0, x1, y < y0), (y1, x0, x1, y > y1)):
+        if level:
+            a, b = sorted(np.mod(np.arctan2(at - y, v - x), turn) for v in (lo, hi))
+            out.append((a, b, 0.0, 1 / (at - y)))
+    parts = []
+    for a, b, p, q in out:  # a range round direction 0 is two
+        parts += [(a + turn, turn, p, q), (0.0, b, p, q)] if a < 0 <= b else [(np.mod(a, turn), np.mod(b, turn) if b < 0 else b, p, q)]
+    return parts
+
+
+def cell_meets_square(centre, arcs, x0: float, y0: float, side: float, slack: float = 1e-12) -> bool:
+    """Whether a cell, given by its arcs, has a point in a closed square.
+
+    A cell holds every segment to its centre, so it meets the square if in some
+    direction the square begins before the cell ends. Both are given by
+    1 / distance, whose difference on an arc is a sinusoid: its largest value
+    lies at an end of the common range of angles or at its peak.
+    """
+    x, y = centre
+    if x0 <= x <= x0 + side and y0 <= y <= y0 + side:
+        return True
+    lo, hi = np.array([a[0] for a in arcs]), np.array([a[1] for a in arcs])
+    a, b, k = (np.array([arc[i] for arc in arcs], float) for i in (3, 4, 5))
+    for start, end, p, q in _seen_sides(x, y, x0, y0, side):
+        s, e = np.maximum(lo, start), np.minimum(hi, end)
+        common = s <= e
+        u, v = p - a, q - b
+        value = lambda phi: u * np.cos(phi) + v * np.sin(phi) + k
+        peak = np.mod(np.arctan2(v, u), 2 * np.pi)
+        best = np.maximum(value(s), value(e))
+        best = np.where((s <= peak) & (peak <= e), np.hypot(u, v) + k, best)
+        if (best[common] >= -slack).any():
+            return True
+    return False

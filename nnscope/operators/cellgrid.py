@@ -17,10 +17,12 @@ from pyspark.sql import functions as F
 from nnscope.functions import zorder
 from nnscope.functions.exprs import of, square_in_zone
 from nnscope.operators import cells, pruning
-from nnscope.sources.schema import DOMAIN, Domain
+from nnscope.sources.schema import DOMAIN, Domain, check_uobj
 from nnscope.sources.store import materialise
 
 METHODS = ("prune_only", "refine", "full_clip")
+#: Bits of a node's coordinates.
+DEEPEST = 16
 
 
 @dataclass
@@ -58,8 +60,10 @@ def build(rows: DataFrame, domain: Domain = DOMAIN, page: int = 100, max_nonleaf
 
     A node splits if it holds more than a page, its split fraction is below
     ``t_split`` and the budget of inner nodes allows; the fullest go first, ties
-    by node. Levels end at ``max_level`` (16 at most).
+    by node. Levels end at ``max_level``, 16 at most.
     """
+    if not 0 <= max_level <= DEEPEST:
+        raise ValueError(f"max_level is {DEEPEST} at most, as a node's coordinates have that many bits")
     keep = ["node", "level", "oid", "cx", "cy", "r"]
     frontier = materialise(rows.select(F.lit(1).cast("long").alias("node"), F.lit(0).alias("level"), "oid", "cx", "cy", "r", "cands"))
     size = {1: frontier.count()}
@@ -68,7 +72,7 @@ def build(rows: DataFrame, domain: Domain = DOMAIN, page: int = 100, max_nonleaf
     while True:
         full = [n for n, c in size.items() if c > page]
         chosen: list[int] = []
-        if full and level < min(max_level, 16) and inner < max_nonleaf:
+        if full and level < max_level and inner < max_nonleaf:
             dealt = materialise(split_counts(frontier.where(F.col("node").isin(full)), domain))
             counts = dealt.groupBy("node", "child").agg(F.count("*").alias("n")).toPandas()
             fraction = theta(counts) / pd.Series(size).reindex(theta(counts).index)
@@ -84,6 +88,11 @@ def build(rows: DataFrame, domain: Domain = DOMAIN, page: int = 100, max_nonleaf
         split = set(chosen)
         size = {int(c): int(n) for p, c, n in counts.itertuples(index=False) if p in split}
         frontier = dealt.where(F.col("node").isin(chosen)).select(F.col("child").alias("node"), (F.col("level") + 1).alias("level"), "oid", "cx", "cy", "r", "cands")
+    return finished(done, domain, inner, page)
+
+
+def finished(done: DataFrame, domain: Domain, inner: int, page: int) -> Grid:
+    """The grid of leaf entries ``node, level, oid, cx, cy, r``."""
     entries = done.withColumn("page_no", F.floor((F.row_number().over(Window.partitionBy("node").orderBy("oid")) - 1) / page).cast("int"))
     entries = materialise(entries.repartitionByRange("node").sortWithinPartitions("node", "oid"))
     x0, y0, side = zorder.square(F.col("node"), F.col("level"), domain)
@@ -92,16 +101,24 @@ def build(rows: DataFrame, domain: Domain = DOMAIN, page: int = 100, max_nonleaf
     return Grid(leaves, entries, domain, inner, page)
 
 
-def build_index(uobj: DataFrame, method: str = "prune_only", domain: Domain = DOMAIN, k: int = 300, anchor_mode: str = "all_k", **grid) -> Grid:
+def build_index(uobj: DataFrame, method: str = "prune_only", domain: Domain = DOMAIN, k: int = 300, anchor_mode: str = "all_k", overlap: str = "corners", **grid) -> Grid:
     """``prune_only``: candidates straight into the grid. ``refine``: exact shapers of the candidates first.
-    ``full_clip``: every cell clipped by every other object, for small sets only."""
+    ``full_clip``: every cell clipped by every other object, for small sets only; with ``overlap="exact"`` a leaf
+    lists only objects whose exact cell meets its square. Raises on what is no table of uncertain objects."""
+    check_uobj(uobj, domain)
+    if overlap not in ("corners", "exact") or (overlap == "exact" and method != "full_clip"):
+        raise ValueError("overlap is corners, or exact with full_clip")
     if method == "prune_only":
         return build(pruning.candidate_shapers(uobj, domain, k, anchor_mode), domain, **grid)
     if method == "refine":
         return build(exact_shapers(pruning.candidate_shapers(uobj, domain, k, anchor_mode), domain), domain, **grid)
     if method == "full_clip":
-        everyone = cells.with_all_others(uobj)
-        return build(_only(everyone, cells.shapers(cells.full_clip(uobj, domain))), domain, **grid)
+        exact = materialise(cells.full_clip(uobj, domain))
+        out = build(_only(cells.with_all_others(uobj), cells.shapers(exact)), domain, **grid)
+        if overlap == "corners":
+            return out
+        rows = out.entries.join(out.leaves.select("node", "x0", "y0", "side"), "node").join(exact.select("oid", "arcs"), "oid")
+        return finished(cells.meeting(rows).select("node", "level", "oid", "cx", "cy", "r"), domain, out.nonleaf, out.page)
     raise ValueError(f"method is one of {METHODS}")
 
 
@@ -118,11 +135,14 @@ def _only(rows: DataFrame, shapers: DataFrame) -> DataFrame:
 def locate(grid: Grid, qpts: DataFrame) -> DataFrame:
     """``qpts`` with ``node`` and ``level`` of the leaf that holds each point: its prefixes joined to the leaves.
 
-    Leaves are bounded by the node budget (three a split and one), so they are broadcast.
+    Points outside the domain lie in no leaf: they are left out and so have no
+    answers, as cells end at the domain. Leaves are bounded by the node budget (three a split and one), so they are broadcast.
     """
     levels = [r[0] for r in grid.leaves.select("level").distinct().collect()]
     at = F.array(*(zorder.node_of(F.col("qx"), F.col("qy"), lv, grid.domain) for lv in sorted(levels)))
-    return qpts.withColumn("node", F.explode(at)).join(F.broadcast(grid.leaves.select("node", "level")), "node")
+    d = grid.domain
+    inside = F.col("qx").between(d.x0, d.x0 + d.side) & F.col("qy").between(d.y0, d.y0 + d.side)
+    return qpts.where(inside).withColumn("node", F.explode(at)).join(F.broadcast(grid.leaves.select("node", "level")), "node")
 
 
 def leaf_lists(grid: Grid, qpts: DataFrame) -> DataFrame:

@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from nnscope.functions import kernels
-from nnscope.functions.exprs import dominated, of
+from nnscope.operators import knn
 from nnscope.operators.pruning import NEIGHBOUR, _rows
 from nnscope.sources.schema import DOMAIN, Domain
 
@@ -72,6 +72,22 @@ def measure(cells: DataFrame) -> DataFrame:
     return cells.select("oid", "cx", "cy", "arcs").mapInPandas(run, "oid long, area double, reach double, arcs_n int")
 
 
+def meeting(rows: DataFrame) -> DataFrame:
+    """Rows (``cx, cy, arcs, x0, y0, side`` and others) whose exact cell meets the square."""
+    names = [c for c in rows.columns if c != "arcs"]
+    kinds = ", ".join(f"{c} {rows.schema[c].dataType.simpleString()}" for c in names)
+
+    def run(batches):
+        for b in batches:
+            keep = [
+                kernels.cell_meets_square((x, y), [(a["phi_lo"], a["phi_hi"], a["owner"], a["a"], a["b"], a["k"]) for a in arcs], x0, y0, side)
+                for x, y, arcs, x0, y0, side in zip(b["cx"], b["cy"], b["arcs"], b["x0"], b["y0"], b["side"])
+            ]
+            yield b.loc[keep, names]
+
+    return rows.mapInPandas(run, kinds)
+
+
 def radial_samples(pairs: DataFrame, directions: list[tuple[float, float]], domain: Domain = DOMAIN) -> DataFrame:
     """Border of cells in fixed directions without Python: ``oid, dir, inv`` (1 / distance) and ``owner``.
 
@@ -94,14 +110,13 @@ def radial_samples(pairs: DataFrame, directions: list[tuple[float, float]], doma
 
 
 def members(uobj: DataFrame, qpts: DataFrame) -> DataFrame:
-    """``qid, oid`` with the point in the object's cell, straight from the definition: no other object rules it out.
+    """``qid, oid`` with the point in the object's cell: no other object rules it out.
 
-    A nested loop by nature; the grid and the baselines give the same answers.
+    An object rules another out if its ``dist_max`` is below the other's
+    ``dist_min``, and never itself; so the least ``dist_max`` of all decides, and
+    only objects of the buckets round a point are met.
     """
-    i, j = uobj.alias("i"), uobj.select(*(F.col(c).alias(f"j{c}") for c in uobj.columns))
-    pairs = i.join(F.broadcast(qpts), how="cross")
-    out = dominated(of("i."), (F.col("jcx"), F.col("jcy"), F.col("jr")), F.col("qx"), F.col("qy")) & (F.col("joid") != F.col("i.oid"))
-    return pairs.join(F.broadcast(j), out, "left_anti").select("qid", "oid")
+    return knn.possible(qpts, uobj).select("qid", "oid")
 
 
 def coverage(found: DataFrame, qpts: DataFrame) -> DataFrame:

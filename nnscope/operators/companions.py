@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nnscope.functions.exprs import dist_max, dist_min
+from nnscope.functions.exprs import dist_min
+from nnscope.operators import knn
 from nnscope.operators.prob import gaussian_bars, ring_cdf
 from nnscope.operators.spatial import distance_join, near_width
 
@@ -35,11 +36,15 @@ def possible_join(a: DataFrame, b: DataFrame, eps: float) -> DataFrame:
 
 
 def reverse_pnn(uobj: DataFrame, qpts: DataFrame) -> DataFrame:
-    """``qid, oid``: objects for which the point can be nearer than every other object; a nested loop over stated points."""
-    near = uobj.join(F.broadcast(qpts), how="cross").withColumn("dmin", dist_min(*map(F.col, _AT)))
-    other = uobj.select(F.col("oid").alias("o2"), F.col("cx").alias("x2"), F.col("cy").alias("y2"), F.col("r").alias("r2"))
-    top = dist_max(F.col("x2"), F.col("y2"), F.col("r2"), F.col("cx"), F.col("cy")) + F.col("r")
-    return near.join(F.broadcast(other), (F.col("oid") != F.col("o2")) & (top < F.col("dmin")), "left_anti").select("qid", "oid")
+    """``qid, oid``: objects for which the point can be nearer than every other object.
+
+    How far the nearest other object can be at most is found once an object,
+    through buckets; then each object meets the stated, broadcast points.
+    """
+    centres = uobj.select(F.col("oid").alias("qid"), F.col("cx").alias("qx"), F.col("cy").alias("qy"))
+    nearest = knn.possible(centres, uobj, skip_self=True).groupBy(F.col("qid").alias("oid")).agg(F.min("dmax").alias("other"))
+    near = uobj.join(nearest, "oid", "left").join(F.broadcast(qpts), how="cross").withColumn("dmin", dist_min(*map(F.col, _AT)))
+    return near.where(F.col("other").isNull() | (F.col("dmin") <= F.col("other") + F.col("r"))).select("qid", "oid")
 
 
 def pnn_nd(vectors: DataFrame, qvecs: DataFrame) -> DataFrame:

@@ -56,8 +56,8 @@ def self_knn(uobj: DataFrame, k: int = 300, domain: Domain = DOMAIN) -> DataFram
     return nearest(points, uobj, k, domain, skip_self=True).select(F.col("qid").alias("oid"), F.col("oid").alias("cand"), "cx", "cy", "r", "dmin", "rank")
 
 
-def possible(points: DataFrame, uobj: DataFrame, domain: Domain = DOMAIN) -> DataFrame:
-    """Possible nearest neighbours over a uniform grid: ``qid, oid, dmin, dmax``.
+def possible(points: DataFrame, uobj: DataFrame, domain: Domain = DOMAIN, skip_self: bool = False) -> DataFrame:
+    """Possible nearest neighbours over a uniform grid: ``qid, oid, dmin, dmax``; with ``skip_self`` a point's own id is left out.
 
     The least ``dist_max`` within the nine buckets bounds the answers; it is
     final once bound plus largest radius fits into a bucket's width.
@@ -67,7 +67,9 @@ def possible(points: DataFrame, uobj: DataFrame, domain: Domain = DOMAIN) -> Dat
     while True:
         at = (F.col("cx"), F.col("cy"), F.col("r"), F.col("qx"), F.col("qy"))
         pairs = _ring(open_, uobj, width).withColumn("dmin", dist_min(*at)).withColumn("dmax", dist_max(*at))
-        pairs = pairs.withColumn("bound", F.min("dmax").over(Window.partitionBy("qid"))).where("dmin <= bound")
+        if skip_self:
+            pairs = pairs.where("qid <> oid")
+        pairs = pairs.join(pairs.groupBy("qid").agg(F.min("dmax").alias("bound")), "qid").where("dmin <= bound")
         found = materialise(pairs.select("qid", "oid", "dmin", "dmax", "bound"))
         final = found if width >= 2 * domain.side else found.where(F.col("bound") + top <= width)
         part = final.drop("bound")

@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import heapq
 from dataclasses import dataclass
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -11,7 +14,8 @@ from nnscope.functions.exprs import dist_max, dist_min
 from nnscope.operators.pnn import verify
 from nnscope.sources.store import materialise
 
-BUCKETS = 1024
+#: Ranges of a global sort.
+BUCKETS = 256
 
 
 @dataclass
@@ -26,12 +30,13 @@ class Tree:
 def global_rank(df: DataFrame, by: str, tie: str, name: str) -> DataFrame:
     """Row number (from 0) by ``by``, then ``tie``, over a whole table, without one task that sorts it all.
 
-    Rows fall into equally wide ranges of ``by``; the rows before a range are a
-    sum over at most ``BUCKETS`` counts, and each range is numbered on its own.
+    Rows fall into ranges between sampled quantiles of ``by``, so a cluster is
+    spread over as many as it needs; the rows before a range are a sum over at
+    most ``BUCKETS`` counts, and each range is numbered on its own.
     """
-    low, high = df.agg(F.min(by), F.max(by)).first()
-    width = ((high or 0.0) - (low or 0.0)) / BUCKETS or 1.0
-    rows = df.withColumn("rk_b", F.least(F.lit(BUCKETS - 1), F.floor((F.col(by) - F.lit(low or 0.0)) / width)).cast("int"))
+    marks = sorted(set(df.approxQuantile(by, [k / BUCKETS for k in range(1, BUCKETS)], 0.25 / BUCKETS)))
+    held = F.array(*(F.lit(float(x)) for x in marks)).cast("array<double>")
+    rows = df.withColumn("rk_b", F.size(F.filter(held, lambda x: x <= F.col(by))))
     before = Window.orderBy("rk_b").rowsBetween(Window.unboundedPreceding, -1)
     counts = rows.groupBy("rk_b").agg(F.count("*").alias("n")).withColumn("rk_0", F.coalesce(F.sum("n").over(before), F.lit(0))).drop("n")
     own = Window.partitionBy("rk_b").orderBy(by, tie)
@@ -94,6 +99,55 @@ def leaf_reads(tree: Tree, qpts: DataFrame) -> DataFrame:
     return pages.groupBy("qid").agg(F.count("*").alias("reads"))
 
 
+#: Objects of a tree whose pages a best-first search holds in each task.
+MOST_OBJECTS = 1_000_000
+
+
+def best_first(tree: Tree, qpts: DataFrame) -> DataFrame:
+    """``qid, oids, reads`` by one priority queue a point: its answers, and the leaf pages it really opens.
+
+    Nodes are taken by their near side until it is beyond the least far side of
+    an object seen. The tree is broadcast, so it refuses more than ``MOST_OBJECTS``.
+    """
+    n = tree.objects.count()
+    if n > MOST_OBJECTS:
+        raise ValueError(f"{n} objects; a best-first search takes {MOST_OBJECTS}")
+    boxes = [level.orderBy("page").toPandas() for level in tree.levels]
+    held = tree.objects.orderBy("page", "oid").toPandas()
+    pages = {p: g[["oid", "cx", "cy", "r"]].to_numpy() for p, g in held.groupby("page")}
+    sides = [dict(zip(b["page"], b[["x0", "y0", "x1", "y1"]].to_numpy())) for b in boxes]
+    below = [b.groupby("parent")["page"].apply(list).to_dict() for b in boxes[:-1]]
+    shared = qpts.sparkSession.sparkContext.broadcast((pages, sides, below))
+
+    def search(x: float, y: float) -> tuple[list[int], int]:
+        pages, sides, below = shared.value
+        near = lambda b: float(np.hypot(max(b[0] - x, x - b[2], 0), max(b[1] - y, y - b[3], 0)))
+        top = len(sides) - 1
+        queue = [(near(b), top, p) for p, b in sides[top].items()]
+        heapq.heapify(queue)
+        bound, seen, reads = np.inf, [], 0
+        while queue and queue[0][0] <= bound:
+            _, level, p = heapq.heappop(queue)
+            if level:
+                for child in below[level - 1][p]:
+                    heapq.heappush(queue, (near(sides[level - 1][child]), level - 1, child))
+                continue
+            reads += 1
+            o = pages[p]
+            d = np.sqrt((x - o[:, 1]) ** 2 + (y - o[:, 2]) ** 2)
+            bound = min(bound, float((d + o[:, 3]).min()))
+            seen.append(np.column_stack((o[:, 0], np.maximum(d - o[:, 3], 0))))
+        found = np.concatenate(seen) if seen else np.zeros((0, 2))
+        return sorted(found[found[:, 1] <= bound, 0].astype(int).tolist()), reads
+
+    def run(batches):
+        for b in batches:
+            got = [search(x, y) for x, y in zip(b["qx"], b["qy"])]
+            yield pd.DataFrame({"qid": b["qid"], "oids": [g[0] for g in got], "reads": [g[1] for g in got]})
+
+    return qpts.select("qid", "qx", "qy").mapInPandas(run, "qid long, oids array<long>, reads long")
+
+
 def knn(tree: Tree, qpts: DataFrame, k: int) -> DataFrame:
     """``k`` objects of least ``dist_min`` of each point: the k-th far distance bounds the pages that matter."""
     at = (F.col("cx"), F.col("cy"), F.col("r"), F.col("qx"), F.col("qy"))

@@ -7,15 +7,15 @@ from pyspark.sql import functions as F
 
 from nnscope.functions import zorder
 from nnscope.functions.exprs import of, square_in_zone
+from nnscope.operators import knn
 from nnscope.operators.cellgrid import Grid
-from nnscope.operators.pnn import brute
 from nnscope.sources.schema import DOMAIN, Domain
 
 
 def answer_sets(uobj: DataFrame, qpts: DataFrame) -> DataFrame:
     """``qid, ids`` (ascending, comma-joined) and ``n``: the face of the diagram that each point lies in."""
     ids = F.sort_array(F.collect_set("oid"))
-    return brute(uobj, qpts).groupBy("qid").agg(F.concat_ws(",", F.transform(ids, lambda i: i.cast("string"))).alias("ids"), F.count("*").alias("n"))
+    return knn.possible(qpts, uobj).groupBy("qid").agg(F.concat_ws(",", F.transform(ids, lambda i: i.cast("string"))).alias("ids"), F.count("*").alias("n"))
 
 
 def lattice(spark, step: int, domain: Domain = DOMAIN) -> DataFrame:

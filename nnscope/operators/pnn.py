@@ -14,10 +14,11 @@ _AT = ("cx", "cy", "r", "qx", "qy")
 def verify(pairs: DataFrame) -> DataFrame:
     """Keeps of ``qid, qx, qy, oid, cx, cy, r`` what no other row of the point rules out; adds ``dmin, dmax, bound``.
 
-    The least ``dist_max`` is a grouped minimum, combined before its shuffle.
+    The least ``dist_max`` is a grouped minimum, combined before its shuffle and
+    joined back, so that no point's pairs are sorted or gathered in one task.
     """
     rows = pairs.withColumn("dmin", dist_min(*map(F.col, _AT))).withColumn("dmax", dist_max(*map(F.col, _AT)))
-    return rows.withColumn("bound", F.min("dmax").over(Window.partitionBy("qid"))).where("dmin <= bound")
+    return rows.join(rows.groupBy("qid").agg(F.min("dmax").alias("bound")), "qid").where("dmin <= bound")
 
 
 def brute(uobj: DataFrame, qpts: DataFrame) -> DataFrame:

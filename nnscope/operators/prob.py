@@ -20,37 +20,54 @@ def uniform_bars(bars: int = BARS) -> list[float]:
     return [(2 * k + 1) / bars**2 for k in range(bars)]
 
 
-def ring_cdf(t: Column, length: Column, r: Column, masses: list[float]) -> Column:
-    """Chance that an object at this distance lies within ``t`` of the point; a ring counts by its middle circle."""
-    total = F.lit(0e0)
-    for k, m in enumerate(masses):
-        rho = r * F.lit((k + 0.5) / len(masses))
+def ring_cdf(t: Column, length: Column, r: Column, masses: list[float] | Column) -> Column:
+    """Chance that an object at this distance lies within ``t`` of the point; a ring counts by its middle circle.
+
+    ``masses`` are those of the rings: one list for all objects, or an array column with each object's own.
+    """
+
+    def ring(mass: Column, middle: Column) -> Column:
+        rho = r * middle
         cos = (rho * rho + length * length - t * t) / (2e0 * rho * length)
-        total = total + F.lit(m) * F.acos(F.greatest(F.lit(-1e0), F.least(F.lit(1e0), cos))) / F.lit(pi)
+        return mass * F.acos(F.greatest(F.lit(-1e0), F.least(F.lit(1e0), cos))) / F.lit(pi)
+
+    total = F.lit(0e0)
+    if isinstance(masses, Column):
+        total = F.aggregate(F.transform(masses, lambda m, k: ring(m, (k + 0.5) / F.size(masses))), total, lambda s, x: s + x)
+    else:
+        for k, m in enumerate(masses):
+            total = total + ring(F.lit(m), F.lit((k + 0.5) / len(masses)))
     point = F.when(t >= length, 1e0).otherwise(0e0)
     return F.when(r > 0, F.when(length > 0, total).otherwise(F.least(F.lit(1e0), t / r))).otherwise(point)
 
 
-def integrate(answers: DataFrame, masses: list[float] | None = None, steps: int = 100) -> DataFrame:
+#: Points of a step at which the others' chance is taken, and their weights.
+RULES = {"midpoint": ((0.5, 1.0),), "trapezoid": ((0.0, 0.5), (1.0, 0.5)), "simpson": ((0.0, 1 / 6), (0.5, 4 / 6), (1.0, 1 / 6))}
+
+
+def integrate(answers: DataFrame, masses: list[float] | str | None = None, steps: int = 100, rule: str = "midpoint") -> DataFrame:
     """``qid, oid, prob`` of verified answers (``qid, oid, cx, cy, r, qx, qy, dmin, bound``).
 
-    Midpoint rule between the least ``dmin`` and the bound: an object's chance to
-    lie within a step times the others' to lie beyond its middle. The product
+    Steps between the least ``dmin`` and the bound: an object's chance to lie
+    within a step times the others' to lie beyond it, by one of ``RULES``. ``masses`` names
+    an array column if every object has a distribution of its own. The product
     over the others is a sum of logarithms less one's own term, with certain
     losers counted apart; so a point with ``a`` answers costs ``a * steps`` rows.
     """
-    masses = masses or gaussian_bars()
+    masses = F.col(masses) if isinstance(masses, str) else masses or gaussian_bars()
     dx, dy = F.col("cx") - F.col("qx"), F.col("cy") - F.col("qy")
     by_q = Window.partitionBy("qid")
     rows = answers.withColumn("len", F.sqrt(dx * dx + dy * dy)).withColumn("lo", F.min("dmin").over(by_q)).withColumn("step", (F.col("bound") - F.col("lo")) / steps)
     rows = rows.withColumn("m", F.explode(F.sequence(F.lit(0), F.lit(steps - 1))))
     edge = lambda x: ring_cdf(F.col("lo") + (F.col("m") + x) * F.col("step"), F.col("len"), F.col("r"), masses)
-    rows = rows.withColumn("within", edge(F.lit(1e0)) - F.when(F.col("m") > 0, edge(F.lit(0e0))).otherwise(0e0)).withColumn("beyond", 1e0 - edge(F.lit(0.5)))
+    rows = rows.withColumn("within", edge(F.lit(1e0)) - F.when(F.col("m") > 0, edge(F.lit(0e0))).otherwise(0e0))
+    points = F.array(*(F.struct(F.lit(x).alias("x"), F.lit(w).alias("w")) for x, w in RULES[rule]))
+    rows = rows.withColumn("at", F.explode(points)).withColumn("beyond", 1e0 - edge(F.col("at.x")))
     rows = rows.withColumn("lost", (F.col("beyond") <= 1e-15).cast("int")).withColumn("ln", F.when(F.col("beyond") > 1e-15, F.log("beyond")).otherwise(0e0))
-    at = Window.partitionBy("qid", "m")
+    at = Window.partitionBy("qid", "m", "at.x")
     others = F.when(F.sum("lost").over(at) - F.col("lost") > 0, 0e0).otherwise(F.exp(F.sum("ln").over(at) - F.col("ln")))
     one = F.count("*").over(at) == 1
-    rows = rows.withColumn("part", F.when(one, F.when(F.col("m") == 0, 1e0).otherwise(0e0)).otherwise(F.col("within") * others))
+    rows = rows.withColumn("part", F.when(one, F.when(F.col("m") == 0, 1e0).otherwise(0e0)).otherwise(F.col("within") * others) * F.col("at.w"))
     return rows.groupBy("qid", "oid").agg(F.sum("part").alias("prob"))
 
 

@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
+import functools
 from math import cos, pi, sin
 
-from pyspark.sql import Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from nnscope.functions import exprs, zorder
-from nnscope.operators import cellgrid, cells, companions, enclosing, knn, packed_tree, patterns, pnn, prob, pruning
+from nnscope.operators import cellgrid, cellgrid_seq, cells, companions, enclosing, knn, packed_tree, patterns, pnn, prob, pruning, tiled
 from nnscope.operators.spatial import distance_join, near_width
 from nnscope.plans.base import GAP, K, candidates, grid, ids_sql, m, micro, pnn_ctes, query, tree
 from nnscope.sources import fixtures as fx
@@ -342,6 +343,10 @@ def _(spark, sf):
 query("pnn_prune_only", ids_sql())(lambda spark, sf: pnn.with_grid(grid(spark, sf), fx.qpts(spark, sf)).select("qid", "oid"))
 query("pnn_refine", ids_sql())(lambda spark, sf: pnn.with_grid(grid(spark, sf, method="refine"), fx.qpts(spark, sf)).select("qid", "oid"))
 query("pnn_full_clip", ids_sql("supplier_u"))(lambda spark, sf: pnn.with_grid(grid(spark, sf, "supplier_u", "full_clip", page=10), fx.qpts(spark, sf)).select("qid", "oid"))
+query("pnn_exact_overlap", ids_sql("supplier_u"))(lambda spark, sf: pnn.with_grid(cellgrid.build_index(fx.objects(spark, sf, "supplier_u"), "full_clip", overlap="exact", page=10), fx.qpts(spark, sf)).select("qid", "oid"))
+query("pnn_tiled", ids_sql())(lambda spark, sf: pnn.with_grid(tiled.build(candidates(spark, sf), page=20, tile_objects=200), fx.qpts(spark, sf)).select("qid", "oid"))
+query("pnn_sequential", ids_sql("supplier_u"))(lambda spark, sf: pnn.with_grid(cellgrid_seq.build(candidates(spark, sf, "supplier_u"), page=8, max_nonleaf=200), fx.qpts(spark, sf)).select("qid", "oid"))
+query("pnn_best_first", ids_sql())(lambda spark, sf: packed_tree.best_first(tree(spark, sf), fx.qpts(spark, sf)).select("qid", F.explode("oids").alias("oid")))
 query("pnn_rtree", ids_sql())(lambda spark, sf: packed_tree.pnn(tree(spark, sf), fx.qpts(spark, sf)).select("qid", "oid"))
 query("pnn_ugrid", ids_sql())(lambda spark, sf: knn.possible(fx.qpts(spark, sf), fx.objects(spark, sf, "customer_u")).select("qid", "oid"))
 
@@ -354,20 +359,29 @@ def _(spark, sf):
     return true.join(listed, ["qid", "oid"], "left").agg(F.count("*").alias("answers"), (F.count("*") - F.count("in")).alias("missing"))
 
 
-def _cdf_sql(t: str) -> str:
+def _cdf_sql(t: str, own: bool = False) -> str:
+    """The chance to lie within ``t``; with ``own`` objects of an odd id are uniform and others Gaussian."""
     ring = lambda k: f"(r * {(k + 0.5) / 20!r}::DOUBLE)"
-    return "(" + " + ".join(f"{x!r}::DOUBLE * acos(greatest(-1e0, least(1e0, ({ring(k)} * {ring(k)} + len * len - ({t}) * ({t})) / (2e0 * {ring(k)} * len)))) / {pi!r}::DOUBLE" for k, x in enumerate(prob.gaussian_bars())) + ")"
+    mass = lambda x, u: f"CASE WHEN oid % 2 = 0 THEN {x!r}::DOUBLE ELSE {u!r}::DOUBLE END" if own else f"{x!r}::DOUBLE"
+    return "(" + " + ".join(f"{mass(x, u)} * acos(greatest(-1e0, least(1e0, ({ring(k)} * {ring(k)} + len * len - ({t}) * ({t})) / (2e0 * {ring(k)} * len)))) / {pi!r}::DOUBLE" for k, (x, u) in enumerate(zip(prob.gaussian_bars(), prob.uniform_bars()))) + ")"
 
 
 STEPS = 40
-_PROB = pnn_ctes() + f""", e AS (SELECT *, {GAP} AS len, min(dmin) OVER (PARTITION BY qid) AS lo FROM a),
+
+
+def _prob_sql(own: bool = False) -> str:
+    cdf = lambda t: _cdf_sql(t, own)
+    return pnn_ctes() + f""", e AS (SELECT *, {GAP} AS len, min(dmin) OVER (PARTITION BY qid) AS lo FROM a),
 s AS (SELECT *, (bound - lo) / {STEPS} AS step FROM e), x AS (SELECT s.*, t.m FROM s CROSS JOIN range({STEPS}) t(m)),
-f AS (SELECT qid, oid, m, {_cdf_sql('lo + (m + 1e0) * step')} - CASE WHEN m > 0 THEN {_cdf_sql('lo + (m + 0e0) * step')} ELSE 0e0 END AS within, 1e0 - {_cdf_sql('lo + (m + 0.5e0) * step')} AS beyond FROM x),
+f AS (SELECT qid, oid, m, {cdf('lo + (m + 1e0) * step')} - CASE WHEN m > 0 THEN {cdf('lo + (m + 0e0) * step')} ELSE 0e0 END AS within, 1e0 - {cdf('lo + (m + 0.5e0) * step')} AS beyond FROM x),
 g AS (SELECT *, CASE WHEN beyond <= 1e-15 THEN 1 ELSE 0 END AS lost, CASE WHEN beyond > 1e-15 THEN ln(beyond) ELSE 0e0 END AS l FROM f),
 h AS (SELECT qid, oid, CASE WHEN count(*) OVER w = 1 THEN CASE WHEN m = 0 THEN 1e0 ELSE 0e0 END WHEN sum(lost) OVER w - lost > 0 THEN 0e0 ELSE within * exp(sum(l) OVER w - l) END AS part FROM g WINDOW w AS (PARTITION BY qid, m)),
 pr AS (SELECT qid, oid, sum(part) AS prob FROM h GROUP BY qid, oid)"""
 
 
+_PROB = _prob_sql()
+
+
 def _prob(spark, sf):
     return prob.integrate(pnn.brute(fx.objects(spark, sf, "customer_u"), fx.qpts(spark, sf)), steps=STEPS)
 
@@ -377,6 +391,20 @@ def _(spark, sf):
     return _prob(spark, sf).select("qid", "oid", micro("prob", 1e4).alias("prob_u"))
 
 
+@query("pnn_prob_own_pdf", _prob_sql(own=True) + f" SELECT qid, oid, {m('prob', '1e4')} AS prob_u FROM pr")
+def _(spark, sf):
+    """Each object's own distribution, fetched by id for the answers only."""
+    o, q = fx.objects(spark, sf, "customer_u"), fx.qpts(spark, sf)
+    store = o.select("oid", F.when(F.col("oid") % 2 == 0, F.lit(prob.gaussian_bars())).otherwise(F.lit(prob.uniform_bars())).alias("bars"))
+    answers = pnn.with_grid(grid(spark, sf), q).join(store, "oid")
+    return prob.integrate(answers, "bars", steps=STEPS).select("qid", "oid", micro("prob", 1e4).alias("prob_u"))
+
+
+query("pnn_threshold", _PROB + " SELECT qid, oid FROM pr WHERE prob >= 0.25e0")(lambda spark, sf: pnn.threshold(_prob(spark, sf), 0.25).select("qid", "oid"))
+query("pnn_prob_rules")(lambda spark, sf: functools.reduce(DataFrame.unionByName, (
+    prob.integrate(pnn.brute(fx.objects(spark, sf, "customer_u"), fx.qpts(spark, sf)), steps=STEPS, rule=r).withColumn("rule", F.lit(r)) for r in prob.RULES)))
+
+
 @query("pnn_topk", _PROB + f" SELECT qid, oid, CAST(rank AS INT) AS rank, {m('prob', '1e4')} AS prob_u FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY {m('prob', '1e9')} DESC, oid) AS rank FROM pr) WHERE rank <= 2")
 def _(spark, sf):
     near = _prob(spark, sf).withColumn("exact", F.col("prob")).withColumn("prob", micro("prob", 1e9))
@@ -471,9 +499,17 @@ query("shapers")(lambda spark, sf: cells.shapers(cells.envelope(candidates(spark
 query("cell_arc_count")(lambda spark, sf: cells.measure(cells.envelope(candidates(spark, sf))).groupBy("arcs_n").count())
 query("cells_mbc")(lambda spark, sf: cells.measure(cells.envelope(pruning.candidate_shapers(materialise(enclosing.mbc(fx.samples(spark, sf))), k=K))))
 query("candidate_shapers")(lambda spark, sf: candidates(spark, sf).select("oid", "d", F.size("cands").alias("n")))
-query("anchors_all_k")(lambda spark, sf: pruning.anchors(*_near(spark, sf, 16), "all_k").select("oid", "cand"))
+query("anchors_all_k", _knn_sql(16) + " SELECT ioid AS oid, joid AS cand FROM n")(lambda spark, sf: pruning.anchors(*_near(spark, sf, 16), "all_k").select("oid", "cand"))
 query("initial_region")(lambda spark, sf: pruning.initial_region(fx.objects(spark, sf, "customer_u"), pruning.anchors(*_near(spark, sf, K), "all_k")).select("oid", "d", F.size("verts").alias("corners")))
-query("mbc_radius_udaf")(lambda spark, sf: fx.samples(spark, sf).groupBy("oid").agg(enclosing.mbc_radius("x", "y").alias("r")))
+#: The smallest circle round points is the largest of those round three of them at most.
+_MBC = f"""WITH s AS ({fx.samples_sql()}), p AS (SELECT DISTINCT oid, x, y FROM s),
+t AS (SELECT a.oid, (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) AS ab, (a.x - c.x) * (a.x - c.x) + (a.y - c.y) * (a.y - c.y) AS ac, (b.x - c.x) * (b.x - c.x) + (b.y - c.y) * (b.y - c.y) AS bc,
+  abs((b.x - a.x) * (c.y - a.y) - (c.x - a.x) * (b.y - a.y)) AS twice
+  FROM p a JOIN p b ON a.oid = b.oid AND (a.x, a.y) <= (b.x, b.y) JOIN p c ON a.oid = c.oid AND (b.x, b.y) <= (c.x, c.y)),
+m AS (SELECT oid, CASE WHEN greatest(ab, ac, bc) >= ab + ac + bc - greatest(ab, ac, bc) OR twice = 0e0 THEN sqrt(greatest(ab, ac, bc)) / 2e0 ELSE sqrt(ab) * sqrt(ac) * sqrt(bc) / (2e0 * twice) END AS r FROM t)
+SELECT oid, {m('max(r) + 0.00314e0', '1e2')} AS r_u FROM m GROUP BY oid"""  # the samples lie on a lattice: the shift keeps radii off the borders of rounding
+query("mbc_radius_udaf", _MBC)(lambda spark, sf: fx.samples(spark, sf).groupBy("oid").agg(micro(enclosing.mbc_radius("x", "y") + 0.00314, 1e2).alias("r_u")))
+query("mbc_radius", _MBC)(lambda spark, sf: enclosing.mbc(fx.samples(spark, sf)).select("oid", micro(F.col("r") + 0.00314, 1e2).alias("r_u")))
 
 
 @query("shapers_in_candidates")

@@ -6,10 +6,10 @@ import time
 
 from pyspark.sql import functions as F
 
-from nnscope.operators import cellgrid, cells, metrics, packed_tree, patterns, pnn, pruning
+from nnscope.operators import cellgrid, cells, knn, metrics, packed_tree, patterns, pnn, pruning
 from nnscope.plans.base import K, SMALL, candidates, grid, query, tree
 from nnscope.sources import fixtures as fx
-from nnscope.sources.store import new_path
+from nnscope.sources.store import materialise, new_path
 
 
 @query("prune_ratio_by_mode")
@@ -131,8 +131,73 @@ def _(spark, sf):
     return streams.changes_once(spark, sf)
 
 
+#: Stand-ins for the three real sets: a lattice with near-duplicates, labelled clusters, lengths of texts.
+REAL = ("part_l", "embed_c", "docs_s")
+
+
+def measured(spark, sf, name: str, k: int = K, page: int = 100):
+    """One row of a set: objects, prune ratios by halo and by halo and hull, leaf pages read by grid and best-first tree."""
+    o = fx.objects(spark, sf, name)
+    n = o.count()
+    halo = metrics.prune_ratio(pruning.candidate_shapers(o, k=k, use_hull=False), n).select(F.col("ratio").alias("halo"))
+    both = candidates(spark, sf, name)
+    ratio = metrics.prune_ratio(both, n).select(F.col("ratio").alias("halo_hull"))
+    q = fx.qpts(spark, sf)
+    reads = packed_tree.best_first(tree(spark, sf, name), q).agg(F.avg("reads").alias("tree_reads"))
+    own = metrics.grid_reads(grid(spark, sf, name, page=page), q).agg(F.avg("reads").alias("grid_reads"))
+    return halo.join(ratio, how="cross").join(own, how="cross").join(reads, how="cross").select(F.lit(name).alias("objects"), F.lit(n).alias("n"), "*")
+
+
+@query("real_set_measures")
+def _(spark, sf):
+    """The sets in place of the real ones, whole."""
+    out = None
+    for name in REAL:
+        one = measured(spark, sf, name)
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("budget_sweep")
+def _(spark, sf):
+    """Grid shape by node budget: few inner nodes leave long page lists."""
+    out = None
+    for m in (16, 64, 256, 1024, 4000):
+        one = metrics.grid_stats(cellgrid.build(candidates(spark, sf, "supplier_u"), page=8, max_nonleaf=m)).withColumn("budget", F.lit(m))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("tree_reads_visited")
+def _(spark, sf):
+    """Leaf pages that a best-first search opens, beside the fewest that any search must."""
+    q = fx.qpts(spark, sf)
+    least = packed_tree.leaf_reads(tree(spark, sf), q).withColumnRenamed("reads", "least")
+    return packed_tree.best_first(tree(spark, sf), q).select("qid", "reads").join(least, "qid")
+
+
+def build_shares(spark, sf, name: str, k: int = K) -> dict[str, float]:
+    """Seconds of the build's parts: neighbours, first regions, pruning, exact shapers, indexing."""
+    o, out = fx.objects(spark, sf, name), {}
+
+    def part(label, make):
+        start = time.time()
+        got = make()
+        out[label] = time.time() - start
+        return got
+
+    near = part("neighbours", lambda: knn.self_knn(o, k))
+    regions = part("first_region", lambda: materialise(pruning.initial_region(o, pruning.anchors(o, near))))
+    cands = part("neighbours_regions_pruning", lambda: pruning.candidate_shapers(o, k=k))
+    out["pruning"] = max(0.0, out.pop("neighbours_regions_pruning") - out["neighbours"] - out["first_region"])
+    exact = part("shapers", lambda: cellgrid.exact_shapers(cands))
+    part("indexing_candidates", lambda: cellgrid.build(cands, **SMALL))
+    part("indexing_shapers", lambda: cellgrid.build(exact, **SMALL))
+    return out | {"objects": regions.count()}
+
+
 def sweep(spark, sf: str) -> list[dict]:
-    """Workload rows with seconds: size, region size, build method, skew, query region, split threshold."""
+    """Workload rows with seconds: size, real sets, region size, build method and its parts, skew, query region; whole tables."""
     out: list[dict] = []
     q = fx.qpts(spark, sf)
 
@@ -140,10 +205,13 @@ def sweep(spark, sf: str) -> list[dict]:
         out.append({"workload": workload, "setting": setting} | values)
 
     orders = fx.objects(spark, sf, "orders_u")
-    for n in (1500, 15_000):
-        o = orders.where(F.col("oid") < n)
+    most = orders.count()
+    for n in (1500, 10_000, 20_000, 40_000, 60_000, 80_000, 100_000):
+        if n > most:
+            continue
+        o = orders.where(F.col("oid") < n)  # the size is what is swept
         g, t = cellgrid.build(pruning.candidate_shapers(o, k=K), page=100), packed_tree.build(o)
-        io = metrics.io_comparison(g, t, q).first()
+        io = metrics.grid_reads(g, q).agg(F.avg("reads")).first()[0], packed_tree.best_first(t, q).agg(F.avg("reads")).first()[0]
         note("size", n, grid_s=metrics.timed(pnn.with_grid(g, q)), tree_s=metrics.timed(packed_tree.pnn(t, q)), grid_reads=io[0], tree_reads=io[1], **metrics.stage_times(g, q))
     for diameter in (10, 20, 40, 60, 80, 100):
         o = fx.objects(spark, sf, "customer_u", r=diameter / 2)
@@ -160,10 +228,15 @@ def sweep(spark, sf: str) -> list[dict]:
         cellgrid.build_index(fx.objects(spark, sf, "supplier_u"), method, k=K, **SMALL)
         note("build", method, seconds=time.time() - start)
     for sigma in (1500, 2000, 2500, 3000):
-        o = fx.objects(spark, sf, f"orders_g{sigma}").where("oid < 3000")
+        o = fx.objects(spark, sf, f"orders_g{sigma}")
         start = time.time()
         cellgrid.build(pruning.candidate_shapers(o, k=K), **SMALL)
         note("skew", sigma, seconds=time.time() - start)
+    note("skew", "events_s", objects=fx.objects(spark, sf, "events_s").count(), query_s=metrics.timed(knn.possible(q, fx.objects(spark, sf, "events_s"))))
+    for name in REAL:
+        note("real", name, **measured(spark, sf, name).first().asDict())
+    note("shares", "supplier_u", **build_shares(spark, sf, "supplier_u"))
+    note("shares", "customer_u", **build_shares(spark, sf, "customer_u"))
     g = grid(spark, sf)
     for side in (100, 200, 500, 1000, 2000):
         note("region", side, seconds=metrics.timed(patterns.density(g, fx.qrects(spark, sf, side))), leaves=patterns.density(g, fx.qrects(spark, sf, side)).count())

@@ -10,7 +10,9 @@ from pyspark.sql import DataFrame, SparkSession
 
 def shared_folder(spark: SparkSession) -> str:
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not named:  # tests, a laptop
+    if not named:  # tests, a laptop; a cluster must name a folder that all share
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         named = "file://" + tempfile.mkdtemp(prefix="nnscope-")
         spark.sparkContext.setCheckpointDir(named)
     return named.rstrip("/")

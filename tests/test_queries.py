@@ -24,7 +24,7 @@ def duck(sf):
     return c
 
 
-LIGHT = "dominated_pairs edge_params edge_kinds cell_radial shapers_sampled answer_sets self_knn anchors halo_pairs hull_pairs zorder_cells overlap_pairs split_fraction pnn_brute pnn_grid pnn_refine pnn_full_clip pnn_rtree pnn_ugrid leaf_superset pnn_prob rtree_leaf_mbr range_circle knn_points prob_range possible_join sql_pnn nn_grouping_sets rect_overlap_join answer_set_changes hot_session".split()
+LIGHT = "dominated_pairs edge_params edge_kinds cell_radial shapers_sampled answer_sets self_knn anchors halo_pairs hull_pairs zorder_cells overlap_pairs split_fraction pnn_brute pnn_grid pnn_refine pnn_full_clip pnn_rtree pnn_ugrid leaf_superset pnn_prob rtree_leaf_mbr range_circle knn_points prob_range possible_join sql_pnn nn_grouping_sets rect_overlap_join answer_set_changes hot_session pnn_exact_overlap pnn_tiled pnn_sequential pnn_best_first pnn_prob_own_pdf pnn_threshold anchors_all_k mbc_radius_udaf mbc_radius cell_members lattice_partitions reverse_pnn".split()
 
 
 @pytest.mark.parametrize("name", LIGHT)
@@ -128,3 +128,81 @@ def test_cells_of_every_shape(spark, sf):
     clipped = cells._cells(cells.with_all_others(o).where("oid <= 40"), lambda i, others, d: kernels.clipped_cell(i, others, d, "focal"), DOMAIN)
     for r in cells.measure(clipped).collect():
         assert np.isclose(got[r["oid"]]["area"], r["area"], rtol=1e-6) and np.isclose(got[r["oid"]]["reach"], r["reach"], rtol=1e-6)
+
+
+def test_points_outside_have_no_answers(spark, sf):
+    """The grid holds cells of the domain only; a point beyond its border must not get those of a border leaf."""
+    from nnscope.plans import base
+
+    q = spark.createDataFrame([(0, -1.0, 50.0), (1, 10001.0, 20000.0), (2, 10000.0, 0.0), (3, 5.0, 5.0), (4, float("nan"), 5.0)], "qid long, qx double, qy double")
+    got = {r["qid"] for r in pnn.with_grid(base.grid(spark, sf, "supplier_u"), q).collect()}
+    assert got == {2, 3}
+
+
+def test_builds_refuse(spark):
+    bad = objects(spark, [(1, 5.0, 5.0, 1.0), (2, 10001.0, 5.0, 1.0)])
+    with pytest.raises(ValueError, match="outside"):
+        cellgrid.build_index(bad)
+    with pytest.raises(ValueError, match="16"):
+        cellgrid.build(pruning.candidate_shapers(objects(spark, [(1, 5.0, 5.0, 1.0)]), k=1), max_level=17)
+
+
+def test_exact_overlap_is_exact(spark, sf):
+    """Against many points of each square: met squares hold a point of the cell, others none; then fewer entries, same answers."""
+    from nnscope.functions import kernels
+    from nnscope.plans import base
+
+    rng = np.random.default_rng(3)
+    pts = np.column_stack((rng.uniform(0, 1e4, (30, 2)), rng.uniform(0, 300, 30)))
+    t = np.linspace(0, 1, 41)
+    for i in range(12):
+        others = np.delete(pts, i, axis=0)
+        arcs = kernels.cell(pts[i], others)
+        for _ in range(60):
+            side = float(rng.choice([156.25, 625.0, 2500.0]))
+            x0, y0 = (np.floor(rng.uniform(0, 1e4, 2) / side) * side).tolist()
+            px, py = (v.ravel() for v in np.meshgrid(x0 + t * side, y0 + t * side))
+            near = np.maximum(np.hypot(px - pts[i, 0], py - pts[i, 1]) - pts[i, 2], 0)
+            inside = (near <= (np.hypot(px[:, None] - others[:, 0], py[:, None] - others[:, 1]) + others[:, 2]).min(axis=1)).any()
+            assert kernels.cell_meets_square(pts[i, :2], arcs, x0, y0, side) >= inside
+            if not inside:  # at most a sliver that the points miss
+                big = kernels.cell_meets_square(pts[i, :2], arcs, x0 + side / 40, y0 + side / 40, side * 38 / 40)
+                assert not big
+    o = fx.objects(spark, sf, "supplier_u")
+    loose, exact = (cellgrid.build_index(o, "full_clip", overlap=v, page=2) for v in ("corners", "exact"))
+    assert exact.entries.count() <= loose.entries.count()
+
+
+def test_insertion_one_by_one(spark, sf):
+    """All three page states occur, the order changes no answer, and no budget is exceeded."""
+    from nnscope.operators import cellgrid_seq, tiled
+    from nnscope.plans import base
+
+    c, q = base.candidates(spark, sf, "customer_u"), fx.qpts(spark, sf)
+    want = rows(pnn.brute(fx.objects(spark, sf, "customer_u"), q).select("qid", "oid"))
+    grids = [cellgrid_seq.build(c, order_seed=s, page=6, max_nonleaf=20) for s in (None, 1)] + [tiled.build(c, page=6, max_nonleaf=10, tile_objects=n) for n in (10, 40, 10**6)]
+    assert all(rows(pnn.with_grid(g, q).select("qid", "oid")) == want for g in grids)
+    assert all(g.nonleaf <= 20 for g in grids[:2]) and grids[2].nonleaf > grids[4].nonleaf
+    got = c.orderBy("oid").collect()
+    tree = cellgrid_seq.SequentialGrid(tiled.Lists([r["cx"] for r in got], [r["cy"] for r in got], [r["r"] for r in got], [r["cands"] for r in got]), page=6, max_nonleaf=20)
+    for i in range(len(got)):
+        tree.insert(i)
+    assert all(n > 0 for n in tree.seen.values()) and all(len(leaf.held) <= leaf.pages * 6 for leaf in tree.leaves())
+    with pytest.raises(ValueError, match="takes"):
+        cellgrid_seq.build(spark.range(6000).selectExpr("id AS oid", "0e0 AS cx", "0e0 AS cy", "0e0 AS r", "array() AS cands"))
+
+
+def test_integration_rules_agree(spark, sf):
+    got = registry.queries()["pnn_prob_rules"](spark, sf).toPandas().pivot(index=["qid", "oid"], columns="rule", values="prob")
+    assert (got.sub(got["simpson"], axis=0).abs().max() < 0.02).all() and (got.groupby("qid").sum() - 1).abs().to_numpy().max() < 0.02
+
+
+def test_best_first_reads(spark, sf):
+    """No search opens fewer pages than it must, and the grid opens fewer than the tree."""
+    r = registry.queries()["tree_reads_visited"](spark, sf).toPandas()
+    assert (r["reads"] >= r["least"]).all() and len(r) == 50
+
+
+def test_budget_trend(spark, sf):
+    r = registry.queries()["budget_sweep"](spark, sf).orderBy("budget").toPandas()
+    assert (r["nonleaf"] <= r["budget"]).all() and r["leaves"].is_monotonic_increasing

@@ -30,7 +30,7 @@ _ASSIGNED = r"(?<=[:=>]\s{0,3}[\"']?)(?<=(?i:" + _WORD.replace("{}", r"\w{0,16}"
 #: stands for a password in an address; a private key, to its last line if that follows. '=' ends a run only as padding.
 _TOKEN_PART = "[A-Za-z0-9_-]{8,}+"
 CANDIDATE = (
-    rf"(?<!{_OF})eyJ{_TOKEN_PART}(?:\.{_TOKEN_PART}){{1,2}}+|(?<=://[^\s/:@]{{1,32}}:)[^\s/:@]{{4,64}}+(?=@)|{_ASSIGNED}(?:(?<=\")[^\s\"]{{6,}}+(?=\")|(?<=')[^\s']{{6,}}+(?=')|(?![:=>])[^\s\"'&;,<>(){{}}\[\]]{{6,}}+)"
+    rf"(?<!{_OF})eyJ{_TOKEN_PART}(?:\.{_TOKEN_PART}){{1,2}}+|(?<=:)(?<=://[^\s/:@]{{1,32}}:)[^\s/:@]{{4,64}}+(?=@)|{_ASSIGNED}(?:(?<=\")[^\s\"]{{6,}}+(?=\")|(?<=')[^\s']{{6,}}+(?=')|(?![:=>])[^\s\"'&;,<>(){{}}\[\]]{{6,}}+)"
     rf"|(?<!{_OF})(?=[A-Za-z+/_-]*+[0-9]){_OF}{{16,}}+(?:={{1,2}}+(?![\"']?{_OF}))?+"
     r"|-----BEGIN [A-Z ]{0,20}PRIVATE KEY-----(?:[^-]{0,20000}+-----END [A-Z ]{0,20}PRIVATE KEY-----)?+"
 )

@@ -267,6 +267,31 @@ def enclosing_circle(points: np.ndarray) -> tuple[float, float, float]:
     return float(c[0]), float(c[1]), float(c[2])
 
 
+def poly_in_zone(i, j, polygon: np.ndarray) -> bool:
+    """Whether ``j`` rules ``i`` out in a whole convex polygon (rows x, y): zones are convex and open, so its corners decide."""
+    p = np.asarray(polygon, float).reshape(-1, 2)
+    near = np.maximum(np.hypot(p[:, 0] - i[0], p[:, 1] - i[1]) - i[2], 0)
+    return bool((near > np.hypot(p[:, 0] - j[0], p[:, 1] - j[1]) + j[2]).all())
+
+
+def changes_region(i, arcs, j, slack: float = 1e-12) -> bool:
+    """Whether the zone of ``j`` takes anything from a region round ``i``, given by its arcs.
+
+    It does if and only if some point of the border goes: regions hold every
+    segment to the centre, and zones go on outwards. On an arc the difference of
+    1 / distance is a sinusoid, largest at an end of the arc or at its peak.
+    """
+    t, _ = polar(i, np.asarray(j, float).reshape(1, 3))
+    if not len(t):
+        return False
+    lo, hi = np.array([a[0] for a in arcs]), np.array([a[1] for a in arcs])
+    u, v, w = (t[0, c] - np.array([arc[3 + c] for arc in arcs], float) for c in range(3))
+    value = lambda phi: u * np.cos(phi) + v * np.sin(phi) - w
+    peak = np.mod(np.arctan2(v, u), TURN)
+    best = np.maximum(value(lo), value(hi))
+    return bool((np.where((lo <= peak) & (peak <= hi), np.hypot(u, v) - w, best) > slack).any())
+
+
 def _seen_sides(x: float, y: float, x0: float, y0: float, side: float):
     """Sides of a square that a point outside it sees: angles from and to (below a turn), and 1 / distance as ``(A, B)``."""
     x1, y1, turn = x0 + side, y0 + side, 2 * np.pi

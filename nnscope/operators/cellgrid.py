@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 from nnscope.functions import zorder
 from nnscope.functions.exprs import of, square_in_zone
-from nnscope.operators import cells, pruning
+from nnscope.operators import cells, knn, pruning
 from nnscope.sources.schema import DOMAIN, Domain, check_uobj
 from nnscope.sources.store import materialise
 
@@ -150,6 +150,44 @@ def leaf_lists(grid: Grid, qpts: DataFrame) -> DataFrame:
     return locate(grid, qpts).join(grid.entries.select("node", "oid", "cx", "cy", "r"), "node")
 
 
+def descended(rows: DataFrame, grid: Grid) -> DataFrame:
+    """``node, level, oid, cx, cy, r``: rows with ``cands`` dealt down to the leaves of a grid that they meet."""
+    leaves = F.broadcast(grid.leaves.select("node", F.lit(True).alias("leaf")))
+    frontier, out = rows.select(F.lit(1).cast("long").alias("node"), F.lit(0).alias("level"), "oid", "cx", "cy", "r", "cands"), None
+    for level in range(grid.leaves.agg(F.max("level")).first()[0] + 1):
+        at = materialise(frontier.join(leaves, "node", "left"))
+        found = at.where("leaf").select("node", "level", "oid", "cx", "cy", "r")
+        out = found if out is None else out.unionByName(found)
+        frontier = split_counts(at.where("leaf IS NULL").drop("leaf"), grid.domain).select(F.col("child").alias("node"), (F.col("level") + 1).alias("level"), "oid", "cx", "cy", "r", "cands")
+    return out
+
+
+def upsert(grid: Grid, cands: DataFrame, delta: DataFrame, gone: DataFrame | None = None, k: int = 300) -> tuple[Grid, DataFrame]:
+    """The grid and candidates after objects are put in or changed (``delta``) or taken out (``gone``: ``oid``).
+
+    An object lies in the leaves that its candidates leave it. Those without a
+    lost or changed candidate stay: new objects only shrink their cells. The
+    others, and the new ones, take their ``k`` nearest objects as candidates
+    and are dealt again; leaves are not split anew, but chain further pages.
+    """
+    lost = delta.select("oid") if gone is None else delta.select("oid").unionByName(gone.select("oid"))
+    lost = materialise(lost.distinct())
+    kept = cands.select("oid", "cx", "cy", "r", "cands").join(lost, "oid", "left_anti")
+    now = materialise(kept.select("oid", "cx", "cy", "r").unionByName(delta.select("oid", "cx", "cy", "r")))
+    check_uobj(now, grid.domain)
+    hit = kept.select("oid", F.explode("cands.oid").alias("cand")).join(lost.withColumnRenamed("oid", "cand"), "cand", "left_semi").select("oid")
+    again = materialise(hit.unionByName(delta.select("oid")).distinct())
+    points = now.join(again, "oid", "left_semi").select(F.col("oid").alias("qid"), F.col("cx").alias("qx"), F.col("cy").alias("qy"))
+    near = knn.nearest(points, now, k, grid.domain, skip_self=True)
+    lists = near.groupBy(F.col("qid").alias("oid")).agg(F.sort_array(F.collect_list(F.struct("oid", "cx", "cy", "r"))).alias("cands"))
+    fresh = now.join(again, "oid", "left_semi").join(lists, "oid", "left").withColumn("cands", F.coalesce("cands", F.array().cast(pruning.NEIGHBOUR)))
+    fresh = materialise(fresh.select("oid", "cx", "cy", "r", "cands"))
+    stay = grid.entries.join(lost.unionByName(again).distinct(), "oid", "left_anti").select("node", "level", "oid", "cx", "cy", "r")
+    entries = stay.unionByName(descended(fresh, grid))
+    out = finished(entries, grid.domain, grid.nonleaf, grid.page)
+    return out, materialise(kept.join(again, "oid", "left_anti").unionByName(fresh))
+
+
 def save(grid: Grid, path: str) -> None:
     """Leaf entries clustered by node, so that a node's rows lie in few row groups, and the leaves beside them."""
     grid.entries.repartitionByRange("node").sortWithinPartitions("node", "oid").write.mode("overwrite").parquet(f"{path}/entries")

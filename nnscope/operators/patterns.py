@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from nnscope.functions import zorder
@@ -44,6 +44,16 @@ def object_stats(grid: Grid) -> DataFrame:
     )
 
 
+def save_stats(grid: Grid, path: str) -> None:
+    """``object_stats`` as a table by id, so that a lookup reads the row groups of its ids only."""
+    object_stats(grid).repartitionByRange("oid").sortWithinPartitions("oid").write.mode("overwrite").parquet(path)
+
+
+def stored_stats(spark: SparkSession, path: str, oids: DataFrame) -> DataFrame:
+    """Rows of a table of ``save_stats`` for the ids (``oid``) of a table."""
+    return spark.read.parquet(path).join(oids.select("oid").distinct(), "oid", "left_semi")
+
+
 def cell_shape(grid: Grid, oids: list[int]) -> DataFrame:
     """Squares of the leaves that list each of the given objects."""
     rows = grid.entries.select("node", "oid").where(F.col("oid").isin(oids)).join(F.broadcast(grid.leaves.select("node", "level", "x0", "y0", "side")), "node")

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from nnscope.functions import kernels
 from nnscope.functions.exprs import sector
 from nnscope.operators.knn import self_knn
-from nnscope.operators.spatial import distance_join
+from nnscope.operators.spatial import bucket, covered, distance_join
 from nnscope.sources.schema import DOMAIN, Domain
 from nnscope.sources.store import materialise
 
@@ -88,14 +88,41 @@ def in_hull(pairs: DataFrame) -> DataFrame:
     return pairs.where(F.exists("verts", lambda v: near(F.col("ccx"), F.col("ccy"), v) <= slack * near(F.col("cx"), F.col("cy"), v)))
 
 
-def candidate_shapers(uobj: DataFrame, domain: Domain = DOMAIN, k: int = 300, anchor_mode: str = "all_k", wedges: int = 8, use_halo: bool = True, use_hull: bool = True, tight: bool = False) -> DataFrame:
-    """``oid, cx, cy, r, d, cands``: the candidates of each object as an array, by id."""
+def cover_join(regions: DataFrame, uobj: DataFrame, width: float | None = None) -> DataFrame:
+    """Halo and hull test in one equi-join: the pairs of ``in_hull(halo(...))`` from fewer buckets.
+
+    A region goes only to the buckets that its halo and one of its corners'
+    circles touch, so a pair that the hull test drops is mostly never met.
+    """
+    other = uobj.select(F.col("oid").alias("cand"), F.col("cx").alias("ccx"), F.col("cy").alias("ccy"), F.col("r").alias("cr"))
+    reach = F.greatest(F.lit(0e0), 2e0 * F.col("d") - F.col("r"))
+    if width is None:
+        width = max(regions.select(F.percentile_approx(reach, 0.5)).first()[0] or 1.0, 1.0)
+    square = lambda x, y: x * x + y * y
+    # How far a bucket's closed square is from a point, along one axis.
+    off = lambda b, p: F.greatest(b * width - p, p - (b + 1) * width, F.lit(0e0))
+    touched = lambda x, y, far: square(off(F.col("bx"), x), off(F.col("by"), y)) <= far * (1 + 1e-6)
+    at = covered(regions.withColumn("reach_", reach), "cx", "cy", F.col("reach_"), width)
+    at = at.where(touched(F.col("cx"), F.col("cy"), square(F.col("reach_"), F.lit(0e0))))
+    at = at.where(F.exists("verts", lambda v: touched(v["x"], v["y"], square(v["x"] - F.col("cx"), v["y"] - F.col("cy")))))
+    pairs = at.join(other.withColumn("bx", bucket(F.col("ccx"), width)).withColumn("by", bucket(F.col("ccy"), width)), ["bx", "by"]).where("oid <> cand")
+    pairs = pairs.where(square(F.col("cx") - F.col("ccx"), F.col("cy") - F.col("ccy")) <= F.col("reach_") * F.col("reach_"))
+    return in_hull(pairs).drop("bx", "by", "reach_")
+
+
+def candidate_shapers(uobj: DataFrame, domain: Domain = DOMAIN, k: int = 300, anchor_mode: str = "all_k", wedges: int = 8, use_halo: bool = True, use_hull: bool = True, tight: bool = False, fused: bool = False) -> DataFrame:
+    """``oid, cx, cy, r, d, cands``: the candidates of each object as an array, by id.
+
+    ``use_halo`` and ``use_hull`` switch the two tests; ``fused`` runs both as one cover join.
+    """
+    if fused and (tight or not (use_halo and use_hull)):
+        raise ValueError("the cover join is halo and hull test together")
     near = self_knn(uobj, k, domain)
     regions = materialise(initial_region(uobj, anchors(uobj, near, anchor_mode, wedges), domain))
     if not use_halo:
         regions = regions.withColumn("d", F.lit(2 * domain.side))
-    pairs = halo(regions, uobj, tight)
-    if use_hull:
+    pairs = cover_join(regions, uobj) if fused else halo(regions, uobj, tight)
+    if use_hull and not fused:
         pairs = in_hull(pairs)
     lists = pairs.groupBy("oid").agg(F.sort_array(F.collect_list(F.struct(F.col("cand").alias("oid"), F.col("ccx").alias("cx"), F.col("ccy").alias("cy"), F.col("cr").alias("r")))).alias("cands"))
     return materialise(regions.select("oid", "cx", "cy", "r", "d").join(lists, "oid", "left").withColumn("cands", F.coalesce("cands", F.array().cast(NEIGHBOUR))))

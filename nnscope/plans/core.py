@@ -9,11 +9,11 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from nnscope.functions import exprs, zorder
-from nnscope.operators import cellgrid, cellgrid_seq, cells, companions, enclosing, knn, packed_tree, patterns, pnn, prob, pruning, tiled
+from nnscope.operators import cellgrid, cellgrid_seq, cells, companions, enclosing, knn, metrics, packed_tree, patterns, pnn, prob, pruning, tiled
 from nnscope.operators.spatial import distance_join, near_width
-from nnscope.plans.base import GAP, K, candidates, grid, ids_sql, m, micro, pnn_ctes, query, tree
+from nnscope.plans.base import GAP, K, SMALL, candidates, grid, ids_sql, m, micro, pnn_ctes, query, tree
 from nnscope.sources import fixtures as fx
-from nnscope.sources.store import materialise
+from nnscope.sources.store import materialise, new_path
 
 
 def _pairs(o, other=None):
@@ -269,6 +269,13 @@ def _(spark, sf):
     return pruning.in_hull(pruning.halo(regions, o, width=300.0)).groupBy("oid").agg(F.count("*").alias("n"))
 
 
+@query("cover_join", _HALO + f" SELECT ioid AS oid, count(*) AS n FROM h WHERE {_HULL} GROUP BY ioid")
+def _(spark, sf):
+    """Halo and hull test as one join on the buckets that both touch."""
+    o, regions = _region(spark, sf)
+    return pruning.cover_join(regions, o, width=150.0).groupBy("oid").agg(F.count("*").alias("n"))
+
+
 def _cell_index(c: str, level: int) -> str:
     return f"CAST(greatest(0, least({(1 << level) - 1}, floor({c} * {1 << level} / 1e4))) AS BIGINT)"
 
@@ -301,6 +308,15 @@ def _(spark, sf):
     return patterns.fixed_overlaps(fx.objects(spark, sf, "supplier_u"), 4).groupBy("oid").agg(micro(F.sum(F.col("side") * F.col("side")), 1e0).alias("area"))
 
 
+@query("stored_areas", _fixed_sql(4) + f" SELECT oid, {m('sum(side * side)', '1e0')} AS area FROM f GROUP BY oid")
+def _(spark, sf):
+    """Areas written once and looked up by id."""
+    o, path = fx.objects(spark, sf, "supplier_u"), new_path(spark)
+    f = materialise(patterns.fixed_overlaps(o, 4))
+    patterns.save_stats(cellgrid.Grid(f.select("node", "x0", "y0", "side").distinct(), f, fx_domain(), 0, 1), path)
+    return patterns.stored_stats(spark, path, o).select("oid", micro("area", 1e0).alias("area"))
+
+
 @query("density_region_fixed", _fixed_sql(4) + f", c AS (SELECT node, x0, y0, side, count(*) AS n FROM f GROUP BY node, x0, y0, side), q AS ({fx.qrects_sql(1000)}) SELECT rid, node, n, {m('n / (side * side)', '1e12')} AS density_u FROM c JOIN q ON c.x0 < q.x1 AND c.x0 + c.side > q.x0 AND c.y0 < q.y1 AND c.y0 + c.side > q.y0")
 def _(spark, sf):
     f = patterns.fixed_overlaps(fx.objects(spark, sf, "supplier_u"), 4).groupBy("node", "x0", "y0", "side").agg(F.count("*").alias("n"))
@@ -530,6 +546,25 @@ def _(spark, sf):
     return prob.monte_carlo(pnn.brute(fx.objects(spark, sf, "customer_u"), fx.qpts(spark, sf, 20)), 500)
 
 
+@query("prob_error")
+def _(spark, sf):
+    """How far probabilities sum from 1 and lie from drawn ones; shares of ten thousand."""
+    e = metrics.prob_error(pnn.brute(fx.objects(spark, sf, "customer_u"), fx.qpts(spark, sf)))
+    return e.select("qid", micro("sum_off", 1e4).alias("sum_off"), micro("draw_off", 1e4).alias("draw_off"))
+
+
+@query("pnn_upsert", ids_sql())
+def _(spark, sf):
+    """A grid of other objects, changed into that of the customers: some put in, some moved, some taken out."""
+    o = fx.objects(spark, sf, "customer_u")
+    moved, new = F.col("oid") % 5 == 0, F.col("oid") % 7 == 0
+    before = o.where(~new).withColumn("cx", F.when(moved, 1e4 - F.col("cx")).otherwise(F.col("cx")))
+    extra = fx.objects(spark, sf, "supplier_u").withColumn("oid", -1 - F.col("oid"))
+    c = pruning.candidate_shapers(before.unionByName(extra), k=K)
+    g, _ = cellgrid.upsert(cellgrid.build(c, **SMALL), c, o.where(moved | new), extra.select("oid"), k=K)
+    return pnn.with_grid(g, fx.qpts(spark, sf)).select("qid", "oid")
+
+
 @query("leaf_verify_arrays", ids_sql())
 def _(spark, sf):
     q = cellgrid.leaf_lists(grid(spark, sf), fx.qpts(spark, sf)).groupBy("qid", "qx", "qy").agg(F.collect_list(F.struct("oid", "cx", "cy", "r")).alias("objs"))

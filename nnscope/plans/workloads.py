@@ -25,6 +25,17 @@ def _(spark, sf):
     return out
 
 
+@query("prune_ratio_by_switch")
+def _(spark, sf):
+    """Share pruned with no test, one of them, both, and both as one cover join, on the small set: without tests it is squared."""
+    o = fx.objects(spark, sf, "supplier_u")
+    n, out = o.count(), None
+    for label, switches in (("none", {"use_halo": False, "use_hull": False}), ("hull", {"use_halo": False}), ("halo", {"use_hull": False}), ("halo_hull", {}), ("cover", {"fused": True})):
+        one = metrics.prune_ratio(pruning.candidate_shapers(o, k=20, **switches), n).select(F.lit(label).alias("tests"), "ratio", "kept")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query("anchor_ablation")
 def _(spark, sf):
     o = fx.objects(spark, sf, "supplier_u")

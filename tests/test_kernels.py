@@ -76,3 +76,33 @@ def test_circles_and_hulls():
         far = np.hypot(p[:, 0] - x, p[:, 1] - y)
         assert far.max() <= rad + 1e-9 and (len(p) < 2 or (far > rad - 1e-7).sum() >= 2)
     assert len(k.hull(np.array([[0, 0], [2, 0], [1, 1], [1, 0.2]]))) == 3
+
+
+def test_polygon_in_zone():
+    rng = np.random.default_rng(5)
+    seen = set()
+    for _ in range(300):
+        (i, j), at = some(int(rng.integers(1e6)), 2), rng.uniform(0, 1e4, 2)
+        poly = k.hull(at + rng.uniform(-1500, 1500, (6, 2)))
+        w = rng.dirichlet(np.ones(len(poly)), 400)
+        p = np.vstack((poly, w @ poly))
+        near = np.maximum(np.hypot(p[:, 0] - i[0], p[:, 1] - i[1]) - i[2], 0)
+        gone = near > np.hypot(p[:, 0] - j[0], p[:, 1] - j[1]) + j[2]
+        got = k.poly_in_zone(i, j, poly)
+        assert got == gone.all()
+        seen.add(got)
+    assert seen == {True, False}
+
+
+def test_region_changes_if_its_border_does():
+    """An object changes a region if and only if the smaller region has a piece of it; then its area is less."""
+    seen = set()
+    for seed in range(60):
+        p = some(seed, 12)
+        arcs = k.cell(p[0], p[1:11])
+        smaller = k.cell(p[0], p[1:])
+        owns = any(a[2] == 10 for a in smaller)
+        assert k.changes_region(p[0], arcs, p[11]) == owns == (k.area(smaller, 7200) < k.area(arcs, 7200) - 1e-6)
+        seen.add(owns)
+    assert seen == {True, False}
+    assert not k.changes_region(p[0], arcs, p[0])

@@ -24,7 +24,7 @@ def duck(sf):
     return c
 
 
-LIGHT = "dominated_pairs edge_params edge_kinds cell_radial shapers_sampled answer_sets self_knn anchors halo_pairs hull_pairs zorder_cells overlap_pairs split_fraction pnn_brute pnn_grid pnn_refine pnn_full_clip pnn_rtree pnn_ugrid leaf_superset pnn_prob rtree_leaf_mbr range_circle knn_points prob_range possible_join sql_pnn nn_grouping_sets rect_overlap_join answer_set_changes hot_session pnn_exact_overlap pnn_tiled pnn_sequential pnn_best_first pnn_prob_own_pdf pnn_threshold anchors_all_k mbc_radius_udaf mbc_radius cell_members lattice_partitions reverse_pnn".split()
+LIGHT = "dominated_pairs edge_params edge_kinds cell_radial shapers_sampled answer_sets self_knn anchors halo_pairs hull_pairs zorder_cells overlap_pairs split_fraction pnn_brute pnn_grid pnn_refine pnn_full_clip pnn_rtree pnn_ugrid leaf_superset pnn_prob rtree_leaf_mbr range_circle knn_points prob_range possible_join sql_pnn nn_grouping_sets rect_overlap_join answer_set_changes hot_session pnn_exact_overlap pnn_tiled pnn_sequential pnn_best_first pnn_prob_own_pdf pnn_threshold anchors_all_k mbc_radius_udaf mbc_radius cell_members lattice_partitions reverse_pnn cover_join stored_areas pnn_upsert".split()
 
 
 @pytest.mark.parametrize("name", LIGHT)
@@ -206,3 +206,36 @@ def test_best_first_reads(spark, sf):
 def test_budget_trend(spark, sf):
     r = registry.queries()["budget_sweep"](spark, sf).orderBy("budget").toPandas()
     assert (r["nonleaf"] <= r["budget"]).all() and r["leaves"].is_monotonic_increasing
+
+
+def test_prune_switches(spark, sf):
+    """Every test prunes, both prune most, and the cover join keeps the same pairs."""
+    r = {x["tests"]: x["ratio"] for x in registry.queries()["prune_ratio_by_switch"](spark, sf).collect()}
+    assert r["none"] == 0 and r["none"] <= min(r["hull"], r["halo"]) and max(r["hull"], r["halo"]) <= r["halo_hull"] == r["cover"]
+    o = fx.objects(spark, sf, "customer_u")
+    lists = [rows(pruning.candidate_shapers(o, k=16, anchor_mode="sector_nearest", fused=f).select("oid", F.explode("cands.oid").alias("cand"))) for f in (False, True)]
+    assert lists[0] == lists[1]
+    with pytest.raises(ValueError, match="together"):
+        pruning.candidate_shapers(o, k=16, use_hull=False, fused=True)
+
+
+def test_probability_errors(spark, sf):
+    r = registry.queries()["prob_error"](spark, sf).toPandas()
+    assert len(r) == 50 and r["sum_off"].max() <= 20 and r["draw_off"].max() <= 1000
+
+
+def test_upsert_of_odd_sets(spark):
+    """Into and out of a grid of one leaf, the last objects taken out, and nothing changed; also with ids that stay in all leaves."""
+    q = spark.createDataFrame([(k, 1250.0 * k, 8000.0 - 700.0 * k) for k in range(8)], "qid long, qx double, qy double")
+    old = [(k, 100.0 * k, 9000.0, float(k % 3) * 40) for k in range(1, 40)]
+    none = objects(spark, [])
+    c = pruning.candidate_shapers(objects(spark, old), k=8)
+    for page, cases in ((3, slice(4)), (100, slice(1, 2))):
+        g = cellgrid.build(c, page=page, max_level=3)
+        for delta, gone in (([], []), ([(50, 5000.0, 5000.0, 900.0)], []), ([(3, 9999.0, 1.0, 0.0)], [5, 6]), ([(60, 1.0, 1.0, 1.0)], list(range(1, 40))))[cases]:
+            ids = spark.createDataFrame([(i,) for i in gone], "oid long")
+            g2, c2 = cellgrid.upsert(g, c, objects(spark, delta) if delta else none, ids, k=8)
+            changed = {d[0] for d in delta} | set(gone)
+            now = objects(spark, [o for o in old if o[0] not in changed] + delta)
+            assert rows(pnn.with_grid(g2, q).select("qid", "oid")) == rows(pnn.brute(now, q).select("qid", "oid"))
+            assert c2.count() == now.count()

@@ -246,9 +246,19 @@ def _(spark, sf):
     return s.select("user_id", F.unix_timestamp("session_window.start").alias("start_s"), "n")
 
 
-_CHANGES = pnn_ctes("supplier_u", q=f"SELECT event_id AS qid, qx, qy FROM ({_MOVES}) WHERE event_id < 2000") + """, s AS (SELECT qid, string_agg(CAST(oid AS VARCHAR), ',' ORDER BY oid) AS ids FROM a GROUP BY qid),
+def _changes_sql(events: str, key: str = "event_id") -> str:
+    """Answer sets that differ from the user's one before, at the events of ``events``."""
+    return pnn_ctes("supplier_u", q=events) + """, s AS (SELECT qid, string_agg(CAST(oid AS VARCHAR), ',' ORDER BY oid) AS ids FROM a GROUP BY qid),
 e AS (SELECT user_id, event_id, ids, lag(ids) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before FROM s JOIN events ON qid = event_id)
-SELECT user_id, event_id, ids FROM e WHERE before IS NULL OR before <> ids"""
+SELECT user_id, event_id""" + f" AS {key}, ids FROM e WHERE before IS NULL OR before <> ids"
+
+
+_CHANGES = _changes_sql(f"SELECT event_id AS qid, qx, qy FROM ({_MOVES}) WHERE event_id < 2000")
+#: The whole table: what the streams over it give as well.
+ALL_CHANGES = _changes_sql(fx.qpts_sql(None))
+STREAM_CHANGES = _changes_sql(fx.qpts_sql(None), "qid")
+ALL_ANSWERS = pnn_ctes("supplier_u", None) + " SELECT qid, count(*) AS n FROM a GROUP BY qid"
+ALL_HOT = pnn_ctes("supplier_u", None) + " SELECT CAST(epoch(date_trunc('hour', ts)) AS BIGINT) AS start_s, oid, count(*) AS n FROM a JOIN events ON qid = event_id GROUP BY 1, 2"
 
 
 @query("answer_set_changes", _CHANGES)
@@ -267,8 +277,8 @@ def _all_answers(spark, sf):
     return pnn.with_grid(grid(spark, sf, "supplier_u"), fx.qpts(spark, sf, None)).select("qid", "oid")
 
 
-# The two queries with SQL keep its prefix of events; these take the whole table and are checked in tests.
-@query("answer_set_changes_all")
+# ``answer_set_changes`` and ``stream_pnn_batch`` keep their SQL's prefix of events; these take the whole table.
+@query("answer_set_changes_all", ALL_CHANGES)
 def _(spark, sf):
     ids = F.transform(F.sort_array(F.collect_list("oid")), lambda i: i.cast("string"))
     s = _all_answers(spark, sf).groupBy(F.col("qid").alias("event_id")).agg(F.concat_ws(",", ids).alias("ids"))
@@ -277,11 +287,14 @@ def _(spark, sf):
     return e.withColumn("before", before).where("before is null or before <> ids").select("user_id", "event_id", "ids")
 
 
-@query("stream_pnn_all_batch")
+@query("stream_pnn_all_batch", ALL_ANSWERS)
 def _(spark, sf):
     return _all_answers(spark, sf).groupBy("qid").agg(F.count("*").alias("n"))
 
 
-@query("stream_pnn_batch", pnn_ctes("supplier_u", q=f"SELECT event_id AS qid, qx, qy FROM ({_MOVES}) WHERE event_id < 500") + " SELECT qid, count(*) AS n FROM a GROUP BY qid")
+FIRST_ANSWERS = pnn_ctes("supplier_u", q=f"SELECT event_id AS qid, qx, qy FROM ({_MOVES}) WHERE event_id < 500") + " SELECT qid, count(*) AS n FROM a GROUP BY qid"
+
+
+@query("stream_pnn_batch", FIRST_ANSWERS)
 def _(spark, sf):
     return _answers(spark, sf, "supplier_u", 500).groupBy("qid").agg(F.count("*").alias("n"))

@@ -7,6 +7,7 @@ import time
 from pyspark.sql import functions as F
 
 from nnscope.operators import cellgrid, cells, knn, metrics, packed_tree, patterns, pnn, pruning
+from nnscope.plans import relational
 from nnscope.plans.base import K, SMALL, candidates, grid, query, tree
 from nnscope.sources import fixtures as fx
 from nnscope.sources.store import materialise, new_path
@@ -114,28 +115,28 @@ def _(spark, sf):
     return spark.sql("SELECT oid, ix, iy FROM nn_small, LATERAL cover_cells(cx, cy, 300e0, 4)")
 
 
-@query("stream_pnn")
+@query("stream_pnn", relational.FIRST_ANSWERS)
 def _(spark, sf):
     from nnscope.streaming import streams
 
     return streams.answers_once(spark, sf, 500)  # as its batch twin and that one's SQL
 
 
-@query("stream_pnn_all")
+@query("stream_pnn_all", relational.ALL_ANSWERS)
 def _(spark, sf):
     from nnscope.streaming import streams
 
     return streams.answers_once(spark, sf)
 
 
-@query("stream_hot_tumbling")
+@query("stream_hot_tumbling", relational.ALL_HOT)
 def _(spark, sf):
     from nnscope.streaming import streams
 
-    return streams.hot_once(spark, sf)
+    return streams.hot_once(spark, sf).select(F.unix_timestamp("start").alias("start_s"), "oid", "n")
 
 
-@query("stream_set_changes")
+@query("stream_set_changes", relational.STREAM_CHANGES)
 def _(spark, sf):
     from nnscope.streaming import streams
 

@@ -24,7 +24,7 @@ def duck(sf):
     return c
 
 
-LIGHT = "dominated_pairs edge_params edge_kinds cell_radial shapers_sampled answer_sets self_knn anchors halo_pairs hull_pairs zorder_cells overlap_pairs split_fraction pnn_brute pnn_grid pnn_refine pnn_full_clip pnn_rtree pnn_ugrid leaf_superset pnn_prob rtree_leaf_mbr range_circle knn_points prob_range possible_join sql_pnn nn_grouping_sets rect_overlap_join answer_set_changes hot_session pnn_exact_overlap pnn_tiled pnn_sequential pnn_best_first pnn_prob_own_pdf pnn_threshold anchors_all_k mbc_radius_udaf mbc_radius cell_members lattice_partitions reverse_pnn cover_join stored_areas pnn_upsert".split()
+LIGHT = "dominated_pairs edge_params edge_kinds cell_radial shapers_sampled answer_sets self_knn anchors halo_pairs hull_pairs zorder_cells overlap_pairs split_fraction pnn_brute pnn_grid pnn_refine pnn_full_clip pnn_rtree pnn_ugrid leaf_superset pnn_prob rtree_leaf_mbr range_circle knn_points prob_range possible_join sql_pnn nn_grouping_sets rect_overlap_join answer_set_changes hot_session pnn_exact_overlap pnn_tiled pnn_sequential pnn_best_first pnn_prob_own_pdf pnn_threshold anchors_all_k mbc_radius_udaf mbc_radius cell_members lattice_partitions reverse_pnn cover_join stored_areas pnn_upsert answer_set_changes_all stream_pnn_all stream_pnn_all_batch stream_set_changes stream_hot_tumbling".split()
 
 
 @pytest.mark.parametrize("name", LIGHT)

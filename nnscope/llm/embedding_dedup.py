@@ -263,3 +263,22 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
 
 def op6_embedding_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_vectors(table(spark, sf_dir, "embeddings")).withColumnRenamed("id", "vec_id")
+
+
+#: Every pair of vectors compared; reachability by recursion.
+OP6_SQL = """
+WITH RECURSIVE v AS MATERIALIZED (
+  SELECT vec_id, CAST(embedding AS DOUBLE[]) AS x FROM embeddings
+  WHERE vec_id IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda c: c IS NULL OR NOT isfinite(c))) = 0
+    AND len(list_filter(embedding, lambda c: c <> 0)) > 0),
+e AS MATERIALIZED (
+  SELECT a.vec_id AS a, b.vec_id AS b FROM v a JOIN v b ON a.vec_id < b.vec_id AND len(a.x) = len(b.x)
+  WHERE list_cosine_similarity(a.x, b.x) >= 0.95),
+g AS MATERIALIZED (SELECT a, b FROM e UNION ALL SELECT b, a FROM e),
+r AS (SELECT a, b FROM g UNION SELECT r.a, g.b FROM r JOIN g ON r.b = g.a),
+c AS (SELECT a AS vec_id, min(least(a, b)) AS least_id FROM r GROUP BY a),
+n AS (SELECT a AS vec_id, count(*) AS n_links FROM g GROUP BY a)
+SELECT d.vec_id, coalesce(n_links, 0) AS n_links, coalesce(least_id, d.vec_id) AS component_id,
+       coalesce(coalesce(least_id, d.vec_id) = d.vec_id, TRUE) AS kept
+FROM embeddings d LEFT JOIN n ON d.vec_id = n.vec_id LEFT JOIN c ON d.vec_id = c.vec_id
+"""

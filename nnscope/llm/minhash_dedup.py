@@ -292,3 +292,27 @@ def one_of_each(docs: DataFrame, percent: int = 80) -> DataFrame:
 def op7_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = near_duplicates(table(spark, sf_dir, "documents"), percent=85)
     return found.withColumnRenamed("id", "doc_id")
+
+
+#: Every pair of texts that share a shingle, compared on their full sets; reachability by recursion.
+OP7_SQL = r"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws
+  FROM documents),
+s AS (
+  SELECT doc_id, list_distinct(CASE WHEN len(ws) = 0 THEN []
+                                    WHEN len(ws) < 5 THEN [array_to_string(ws, ' ')]
+                                    ELSE list_transform(range(1, len(ws) - 3), lambda i: array_to_string(ws[i : i + 4], ' ')) END) AS shingles
+  FROM w),
+x AS MATERIALIZED (SELECT doc_id, len(shingles) AS n, unnest(shingles) AS shingle FROM s WHERE doc_id IS NOT NULL),
+p AS (
+  SELECT a.doc_id AS a, b.doc_id AS b, any_value(a.n) AS na, any_value(b.n) AS nb, count(*) AS common
+  FROM x a JOIN x b ON a.shingle = b.shingle AND a.doc_id < b.doc_id GROUP BY ALL),
+e AS MATERIALIZED (SELECT a, b FROM p WHERE 100 * common >= 85 * (na + nb - common)),
+g AS MATERIALIZED (SELECT a, b FROM e UNION ALL SELECT b, a FROM e),
+r AS (SELECT a, b FROM g UNION SELECT r.a, g.b FROM r JOIN g ON r.b = g.a),
+c AS (SELECT a AS doc_id, min(least(a, b)) AS least_id FROM r GROUP BY a)
+SELECT s.doc_id, CAST(len(shingles) AS BIGINT) AS n_shingles, coalesce(least_id, s.doc_id) AS component_id,
+       coalesce(coalesce(least_id, s.doc_id) = s.doc_id, TRUE) AS kept
+FROM s LEFT JOIN c ON s.doc_id = c.doc_id
+"""

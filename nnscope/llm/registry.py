@@ -21,4 +21,4 @@ def queries():
 
 
 def oracle_sql():
-    return {"op1_mix_sources": mixing.OP1_SQL}
+    return {"op1_mix_sources": mixing.OP1_SQL, "op6_embedding_near_duplicates": embedding_dedup.OP6_SQL, "op7_near_duplicates": minhash_dedup.OP7_SQL}

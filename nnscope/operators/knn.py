@@ -1,4 +1,4 @@
-"""Nearest objects of points, through buckets four times as wide for what is not settled."""
+"""Nearest objects of points through buckets, wider ones for points that find too few."""
 
 from __future__ import annotations
 
@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from nnscope.functions.exprs import dist_max, dist_min
-from nnscope.operators.spatial import bucket, near_width
+from nnscope.operators.spatial import bucket, distance_join, near_width
 from nnscope.sources.schema import DOMAIN, Domain
 from nnscope.sources.store import materialise
 
@@ -23,28 +23,35 @@ def nearest(points: DataFrame, uobj: DataFrame, k: int, domain: Domain = DOMAIN,
     """The ``k`` objects of each point (qid, qx, qy) of least ``dist_min``, ties by id: ``qid, oid, cx, cy, r, dmin, rank``.
 
     A width settles a point if its k-th distance is below the width less the
-    largest radius: every object outside the nine buckets is farther. Others go
-    on with four times the width; what is settled is written, so each pass reads
-    only the points still open. With ``skip_self`` a point's own id is left out.
+    largest radius: every object outside the nine buckets is farther. A point
+    that found ``k`` objects, but farther ones, needs no wider buckets: its
+    answers lie within that distance. Only points with fewer go on with four
+    times the width; what is settled is written, so each pass reads only the
+    points still open. With ``skip_self`` a point's own id is left out.
     """
     top = uobj.agg(F.max("r")).first()[0] or 0.0
     width, done, open_ = near_width(uobj, "cx", "cy", max(k / 4, 1)), None, points
     rank = Window.partitionBy("qid").orderBy("dmin", "oid")
     width = max(width, 2 * top, domain.side / 1024)
-    while True:
-        last = width >= 2 * domain.side
-        pairs = _ring(open_, uobj, width)
+
+    def best(pairs: DataFrame) -> DataFrame:
         if skip_self:
             pairs = pairs.where("qid <> oid")
-        found = pairs.withColumn("dmin", dist_min(F.col("cx"), F.col("cy"), F.col("r"), F.col("qx"), F.col("qy"))).withColumn("rank", F.row_number().over(rank)).where(F.col("rank") <= k)
-        found = materialise(found.select("qid", "oid", "cx", "cy", "r", "dmin", "rank"))
-        if last:
+        dmin = dist_min(F.col("cx"), F.col("cy"), F.col("r"), F.col("qx"), F.col("qy"))
+        found = pairs.withColumn("dmin", dmin).withColumn("rank", F.row_number().over(rank)).where(F.col("rank") <= k)
+        return materialise(found.select("qid", "oid", "cx", "cy", "r", "dmin", "rank"))
+
+    while True:
+        found = best(_ring(open_, uobj, width))
+        if width >= 2 * domain.side:
             return found if done is None else done.unionByName(found)
-        settled = found.groupBy("qid").agg(F.count("*").alias("n"), F.max("dmin").alias("far")).where((F.col("n") == k) & (F.col("far") <= width - top)).select("qid")
-        settled = materialise(settled)
-        part = found.join(settled, "qid", "left_semi")
+        full = materialise(found.groupBy("qid").agg(F.count("*").alias("n"), F.max("dmin").alias("far")).where(F.col("n") == k).select("qid", "far"))
+        near, wide = full.where(F.col("far") <= width - top), full.where(F.col("far") > width - top)
+        part = found.join(near.select("qid"), "qid", "left_semi")
+        reach = (F.col("far") + top) * (1 + 1e-9)
+        part = part.unionByName(best(distance_join(open_.select("qid", "qx", "qy").join(wide, "qid"), uobj, reach, "qx", "qy", "cx", "cy", width)))
         done = part if done is None else done.unionByName(part)
-        open_ = materialise(open_.join(settled, "qid", "left_anti"))
+        open_ = materialise(open_.join(full.select("qid"), "qid", "left_anti"))
         if open_.isEmpty():
             return done
         width *= 4

@@ -239,3 +239,16 @@ def test_upsert_of_odd_sets(spark):
             now = objects(spark, [o for o in old if o[0] not in changed] + delta)
             assert rows(pnn.with_grid(g2, q).select("qid", "oid")) == rows(pnn.brute(now, q).select("qid", "oid"))
             assert c2.count() == now.count()
+
+
+def test_nearest_in_clusters_equals_brute(spark):
+    """Points in and far from a dense cluster: settled at once, by the distance found, and after widening."""
+    g = np.random.default_rng(8)
+    at = np.vstack((5000 + 60 * g.normal(size=(300, 2)), g.uniform(0, 10000, size=(40, 2)), [[1, 1], [9999, 9999]]))
+    data = [(i, float(x), float(y), float(i % 4) * 10) for i, (x, y) in enumerate(at)]
+    got = {}
+    for r in knn.self_knn(objects(spark, data), 12).collect():
+        got.setdefault(r["oid"], {})[r["rank"]] = r["cand"]
+    for i, x, y, _ in data:
+        near = sorted((max(float(np.hypot(a - x, b - y)) - r, 0.0), j) for j, a, b, r in data if j != i)[:12]
+        assert [got[i][k] for k in range(1, 13)] == [j for _, j in near]

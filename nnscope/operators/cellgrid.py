@@ -9,14 +9,18 @@ reaches the driver is one row per frontier node, bounded by the node budget.
 from __future__ import annotations
 
 from dataclasses import dataclass
+from math import ceil, log
 
-import pandas as pd
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from nnscope.functions import zorder
 from nnscope.functions.exprs import of, square_in_zone
 from nnscope.operators import cells, knn, pruning
+from nnscope.operators.spatial import dealt
 from nnscope.sources.schema import DOMAIN, Domain, check_uobj
 from nnscope.sources.store import materialise
 
@@ -49,46 +53,103 @@ def split_counts(frontier: DataFrame, domain: Domain = DOMAIN) -> DataFrame:
     return rows.where(meets[0])
 
 
-def theta(counts: pd.DataFrame) -> pd.DataFrame:
-    """Split fraction of each node: its least child's entries over its own."""
-    full = counts.groupby("node")["n"].agg(["min", "count"])
-    return full["min"].where(full["count"] == 4, 0)
+def _met(me, others: np.ndarray, nodes: np.ndarray, level: int, levels: int, domain: Domain) -> tuple[list[np.ndarray], list[int]]:
+    """Nodes of the next ``levels`` levels below ``nodes`` that no one of ``others`` (rows x, y, r) rules out for an object."""
+    z, out, at = nodes - (1 << 2 * level), [], []
+    ix, iy = (sum(((z >> 2 * b + axis) & 1) << b for b in range(level)) + 0 * z for axis in (0, 1))
+    x, y, r = me
+    cx, cy, cr = others.T
+    for below in range(level + 1, level + levels + 1):
+        k = np.arange(4)
+        nodes = (nodes[:, None] * 4 + k).ravel()
+        ix, iy = (2 * ix[:, None] + (k & 1)).ravel(), (2 * iy[:, None] + (k >> 1)).ravel()
+        side = domain.side / 2.0**below
+        x0, y0 = domain.x0 + ix * side, domain.y0 + iy * side
+        ruled = np.ones((len(nodes), len(others)), bool)
+        for qx, qy in ((x0, y0), (x0 + side, y0), (x0, y0 + side), (x0 + side, y0 + side)):
+            own = np.maximum(np.sqrt((qx - x) * (qx - x) + (qy - y) * (qy - y)) - r, 0.0)
+            dx, dy = qx[:, None] - cx, qy[:, None] - cy
+            ruled &= own[:, None] > np.sqrt(dx * dx + dy * dy) + cr
+        stay = ~ruled.any(axis=1)
+        nodes, ix, iy = nodes[stay], ix[stay], iy[stay]
+        out.append(nodes)
+        at += [below] * len(nodes)
+    return out, at
+
+
+def descended_by(rows: DataFrame, level: int, levels: int, domain: Domain = DOMAIN) -> DataFrame:
+    """``node, level, oid, cx, cy, r`` of every node met in the next levels below ``starts`` (nodes of ``level``), in one pass over the candidates."""
+
+    def run(batches):
+        for b in batches:
+            oid, x, y, r = (b.column(c).to_numpy() for c in ("oid", "cx", "cy", "r"))
+            cands, starts = b.column("cands"), b.column("starts")
+            flat = cands.flatten()
+            other = np.column_stack([flat.field(c).to_numpy() for c in ("cx", "cy", "r")]).reshape(-1, 3)
+            begin = lambda a: np.concatenate(([0], np.cumsum(pc.list_value_length(a).to_numpy(zero_copy_only=False)))).astype(int)
+            c, s, below = begin(cands), begin(starts), starts.flatten().to_numpy()
+            nodes, at, many = [np.zeros(0, np.int64)], [], []
+            for i in range(len(oid)):
+                found, depths = _met((x[i], y[i], r[i]), other[c[i] : c[i + 1]], below[s[i] : s[i + 1]], level, levels, domain)
+                nodes += found
+                at += depths
+                many.append(len(depths))
+            each = np.repeat(np.arange(len(oid)), many)
+            yield pa.RecordBatch.from_pydict({"node": np.concatenate(nodes), "level": np.array(at, np.int32), "oid": oid[each], "cx": x[each], "cy": y[each], "r": r[each]})
+
+    return rows.select("oid", "cx", "cy", "r", "cands", "starts").mapInArrow(run, "node long, level int, oid long, cx double, cy double, r double")
 
 
 def build(rows: DataFrame, domain: Domain = DOMAIN, page: int = 100, max_nonleaf: int = 4000, t_split: float = 1.0, max_level: int = 12) -> Grid:
-    """Grid over ``oid, cx, cy, r, cands``.
+    """Grid over ``oid, cx, cy, r, cands``, a written table.
 
     A node splits if it holds more than a page, its split fraction is below
     ``t_split`` and the budget of inner nodes allows; the fullest go first, ties
-    by node. Levels end at ``max_level``, 16 at most.
+    by node. Levels end at ``max_level``, 16 at most. Candidates are read once
+    for as many levels as budget and objects suggest and once more for every
+    two levels that full nodes go on for; only nodes and ids are written.
     """
     if not 0 <= max_level <= DEEPEST:
         raise ValueError(f"max_level is {DEEPEST} at most, as a node's coordinates have that many bits")
-    keep = ["node", "level", "oid", "cx", "cy", "r"]
-    frontier = materialise(rows.select(F.lit(1).cast("long").alias("node"), F.lit(0).alias("level"), "oid", "cx", "cy", "r", "cands"))
-    size = {1: frontier.count()}
-    done: DataFrame | None = None
+    spark, keep = rows.sparkSession, ["node", "level", "oid", "cx", "cy", "r"]
+    total = rows.count()
+    levels = lambda n: max(1, ceil(log(max(n, 1), 4)))
+    met = rows.select(F.lit(1).cast("long").alias("node"), F.lit(0).alias("level"), "oid", "cx", "cy", "r")
+    last, deepest = met, 0
+    sizes: list[dict[int, int]] = [{1: total}]
     inner = level = 0
+    frontier, leaves = {1}, []
     while True:
-        full = [n for n, c in size.items() if c > page]
+        size = sizes[level]
+        full = [n for n in frontier if size[n] > page]
         chosen: list[int] = []
         if full and level < max_level and inner < max_nonleaf:
-            dealt = materialise(split_counts(frontier.where(F.col("node").isin(full)), domain))
-            counts = dealt.groupBy("node", "child").agg(F.count("*").alias("n")).toPandas()
-            fraction = theta(counts) / pd.Series(size).reindex(theta(counts).index)
-            chosen = sorted((n for n in full if fraction.get(n, 0.0) < t_split), key=lambda n: (-size[n], n))[: max_nonleaf - inner]
-        # What stays and what goes on are filters of written tables, so a level costs one write and one count.
-        stay = (frontier.where(~F.col("node").isin(chosen)) if chosen else frontier).select(keep)
-        done = stay if done is None else done.unionByName(stay)
+            if level == deepest:
+                more = 2 if level else min(levels(total / page) + 1, levels(3 * max_nonleaf + 1))
+                more = min(more, max_level - level)
+                if level:
+                    wanted = F.broadcast(spark.createDataFrame([(n,) for n in full], "node long"))
+                    starts = last.where(F.col("level") == level).join(wanted, "node", "left_semi").groupBy("oid").agg(F.collect_list("node").alias("starts"))
+                    at = rows.join(dealt(starts), "oid")
+                else:
+                    at = rows.withColumn("starts", F.array(F.lit(1).cast("long")))
+                last = materialise(descended_by(at, level, more, domain))
+                met, deepest = met.unionByName(last), level + more
+                sizes += [{} for _ in range(more)]
+                for lv, node, n in last.groupBy("level", "node").agg(F.count("*").alias("n")).collect():
+                    sizes[lv][node] = n
+            below = sizes[level + 1]
+            least = lambda n: min(below.get(4 * n + k, 0) for k in range(4))
+            chosen = sorted((n for n in full if least(n) / size[n] < t_split), key=lambda n: (-size[n], n))[: max_nonleaf - inner]
+        leaves += list(frontier.difference(chosen))
         if not chosen:
             break
         inner += len(chosen)
         level += 1
         # A child without entries has no leaf: no point can lie in it, as every point has an answer.
-        split = set(chosen)
-        size = {int(c): int(n) for p, c, n in counts.itertuples(index=False) if p in split}
-        frontier = dealt.where(F.col("node").isin(chosen)).select(F.col("child").alias("node"), (F.col("level") + 1).alias("level"), "oid", "cx", "cy", "r", "cands")
-    return finished(done, domain, inner, page)
+        frontier = {c for n in chosen for c in range(4 * n, 4 * n + 4) if c in below}
+    done = met.join(F.broadcast(spark.createDataFrame([(n,) for n in leaves], "node long")), "node", "left_semi")
+    return finished(done.select(keep), domain, inner, page)
 
 
 def finished(done: DataFrame, domain: Domain, inner: int, page: int) -> Grid:

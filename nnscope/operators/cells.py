@@ -7,9 +7,10 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from nnscope.functions import kernels
-from nnscope.operators import knn
+from nnscope.operators import knn, pruning, tilewise
 from nnscope.operators.pruning import NEIGHBOUR, _rows
 from nnscope.sources.schema import DOMAIN, Domain
+from nnscope.sources.store import materialise
 
 ARCS = "array<struct<phi_lo:double,phi_hi:double,owner:long,a:double,b:double,k:double>>"
 #: Objects that the quadratic builds take.
@@ -72,6 +73,15 @@ def measure(cells: DataFrame) -> DataFrame:
     return cells.select("oid", "cx", "cy", "arcs").mapInPandas(run, "oid long, area double, reach double, arcs_n int")
 
 
+def measured(uobj: DataFrame, domain: Domain = DOMAIN, k: int = 300) -> DataFrame:
+    """``measure(envelope(candidate_shapers(...)))`` of all objects, with neither candidates nor arcs written: a tile finds and uses them."""
+    out = materialise(tilewise.measures(uobj, k, domain))
+    done = out.where(F.col("lacks") == tilewise.DONE).select("oid", "area", "reach", "arcs_n")
+    if out.where(F.col("lacks") != tilewise.DONE).isEmpty():
+        return done
+    return done.unionByName(measure(envelope(pruning.open_lists(uobj, out, domain, k), domain)))
+
+
 def meeting(rows: DataFrame) -> DataFrame:
     """Rows (``cx, cy, arcs, x0, y0, side`` and others) whose exact cell meets the square."""
     names = [c for c in rows.columns if c != "arcs"]

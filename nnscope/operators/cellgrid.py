@@ -8,6 +8,7 @@ reaches the driver is one row per frontier node, bounded by the node budget.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 from math import ceil, log
 
@@ -17,9 +18,9 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from nnscope.functions import zorder
+from nnscope.functions import kernels, zorder
 from nnscope.functions.exprs import of, square_in_zone
-from nnscope.operators import cells, knn, pruning
+from nnscope.operators import cells, knn, pruning, tilewise
 from nnscope.operators.spatial import dealt
 from nnscope.sources.schema import DOMAIN, Domain, check_uobj
 from nnscope.sources.store import materialise
@@ -53,30 +54,6 @@ def split_counts(frontier: DataFrame, domain: Domain = DOMAIN) -> DataFrame:
     return rows.where(meets[0])
 
 
-def _met(me, others: np.ndarray, nodes: np.ndarray, level: int, levels: int, domain: Domain) -> tuple[list[np.ndarray], list[int]]:
-    """Nodes of the next ``levels`` levels below ``nodes`` that no one of ``others`` (rows x, y, r) rules out for an object."""
-    z, out, at = nodes - (1 << 2 * level), [], []
-    ix, iy = (sum(((z >> 2 * b + axis) & 1) << b for b in range(level)) + 0 * z for axis in (0, 1))
-    x, y, r = me
-    cx, cy, cr = others.T
-    for below in range(level + 1, level + levels + 1):
-        k = np.arange(4)
-        nodes = (nodes[:, None] * 4 + k).ravel()
-        ix, iy = (2 * ix[:, None] + (k & 1)).ravel(), (2 * iy[:, None] + (k >> 1)).ravel()
-        side = domain.side / 2.0**below
-        x0, y0 = domain.x0 + ix * side, domain.y0 + iy * side
-        ruled = np.ones((len(nodes), len(others)), bool)
-        for qx, qy in ((x0, y0), (x0 + side, y0), (x0, y0 + side), (x0 + side, y0 + side)):
-            own = np.maximum(np.sqrt((qx - x) * (qx - x) + (qy - y) * (qy - y)) - r, 0.0)
-            dx, dy = qx[:, None] - cx, qy[:, None] - cy
-            ruled &= own[:, None] > np.sqrt(dx * dx + dy * dy) + cr
-        stay = ~ruled.any(axis=1)
-        nodes, ix, iy = nodes[stay], ix[stay], iy[stay]
-        out.append(nodes)
-        at += [below] * len(nodes)
-    return out, at
-
-
 def descended_by(rows: DataFrame, level: int, levels: int, domain: Domain = DOMAIN) -> DataFrame:
     """``node, level, oid, cx, cy, r`` of every node met in the next levels below ``starts`` (nodes of ``level``), in one pass over the candidates."""
 
@@ -87,15 +64,8 @@ def descended_by(rows: DataFrame, level: int, levels: int, domain: Domain = DOMA
             flat = cands.flatten()
             other = np.column_stack([flat.field(c).to_numpy() for c in ("cx", "cy", "r")]).reshape(-1, 3)
             begin = lambda a: np.concatenate(([0], np.cumsum(pc.list_value_length(a).to_numpy(zero_copy_only=False)))).astype(int)
-            c, s, below = begin(cands), begin(starts), starts.flatten().to_numpy()
-            nodes, at, many = [np.zeros(0, np.int64)], [], []
-            for i in range(len(oid)):
-                found, depths = _met((x[i], y[i], r[i]), other[c[i] : c[i + 1]], below[s[i] : s[i + 1]], level, levels, domain)
-                nodes += found
-                at += depths
-                many.append(len(depths))
-            each = np.repeat(np.arange(len(oid)), many)
-            yield pa.RecordBatch.from_pydict({"node": np.concatenate(nodes), "level": np.array(at, np.int32), "oid": oid[each], "cx": x[each], "cy": y[each], "r": r[each]})
+            who, nodes, at = kernels.nodes_met(np.column_stack((x, y, r)), begin(cands), other, np.repeat(np.arange(len(oid)), np.diff(begin(starts))), starts.flatten().to_numpy(), level, levels, domain)
+            yield pa.RecordBatch.from_pydict({"node": nodes, "level": at, "oid": oid[who], "cx": x[who], "cy": y[who], "r": r[who]})
 
     return rows.select("oid", "cx", "cy", "r", "cands", "starts").mapInArrow(run, "node long, level int, oid long, cx double, cy double, r double")
 
@@ -109,12 +79,40 @@ def build(rows: DataFrame, domain: Domain = DOMAIN, page: int = 100, max_nonleaf
     for as many levels as budget and objects suggest and once more for every
     two levels that full nodes go on for; only nodes and ids are written.
     """
+    return _built(rows, lambda levels: materialise(descended_by(rooted(rows), 0, levels, domain)), lambda: rows, domain, page, max_nonleaf, t_split, max_level)
+
+
+def build_by_tiles(uobj: DataFrame, domain: Domain = DOMAIN, k: int = 300, lists: Callable[[], DataFrame] | None = None, page: int = 100, max_nonleaf: int = 4000, t_split: float = 1.0, max_level: int = 12) -> Grid:
+    """The grid that ``build`` makes of ``candidate_shapers`` of the ``k`` nearest, without writing candidates: the tiles that find them deal the objects to nodes.
+
+    Only if full nodes go on below the first levels does it take candidates, from ``lists`` if given.
+    """
+    lists = lists or (lambda: pruning.candidate_shapers(uobj, domain, k))
+    return _built(uobj, lambda levels: nodes_by_tiles(uobj, k, levels, domain), lists, domain, page, max_nonleaf, t_split, max_level)
+
+
+def rooted(rows: DataFrame) -> DataFrame:
+    return rows.withColumn("starts", F.array(F.lit(1).cast("long")))
+
+
+def nodes_by_tiles(uobj: DataFrame, k: int, levels: int, domain: Domain = DOMAIN) -> DataFrame:
+    """``descended_by`` of the candidates of the ``k`` nearest, from the root, in the tiles that find them; what these leave open takes its candidates by the joins."""
+    out = materialise(tilewise.nodes(uobj, k, levels, domain))
+    done, open_ = out.where(F.col("lacks") == tilewise.DONE).select("node", "level", "oid", "cx", "cy", "r"), out.where(F.col("lacks") != tilewise.DONE)
+    if open_.isEmpty():
+        return done
+    rest = materialise(pruning.open_lists(uobj, open_, domain, k))
+    return done.unionByName(materialise(descended_by(rooted(rest), 0, levels, domain)))
+
+
+def _built(objects: DataFrame, first: Callable[[int], DataFrame], lists: Callable[[], DataFrame], domain: Domain, page: int, max_nonleaf: int, t_split: float, max_level: int) -> Grid:
+    """The grid of ``build``: ``first`` gives the nodes met in that many levels below the root, ``lists`` the candidates for those further down."""
     if not 0 <= max_level <= DEEPEST:
         raise ValueError(f"max_level is {DEEPEST} at most, as a node's coordinates have that many bits")
-    spark, keep = rows.sparkSession, ["node", "level", "oid", "cx", "cy", "r"]
-    total = rows.count()
+    spark, keep = objects.sparkSession, ["node", "level", "oid", "cx", "cy", "r"]
+    total = objects.count()
     levels = lambda n: max(1, ceil(log(max(n, 1), 4)))
-    met = rows.select(F.lit(1).cast("long").alias("node"), F.lit(0).alias("level"), "oid", "cx", "cy", "r")
+    met = objects.select(F.lit(1).cast("long").alias("node"), F.lit(0).alias("level"), "oid", "cx", "cy", "r")
     last, deepest = met, 0
     sizes: list[dict[int, int]] = [{1: total}]
     inner = level = 0
@@ -130,10 +128,9 @@ def build(rows: DataFrame, domain: Domain = DOMAIN, page: int = 100, max_nonleaf
                 if level:
                     wanted = F.broadcast(spark.createDataFrame([(n,) for n in full], "node long"))
                     starts = last.where(F.col("level") == level).join(wanted, "node", "left_semi").groupBy("oid").agg(F.collect_list("node").alias("starts"))
-                    at = rows.join(dealt(starts), "oid")
+                    last = materialise(descended_by(lists().join(dealt(starts), "oid"), level, more, domain))
                 else:
-                    at = rows.withColumn("starts", F.array(F.lit(1).cast("long")))
-                last = materialise(descended_by(at, level, more, domain))
+                    last = first(more)
                 met, deepest = met.unionByName(last), level + more
                 sizes += [{} for _ in range(more)]
                 for lv, node, n in last.groupBy("level", "node").agg(F.count("*").alias("n")).collect():
@@ -169,6 +166,8 @@ def build_index(uobj: DataFrame, method: str = "prune_only", domain: Domain = DO
     check_uobj(uobj, domain)
     if overlap not in ("corners", "exact") or (overlap == "exact" and method != "full_clip"):
         raise ValueError("overlap is corners, or exact with full_clip")
+    if method == "prune_only" and anchor_mode == "all_k":
+        return build_by_tiles(uobj, domain, k, **grid)
     if method == "prune_only":
         return build(pruning.candidate_shapers(uobj, domain, k, anchor_mode), domain, **grid)
     if method == "refine":

@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -39,9 +42,37 @@ def _cells(rows: DataFrame, kernel, domain: Domain) -> DataFrame:
     return rows.select("oid", "cx", "cy", "r", "cands").mapInPandas(run, f"oid long, cx double, cy double, r double, arcs {ARCS}")
 
 
+def _begin(lists: pa.Array) -> np.ndarray:
+    return np.concatenate(([0], np.cumsum(pc.list_value_length(lists).to_numpy(zero_copy_only=False)))).astype(int)
+
+
+def _fields(flat: pa.Array, *names: str) -> list[np.ndarray]:
+    return [flat.field(flat.type.get_field_index(n)).to_numpy(zero_copy_only=False) for n in names]
+
+
 def envelope(rows: DataFrame, domain: Domain = DOMAIN) -> DataFrame:
-    """Cells of ``oid, cx, cy, r, cands`` as upper envelopes; owners -1 to -4 are the domain's sides."""
-    return _cells(rows, kernels.cell, domain)
+    """Cells of ``oid, cx, cy, r, cands`` as upper envelopes; owners -1 to -4 are the domain's sides.
+
+    Lists stay flat arrays: as Python rows those of one batch filled an executor.
+    """
+
+    def run(batches):
+        for b in batches:
+            flat, begin = b.column("cands").flatten(), _begin(b.column("cands"))
+            me = np.column_stack([b.column(c).to_numpy() for c in ("cx", "cy", "r")])
+            for p in kernels.parts_of(begin, 10 * kernels.EDGES_AT_ONCE):
+                own = flat.slice(begin[p.start], begin[p.stop] - begin[p.start])
+                ids, x, y, r = _fields(own, "oid", "cx", "cy", "r")
+                arcs = kernels.envelopes(me[p], begin[p.start : p.stop + 1] - begin[p.start], np.column_stack((x, y, r)).reshape(-1, 3), domain)
+                owner = arcs.owner.copy()
+                owner[arcs.owner >= 0] = ids[arcs.owner[arcs.owner >= 0]]
+                parts = {"phi_lo": arcs.lo, "phi_hi": arcs.hi, "owner": owner} | {c: arcs.t[:, i].copy() for i, c in enumerate("abk")}
+                ends = np.append(arcs.first, len(arcs.of)).astype(np.int32)
+                lists = pa.ListArray.from_arrays(pa.array(ends), pa.StructArray.from_arrays([pa.array(v) for v in parts.values()], names=list(parts)))
+                mine = b.slice(p.start, p.stop - p.start)
+                yield pa.RecordBatch.from_arrays([mine.column(c) for c in ("oid", "cx", "cy", "r")] + [lists], names=["oid", "cx", "cy", "r", "arcs"])
+
+    return rows.select("oid", "cx", "cy", "r", "cands").mapInArrow(run, f"oid long, cx double, cy double, r double, arcs {ARCS}")
 
 
 def full_clip(uobj: DataFrame, domain: Domain = DOMAIN, solver: str = "focal", most: int = MOST_OBJECTS) -> DataFrame:
@@ -59,18 +90,15 @@ def shapers(cells: DataFrame) -> DataFrame:
 
 def measure(cells: DataFrame) -> DataFrame:
     """``oid, area, reach, arcs_n`` of every cell."""
-    import numpy as np
-
     def run(batches):
         for b in batches:
-            rows = []
-            for x, y, arcs in zip(b["cx"], b["cy"], b["arcs"]):
-                t = [(a["phi_lo"], a["phi_hi"], a["owner"], a["a"], a["b"], a["k"]) for a in arcs]
-                v = kernels.corners((x, y), t)
-                rows.append((kernels.area(t), float(np.hypot(v[:, 0] - x, v[:, 1] - y).max()), len(t)))
-            yield pd.DataFrame({"oid": b["oid"], "area": [r[0] for r in rows], "reach": [r[1] for r in rows], "arcs_n": [r[2] for r in rows]})
-
-    return cells.select("oid", "cx", "cy", "arcs").mapInPandas(run, "oid long, area double, reach double, arcs_n int")
+            flat, begin = b.column("arcs").flatten(), _begin(b.column("arcs"))
+            lo, hi, owner, *t = _fields(flat, "phi_lo", "phi_hi", "owner", "a", "b", "k")
+            me = np.column_stack([b.column(c).to_numpy() for c in ("cx", "cy")])
+            arcs = kernels.Arcs(np.repeat(np.arange(b.num_rows), np.diff(begin)), lo, hi, owner, np.column_stack(t).reshape(-1, 3))
+            yield pa.RecordBatch.from_pydict({"oid": b.column("oid"), "area": arcs.areas(), "reach": arcs.reach(me), "arcs_n": arcs.n.astype(np.int32)})
+
+    return cells.select("oid", "cx", "cy", "arcs").mapInArrow(run, "oid long, area double, reach double, arcs_n int")
 
 
 def measured(uobj: DataFrame, domain: Domain = DOMAIN, k: int = 300) -> DataFrame:

@@ -82,26 +82,50 @@ def build(rows: DataFrame, domain: Domain = DOMAIN, page: int = 100, max_nonleaf
     return _built(rows, lambda levels: materialise(descended_by(rooted(rows), 0, levels, domain)), lambda: rows, domain, page, max_nonleaf, t_split, max_level)
 
 
-def build_by_tiles(uobj: DataFrame, domain: Domain = DOMAIN, k: int = 300, lists: Callable[[], DataFrame] | None = None, page: int = 100, max_nonleaf: int = 4000, t_split: float = 1.0, max_level: int = 12) -> Grid:
+def build_by_tiles(uobj: DataFrame, domain: Domain = DOMAIN, k: int = 300, lists: Callable[[], DataFrame] | None = None, refine: bool = False, page: int = 100, max_nonleaf: int = 4000, t_split: float = 1.0, max_level: int = 12) -> Grid:
     """The grid that ``build`` makes of ``candidate_shapers`` of the ``k`` nearest, without writing candidates: the tiles that find them deal the objects to nodes.
 
-    Only if full nodes go on below the first levels does it take candidates, from ``lists`` if given.
+    With ``refine`` it is the grid of their ``exact_shapers``. Only if full nodes go on below the first levels does it
+    take candidates, from ``lists`` if given.
     """
-    lists = lists or (lambda: pruning.candidate_shapers(uobj, domain, k))
-    return _built(uobj, lambda levels: nodes_by_tiles(uobj, k, levels, domain), lists, domain, page, max_nonleaf, t_split, max_level)
+    cands = lists or (lambda: pruning.candidate_shapers(uobj, domain, k))
+    below = (lambda: exact_shapers(cands(), domain)) if refine else cands
+    return _built(uobj, lambda levels: nodes_by_tiles(uobj, k, levels, domain, refine), below, domain, page, max_nonleaf, t_split, max_level)
+
+
+def build_with_areas(uobj: DataFrame, domain: Domain = DOMAIN, k: int = 300, lists: Callable[[], DataFrame] | None = None, page: int = 100, max_nonleaf: int = 4000, t_split: float = 1.0, max_level: int = 12) -> tuple[Grid, DataFrame]:
+    """The grid of ``build_by_tiles`` and the areas (``oid, area``) of all exact cells, found in the same tiles."""
+    areas: list[DataFrame] = []
+
+    def first(levels: int) -> DataFrame:
+        out = materialise(tilewise.nodes(uobj, k, levels, domain, measure=True))
+        done, open_ = out.where(F.col("lacks") == tilewise.DONE), out.where(F.col("lacks") != tilewise.DONE)
+        areas.append(done.where("level = 0").select("oid", "area"))
+        met = done.where("level > 0").select("node", "level", "oid", "cx", "cy", "r")
+        if open_.isEmpty():
+            return met
+        rest = materialise(pruning.open_lists(uobj, open_, domain, k))
+        areas.append(cells.measure(cells.envelope(rest, domain)).select("oid", "area"))
+        return met.unionByName(materialise(descended_by(rooted(rest), 0, levels, domain)))
+
+    grid = _built(uobj, first, lists or (lambda: pruning.candidate_shapers(uobj, domain, k)), domain, page, max_nonleaf, t_split, max_level)
+    if not areas:  # a grid of one leaf
+        areas.append(cells.measured(uobj, domain, k).select("oid", "area"))
+    return grid, areas[0] if len(areas) == 1 else areas[0].unionByName(areas[1])
 
 
 def rooted(rows: DataFrame) -> DataFrame:
     return rows.withColumn("starts", F.array(F.lit(1).cast("long")))
 
 
-def nodes_by_tiles(uobj: DataFrame, k: int, levels: int, domain: Domain = DOMAIN) -> DataFrame:
-    """``descended_by`` of the candidates of the ``k`` nearest, from the root, in the tiles that find them; what these leave open takes its candidates by the joins."""
-    out = materialise(tilewise.nodes(uobj, k, levels, domain))
+def nodes_by_tiles(uobj: DataFrame, k: int, levels: int, domain: Domain = DOMAIN, refine: bool = False) -> DataFrame:
+    """``descended_by`` of the candidates of the ``k`` nearest (``refine``: of their exact shapers), from the root, in the tiles that find them; what these leave open takes its candidates by the joins."""
+    out = materialise(tilewise.nodes(uobj, k, levels, domain, shapers=refine))
     done, open_ = out.where(F.col("lacks") == tilewise.DONE).select("node", "level", "oid", "cx", "cy", "r"), out.where(F.col("lacks") != tilewise.DONE)
     if open_.isEmpty():
         return done
-    rest = materialise(pruning.open_lists(uobj, open_, domain, k))
+    rest = pruning.open_lists(uobj, open_, domain, k)
+    rest = exact_shapers(materialise(rest), domain) if refine else materialise(rest)
     return done.unionByName(materialise(descended_by(rooted(rest), 0, levels, domain)))
 
 
@@ -166,8 +190,8 @@ def build_index(uobj: DataFrame, method: str = "prune_only", domain: Domain = DO
     check_uobj(uobj, domain)
     if overlap not in ("corners", "exact") or (overlap == "exact" and method != "full_clip"):
         raise ValueError("overlap is corners, or exact with full_clip")
-    if method == "prune_only" and anchor_mode == "all_k":
-        return build_by_tiles(uobj, domain, k, **grid)
+    if method in ("prune_only", "refine") and anchor_mode == "all_k":
+        return build_by_tiles(uobj, domain, k, refine=method == "refine", **grid)
     if method == "prune_only":
         return build(pruning.candidate_shapers(uobj, domain, k, anchor_mode), domain, **grid)
     if method == "refine":

@@ -124,8 +124,7 @@ def nodes_by_tiles(uobj: DataFrame, k: int, levels: int, domain: Domain = DOMAIN
     done, open_ = out.where(F.col("lacks") == tilewise.DONE).select("node", "level", "oid", "cx", "cy", "r"), out.where(F.col("lacks") != tilewise.DONE)
     if open_.isEmpty():
         return done
-    rest = pruning.open_lists(uobj, open_, domain, k)
-    rest = exact_shapers(materialise(rest), domain) if refine else materialise(rest)
+    rest = exact_shapers(materialise(pruning.open_shapers(uobj, open_, domain, k)), domain) if refine else materialise(pruning.open_lists(uobj, open_, domain, k))
     return done.unionByName(materialise(descended_by(rooted(rest), 0, levels, domain)))
 
 

@@ -107,7 +107,7 @@ def measured(uobj: DataFrame, domain: Domain = DOMAIN, k: int = 300) -> DataFram
     done = out.where(F.col("lacks") == tilewise.DONE).select("oid", "area", "reach", "arcs_n")
     if out.where(F.col("lacks") != tilewise.DONE).isEmpty():
         return done
-    return done.unionByName(measure(envelope(pruning.open_lists(uobj, out, domain, k), domain)))
+    return done.unionByName(measure(envelope(pruning.open_shapers(uobj, out, domain, k), domain)))
 
 
 def meeting(rows: DataFrame) -> DataFrame:
